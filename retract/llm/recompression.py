@@ -28,7 +28,7 @@ from retract.llm import repeats as R
 U = np.uint64
 
 
-def anchors(symbols: np.ndarray, text: np.ndarray, span: int = 6, rounds: int = 40) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def anchors(symbols: np.ndarray, text: np.ndarray, span: int = 8, rounds: int = 40) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Name, first token and end token of the symbols at which the rounds reach `span` tokens."""
     name, lo, hi, part = symbols.astype(U), np.arange(len(symbols)), np.arange(1, len(symbols) + 1), text
     found: list[tuple[np.ndarray, ...]] = []
@@ -80,12 +80,14 @@ def anchor_records(batches: Iterator[pa.RecordBatch], threshold: int, span: int)
                 t = text[lo]
                 first = A.first_token(text, j - i)[t]
                 begin, end = hi - first - threshold, lo - first + 1
-                wide = hi - lo > threshold  # a run longer than a window contains windows instead
+                wide = hi - lo > 2 * span  # a run: windows that hold a part of it match too
                 begin, end = np.where(wide, lo - first - threshold + 1, begin), np.where(wide, hi - first, end)
+                twice = np.r_[np.arange(len(name)), np.flatnonzero(hi - lo > threshold)]  # such a run repeats windows by itself
+                name, t, begin, end = name[twice], t[twice], begin[twice], end[twice]
                 yield pa.RecordBatch.from_arrays([pa.array(A.signed(name)), pa.array(ids[i + t]), pa.array(begin.astype(np.int32)), pa.array(end.astype(np.int32))], ["key", "id", "lo", "hi"])
 
 
-def repeated_spans(docs: DataFrame, threshold: int = 50, span: int = 6, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def repeated_spans(docs: DataFrame, threshold: int = 50, span: int = 8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Spans of `threshold` or more tokens that occur more than once in the table; columns as in repeats.spans."""
     texts = R.prepared(docs, id_col, text_col)
     marks = texts.mapInArrow(lambda it: anchor_records(it, threshold, span), R.MARK)
