@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from retract.llm import recompression, repeats, suffix_array
+from retract.llm import recompression, repeats, suffix_array, superminhash
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -13,6 +13,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 QUERIES = {
     "op1_substring_dedup": lambda s, d: recompression.repeated_spans(table(s, d, "documents")),
+    "op7_minhash_near_dedup": lambda s, d: superminhash.groups(table(s, d, "documents")),
     "op10_suffix_array_dedup": lambda s, d: suffix_array.repeated_spans(table(s, d, "documents")),
 }
 
