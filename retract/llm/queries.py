@@ -4,15 +4,23 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from retract.llm import recompression, repeats, suffix_array, superminhash
+from retract.llm import mixing, quality, recompression, repeats, sanitise, suffix_array, superminhash
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality.scored(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
+
+
 QUERIES = {
     "op1_substring_dedup": lambda s, d: recompression.repeated_spans(table(s, d, "documents")),
+    "op5_mixing_sources": lambda s, d: mixing.copies(table(s, d, "documents")),
+    "op6_quality_rules": quality_rules,
+    "op8_pii": lambda s, d: sanitise.report(table(s, d, "documents")),
     "op7_minhash_near_dedup": lambda s, d: superminhash.groups(table(s, d, "documents")),
     "op10_suffix_array_dedup": lambda s, d: suffix_array.repeated_spans(table(s, d, "documents")),
 }
