@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from retract.llm import mixing, quality, recompression, repeats, sanitise, suffix_array, superminhash
+from retract.llm import mixing, packing, quality, recompression, repeats, sanitise, suffix_array, superminhash
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -22,6 +22,7 @@ QUERIES = {
     "op6_quality_rules": quality_rules,
     "op8_pii": lambda s, d: sanitise.report(table(s, d, "documents")),
     "op7_minhash_near_dedup": lambda s, d: superminhash.groups(table(s, d, "documents")),
+    "op9_best_fit_packing": lambda s, d: packing.packed(table(s, d, "documents")),
     "op10_suffix_array_dedup": lambda s, d: suffix_array.repeated_spans(table(s, d, "documents")),
 }
 
