@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 
-from retract.llm import mixing, packing, quality, recompression, repeats, sanitise, suffix_array, superminhash
+from retract.functions.lineage import shared_folder
+from retract.llm import mixing, packing, quality, recompression, repeats, sanitise, suffix_array, superminhash, warc
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,8 +19,16 @@ def quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.scored(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
 
 
+def warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All pages written as WARC files in the shared folder, and their responses read back."""
+    path = f"{shared_folder(spark).rstrip('/')}/warc-{uuid.uuid4().hex}"
+    warc.archive(table(spark, sf_dir, "pages"), path)
+    return warc.pages(spark, path)
+
+
 QUERIES = {
     "op1_substring_dedup": lambda s, d: recompression.repeated_spans(table(s, d, "documents")),
+    "op2_warc": warc_round_trip,
     "op5_mixing_sources": lambda s, d: mixing.copies(table(s, d, "documents")),
     "op6_quality_rules": quality_rules,
     "op8_pii": lambda s, d: sanitise.report(table(s, d, "documents")),
@@ -27,6 +38,7 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op2_warc": "SELECT page_id, url, html FROM pages",
     "op1_substring_dedup": repeats.span_sql("documents", 50),
     "op10_suffix_array_dedup": repeats.span_sql("documents", 50),
 }
