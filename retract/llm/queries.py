@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 from retract.functions.lineage import shared_folder
-from retract.llm import mixing, packing, quality, recompression, repeats, sanitise, suffix_array, superminhash, warc
+from retract.llm import mixing, packing, piecewise, quality, recompression, repeats, sanitise, suffix_array, superminhash, warc
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -29,6 +29,7 @@ def warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_substring_dedup": lambda s, d: recompression.repeated_spans(table(s, d, "documents")),
     "op2_warc": warc_round_trip,
+    "op4_document_fingerprints": lambda s, d: piecewise.fingerprinted(table(s, d, "documents")),
     "op5_mixing_sources": lambda s, d: mixing.copies(table(s, d, "documents")),
     "op6_quality_rules": quality_rules,
     "op8_pii": lambda s, d: sanitise.report(table(s, d, "documents")),
