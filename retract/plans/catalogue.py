@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from retract.plans import collaborative
+from retract.plans import collaborative, neighbours, regression
 
-PARTS = (collaborative,)
+PARTS = (collaborative, regression, neighbours)
 flagship = collaborative.flagship
 
 
