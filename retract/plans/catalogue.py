@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from retract.plans import collaborative, neighbours, regression
+from retract.plans import bayes, collaborative, neighbours, regression
 
-PARTS = (collaborative, regression, neighbours)
+PARTS = (collaborative, regression, neighbours, bayes)
 flagship = collaborative.flagship
 
 
