@@ -19,6 +19,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -43,8 +44,8 @@ for _c in b"0123456789@":
 def hinted(column: pa.Array) -> np.ndarray:
     """Rows with a digit or an @; without one there is no entity but a secret of letters only, which PATTERNS has none of."""
     data, offsets = A.text_bytes(column)
-    seen = np.concatenate(([0], np.cumsum(_HINT[data], dtype=np.int64)))
-    return np.flatnonzero(seen[offsets[1:]] > seen[offsets[:-1]])
+    found = [np.unique(np.searchsorted(offsets, np.flatnonzero(_HINT[data[offsets[i] : offsets[j]]]) + offsets[i], "right") - 1) for i, j in A.slices(offsets)]
+    return np.concatenate([*found, np.zeros(0, np.int64)]).astype(np.int64)
 
 
 def entities(text: str) -> list[tuple[int, int, str]]:
@@ -152,27 +153,27 @@ def sanitised_text(text: str, shares: dict[tuple[str, str], float], reach: int,
     return "".join([*out, text[at:]]), len(found), len(edits) - len(found)
 
 
+def replaced(column: pa.Array, rows: list[int], values: list) -> pa.Array:
+    """The column with new values in some rows, given in ascending order."""
+    mask = np.zeros(len(column), bool)
+    mask[rows] = True
+    return pc.replace_with_mask(column, pa.array(mask), pa.array(values, column.type))
+
+
 def sanitised(docs: DataFrame, reach: int = 10, support: int = 20, generalise: float = 0.8, remove: float = 0.95, text_col: str = "text", chars_col: str | None = None) -> DataFrame:
     """docs with sanitised texts; chars_col, if given, gets the new length of each changed text."""
     shared = docs.sparkSession.sparkContext.broadcast(disclosing(docs, reach, support, generalise, text_col))
 
     def rewrite(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            at = b.schema.get_field_index(text_col)
-            rows = hinted(b.column(at))
-            if len(rows):
-                texts, columns = b.column(at).to_pylist(), list(b.columns)
-                chars = b.column(b.schema.get_field_index(chars_col)).to_pylist() if chars_col else []
-                for i in rows.tolist():
-                    new, n, _ = sanitised_text(texts[i], shared.value, reach, remove)
-                    if n:
-                        texts[i] = new
-                        if chars_col:
-                            chars[i] = len(new)
-                columns[at] = pa.array(texts, b.schema.field(at).type)
+            at, texts = b.schema.get_field_index(text_col), b.column(b.schema.get_field_index(text_col))
+            new = {i: x[0] for i in hinted(texts).tolist() if (x := sanitised_text(texts[i].as_py(), shared.value, reach, remove))[1]}
+            if new:
+                columns = list(b.columns)
+                columns[at] = replaced(texts, list(new), list(new.values()))
                 if chars_col:
                     k = b.schema.get_field_index(chars_col)
-                    columns[k] = pa.array(chars, b.schema.field(k).type)
+                    columns[k] = replaced(columns[k], list(new), [len(x) for x in new.values()])
                 b = pa.RecordBatch.from_arrays(columns, schema=b.schema)
             yield b
 
@@ -186,12 +187,11 @@ def report(docs: DataFrame, reach: int = 10, support: int = 20, generalise: floa
     def rewrite(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             texts, n, m = b.column("text"), np.zeros(b.num_rows, np.int32), np.zeros(b.num_rows, np.int32)
-            rows = hinted(texts).tolist()
-            if rows:
-                new = texts.to_pylist()
-                for i in rows:
-                    new[i], n[i], m[i] = sanitised_text(new[i], shared.value, reach, remove)
-                texts = pa.array(new, b.schema.field(1).type)
+            new = {}
+            for i in hinted(texts).tolist():
+                new[i], n[i], m[i] = sanitised_text(texts[i].as_py(), shared.value, reach, remove)
+            if new:
+                texts = replaced(texts, list(new), list(new.values()))
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), texts, pa.array(n), pa.array(m)], ["doc_id", "text", "n_entities", "n_terms"])
 
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(rewrite, f"doc_id {dict(docs.dtypes)[id_col]}, text string, n_entities int, n_terms int")
