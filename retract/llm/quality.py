@@ -123,7 +123,9 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 3000, steps: int = 1
         return Model(np.zeros(1 << BITS, np.float32), 0.0, 1.0, 0.0, share[1] / (share[0] + share[1]))
     index = [np.frombuffer(r["index"], np.int32) for r in rows]
     values = [np.frombuffer(r["share"], np.float32) for r in rows]
-    held = np.arange(len(rows)) % 4 == 3 if len(rows) >= 40 else np.zeros(len(rows), bool)
+    labelled = len(rows)
+    del rows
+    held = np.arange(labelled) % 4 == 3 if labelled >= 40 else np.zeros(labelled, bool)
     train = np.flatnonzero(~held)
     flat, val = np.concatenate([index[i] for i in train]), np.concatenate([values[i] for i in train]) * SCALE
     cuts = np.r_[0, np.cumsum([len(index[i]) for i in train])]
