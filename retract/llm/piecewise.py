@@ -106,29 +106,36 @@ def coded(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return out, length
 
 
+def piece_keys(k: np.ndarray, more: int, column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Codes and lengths of signatures; for each the sorted keys of its distinct pieces, which also tell the block size, and how many there are. Behind the
+    last one stand numbers of the top range that no two columns share."""
+    code, length = coded(column)
+    m = LENGTH - PIECE + 1
+    piece = np.zeros((len(length), m), U)
+    for c in range(PIECE):
+        piece = piece << U(6) | code[:, c : c + m].astype(U)
+    key = A.mix(piece * U(64) + (k.astype(U) + U(more))[:, None]) >> U(1)
+    none = np.iinfo(np.uint64).max
+    key[np.arange(m) >= (length - PIECE + 1)[:, None]] = none
+    key.sort(axis=1)
+    key[:, 1:][key[:, 1:] == key[:, :-1]] = none
+    key.sort(axis=1)
+    return code, length, key, (key != none).sum(1)
+
+
 def piece_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """key, id for each distinct piece of each signature; the key also tells the block size."""
+    """key, id for each distinct piece of each signature."""
     for b in batches:
-        ids, k = b.column("id").to_numpy(zero_copy_only=False), b.column("k").to_numpy(zero_copy_only=False).astype(U)
-        for lo in range(0, len(ids), 2000):
-            keys, owners = [], []
+        for lo in range(0, b.num_rows, 2000):
+            some = b.slice(lo, 2000)
+            ids, k = some.column("id").to_numpy(zero_copy_only=False), some.column("k").to_numpy(zero_copy_only=False)
             for more, name in ((0, "s1"), (1, "s2")):
-                code, length = coded(b.column(name).slice(lo, 2000))
-                m = LENGTH - PIECE + 1
-                piece = np.zeros((len(length), m), U)
-                for c in range(PIECE):
-                    piece = piece << U(6) | code[:, c : c + m].astype(U)
-                row, col = np.nonzero(np.arange(m) < (length - PIECE + 1)[:, None])
-                keys.append(A.mix(piece[row, col] * U(64) + k[lo:][row] + U(more)))
-                owners.append(row)
-            key, owner = np.concatenate(keys), np.concatenate(owners)
-            order = np.lexsort((key, owner))
-            key, owner = key[order], owner[order]
-            new = np.r_[True, (key[1:] != key[:-1]) | (owner[1:] != owner[:-1])] if len(key) else np.zeros(0, bool)
-            yield pa.RecordBatch.from_arrays([pa.array(A.signed(key[new])), pa.array(ids[lo:][owner[new]])], ["key", "id"])
-
-
-def common(x: np.ndarray, nx: np.ndarray, y: np.ndarray) -> np.ndarray:
+                key, n = piece_keys(k, more, some.column(name))[2:]
+                held = np.arange(key.shape[1]) < n[:, None]
+                yield pa.RecordBatch.from_arrays([pa.array(A.signed(key[held])), pa.array(np.repeat(ids, n))], ["key", "id"])
+
+
+def common(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     """Longest common subsequence of each pair of rows, one bit a character of x."""
     n = len(x)
     masks = np.zeros((n, 256), U)
@@ -143,33 +150,68 @@ def common(x: np.ndarray, nx: np.ndarray, y: np.ndarray) -> np.ndarray:
     return np.bitwise_count(~v).astype(int)
 
 
-def shares_piece(x: np.ndarray, nx: np.ndarray, y: np.ndarray, ny: np.ndarray) -> np.ndarray:
-    """Whether each pair of rows has a piece in common."""
-    best = np.zeros(len(x), bool)
-    for shift in range(-(LENGTH - PIECE), LENGTH - PIECE + 1):
-        a, b = (x[:, shift:], y[:, : LENGTH - shift]) if shift >= 0 else (x[:, :shift], y[:, -shift:])
-        same = (a == b) & (a != 255)
-        run = same[:, : same.shape[1] - PIECE + 1].copy()
-        for k in range(1, PIECE):
-            run &= same[:, k : same.shape[1] - PIECE + 1 + k]
-        best |= run.any(1)
-    return best
-
-
-def scores(ka: np.ndarray, a1: pa.Array, a2: pa.Array, kb: np.ndarray, b1: pa.Array, b2: pa.Array) -> np.ndarray:
-    """Best score of each pair over the block sizes that both have; 0 without one or without a common piece."""
-    out = np.zeros(len(ka))
-    for da, sa in ((0, a1), (1, a2)):
-        for db, sb in ((0, b1), (1, b2)):
-            at = np.flatnonzero(ka + da == kb + db)
-            if not len(at):
-                continue
-            (x, nx), (y, ny) = coded(sa.take(pa.array(at))), coded(sb.take(pa.array(at)))
-            both = nx + ny
-            value = np.where(both > 0, 200.0 * common(x, nx, y) / np.maximum(both, 1), 0.0)
-            value[~shares_piece(x, nx, y, ny)] = 0
-            out[at] = np.maximum(out[at], value)
-    return out
+def compared(k: np.ndarray, sides: tuple, a: np.ndarray, b: np.ndarray, via: np.ndarray | None = None, least: float = 0.0) -> tuple[np.ndarray, np.ndarray]:
+    """Which of the pairs of rows count, and their best score over the block sizes at which both have a signature and a piece in common.
+
+    With `via`, the key that brought each pair together, a pair counts only at its least common key, so that it is compared once however many
+    pieces it shares.
+    """
+    none = np.iinfo(np.uint64).max
+    first, shared = np.full(len(a), none, U), {}
+    for da in (0, 1):
+        for db in (0, 1):
+            at = np.flatnonzero(k[a] + da == k[b] + db)
+            if len(at):
+                both = np.sort(np.concatenate((sides[da][2][a[at]], sides[db][2][b[at]]), axis=1), axis=1)
+                same = (both[:, 1:] == both[:, :-1]) & (both[:, 1:] != none)
+                has = same.any(1)
+                low = np.where(has, both[np.arange(len(at)), same.argmax(1)], none)
+                first[at] = np.minimum(first[at], low)
+                shared[da, db] = at[has]
+    counts = first != none if via is None else first == via
+    score = np.zeros(len(a))
+    for (da, db), at in shared.items():
+        at = at[counts[at]]
+        x, y = sides[da], sides[db]
+        total = x[1][a[at]] + y[1][b[at]]
+        score[at] = np.maximum(score[at], 200.0 * common(x[0][a[at]], y[0][b[at]]) / np.maximum(total, 1))
+    return counts & (score >= least), score
+
+
+def bucket_pairs(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.RecordBatch]:
+    """Rows ordered by bucket (key, i, j) -> a, b, score of the pairs that match. A bucket is a block of a key's documents with itself (i = j) or with another one."""
+    held: pa.Table | None = None
+    for b in batches:
+        table = pa.Table.from_batches([b]) if held is None else pa.concat_tables([held, pa.Table.from_batches([b])])
+        key, i, j = (table.column(c).to_numpy() for c in ("key", "i", "j"))
+        cut_at = np.flatnonzero((key[1:] != key[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])) + 1
+        ready = int(cut_at[-1]) if len(cut_at) else 0  # the last bucket may go on in the next batch
+        if ready:
+            yield from whole_buckets(table.slice(0, ready), least)
+        held = table.slice(ready)
+    if held is not None and held.num_rows:
+        yield from whole_buckets(held, least)
+
+
+def whole_buckets(table: pa.Table, least: float, pairs: int = 20_000) -> Iterator[pa.RecordBatch]:
+    key, i, j, block, ids, k = (table.column(c).to_numpy() for c in ("key", "i", "j", "block", "id", "k"))
+    sides = tuple(piece_keys(k, more, table.column(name).combine_chunks()) for more, name in ((0, "s1"), (1, "s2")))
+    new = np.r_[True, (key[1:] != key[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])]
+    start = np.maximum.accumulate(np.where(new, np.arange(len(key)), 0))
+    before = np.arange(len(key)) - start  # each row meets those before it in its bucket
+    lo = 0
+    while lo < len(key):
+        hi = max(lo + 1, int(np.searchsorted(np.cumsum(before[lo:]), pairs, "right")) + lo)
+        n = before[lo:hi]
+        y = np.repeat(np.arange(lo, hi), n)
+        x = np.arange(len(y)) - np.repeat(np.cumsum(n) - n, n) + start[y]
+        across = (i[y] == j[y]) | (block[x] != block[y])
+        x, y = x[across], y[across]
+        if len(x):
+            good, score = compared(k, sides, x, y, key[y].view(np.uint64), least)
+            a, b = np.minimum(ids[x[good]], ids[y[good]]), np.maximum(ids[x[good]], ids[y[good]])
+            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(score[good])], ["a", "b", "score"])
+        lo = hi
 
 
 def documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -181,24 +223,21 @@ def documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
     return one.withColumn("rep", F.when(F.col("k").isNull(), F.col("id")).otherwise(F.min("id").over(W.partitionBy("k", "s1", "s2"))))
 
 
-def matches(known: DataFrame, least: float = 60.0) -> DataFrame:
-    """a, b, score (a < b) of the representatives that match."""
+def matches(known: DataFrame, least: float = 60.0, block: int = 512) -> DataFrame:
+    """a, b, score (a < b) of the representatives that match.
+
+    Documents meet at the keys of their pieces. A key's documents are parted into blocks, and each two blocks are one bucket, so the work of a common piece
+    spreads over tasks. Pairs are made and compared inside the bucket; only matches leave it.
+    """
     reps = known.where("id = rep AND k IS NOT NULL").select("id", "k", "s1", "s2")
     pieces = reps.mapInArrow(piece_rows, "key bigint, id bigint")
-    met = cut(pieces.withColumn("n", F.count(F.lit(1)).over(W.partitionBy("key"))).where("n > 1").drop("n"))
-    left, right = met.withColumnRenamed("id", "a"), met.withColumnRenamed("id", "b")
-    pairs = left.join(right, "key").where("a < b").select("a", "b").distinct()
-
-    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for lo in range(0, whole.num_rows, 2000):
-                b = whole.slice(lo, 2000)
-                score = scores(b.column("ka").to_numpy(zero_copy_only=False), b.column("a1"), b.column("a2"), b.column("kb").to_numpy(zero_copy_only=False), b.column("b1"), b.column("b2"))
-                yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b"), pa.array(score)], ["a", "b", "score"]).filter(pa.array(score >= least))
-
-    x = reps.select(F.col("id").alias("a"), F.col("k").alias("ka"), F.col("s1").alias("a1"), F.col("s2").alias("a2"))
-    y = reps.select(F.col("id").alias("b"), F.col("k").alias("kb"), F.col("s1").alias("b1"), F.col("s2").alias("b2"))
-    return pairs.join(x, "a").join(y, "b").mapInArrow(compare, "a bigint, b bigint, score double")
+    of_key = W.partitionBy("key")
+    met = pieces.select("key", "id", F.count(F.lit(1)).over(of_key).alias("n"), (F.row_number().over(of_key.orderBy("id")) - 1).alias("at")).where("n > 1")
+    met = met.select("key", "id", F.floor(F.col("at") / block).cast("int").alias("block"), F.floor((F.col("n") - 1) / block).cast("int").alias("last"))
+    whole = met.join(reps, "id").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("last"))))
+    buckets = whole.select("key", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "id", "k", "s1", "s2")
+    ordered = buckets.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+    return ordered.mapInArrow(lambda it: bucket_pairs(it, least), "a bigint, b bigint, score double")
 
 
 def fingerprinted(docs: DataFrame, least: float = 60.0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
