@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from retract.plans import bayes, collaborative, neighbours, regression
+from retract.plans import bayes, collaborative, neighbours, regression, relational, streams
 
-PARTS = (collaborative, regression, neighbours, bayes)
+PARTS = (collaborative, regression, neighbours, bayes, relational, streams)
 flagship = collaborative.flagship
 
 
