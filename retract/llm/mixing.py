@@ -122,5 +122,5 @@ def mixed(docs: DataFrame, id_col: str = "doc_id", **how) -> DataFrame:  # noqa:
     """docs with each row as often as copies() says; the text moves once, to meet the number."""
     n = copies(docs, id_col=id_col, **how).select(F.col("doc_id").alias("_mix_id"), F.col("copies").alias("_mix_n"))
     joined = docs.join(n, docs[id_col] == n["_mix_id"], "left")
-    repeated = joined.select(*[docs[c] for c in docs.columns], F.explode(F.array_repeat(F.lit(0), F.coalesce("_mix_n", F.lit(1)))).alias("_mix_k"))
-    return repeated.drop("_mix_k")
+    row = F.struct(*[docs[c] for c in docs.columns]).alias("row")
+    return joined.select(row, F.explode(F.array_repeat(F.lit(0), F.coalesce(n["_mix_n"], F.lit(1))))).select("row.*")
