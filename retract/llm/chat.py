@@ -3,7 +3,7 @@
 A line is seen as a marker class and a shape. Marker classes: a word for user, assistant or system in one of the usual forms ("User:", "### Human",
 "<|user|>", "[user]", "**User**:", "Q:"), the first, second or a later of the other names that open lines with a colon, a blank line, or none. The shape is the
 length class, whether it ends as a question, and whether a blank line stands before. States are the roles, each as the first line of a turn or a
-later one. Transition and emission probabilities are counts over labelled conversations, smoothed by `SMOOTH`, gathered in one aggregation whose
+later one. Transition and emission probabilities are counts over labelled conversations, smoothed by `SMOOTH` and pooled over the roles for later lines, gathered in one aggregation whose
 result has a few hundred rows whatever the data. Viterbi's algorithm runs for all transcripts of a batch line by line.
 
 A turn begins where the best path enters a first-line state; the marker is cut off, the text stripped of outer white space, and the turn
@@ -117,6 +117,15 @@ def train(conversations: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]
             start[r["y"]] += r["n"]
         else:
             (step if r["what"] == "step" else sees)[r["x"], r["y"]] += r["n"]
+    inside = np.arange(1, STATES, 2)  # later lines are pooled over the roles, or a long turn would drift to the role with the longest ones
+    sees[inside] = sees[inside].mean(0)
+    for k in (0, 1):  # from a first line, from a later line
+        at = np.arange(k, STATES, 2)
+        going = step[at, inside].sum() / step[at].sum()
+        ending = step[at][:, ::2]
+        step[at] = 0
+        step[np.ix_(at, np.arange(0, STATES, 2))] = (1 - going) * ending / ending.sum(1, keepdims=True)
+        step[at, inside] = going
     for other in range(STATES):  # a later line follows its own role only
         step[other, [2 * r + 1 for r in range(len(ROLES)) if r != other // 2]] = 1e-12
     start[1::2] = 1e-12
