@@ -63,7 +63,11 @@ def merged(base: DataFrame, change: DataFrame, keys: list[str], value: str, adds
     if not adds_keys and small(net):
         hit = base.join(F.broadcast(net), keys, "left")
         new = nonnegative(F.col(value) + F.coalesce("diff", F.lit(0)), value)
-        return hit.withColumn(value, new).where(F.col(value) > 0).select(*base.columns)
+        left = hit.withColumn(value, new).where(F.col(value) > 0).select(*base.columns)
+        met = base.join(F.broadcast(net.select(*keys)), keys, "left_semi").select(*keys, F.lit(1).alias("_met"))  # at most as many rows as net
+        known = F.when(F.col("_met").isNull(), F.raise_error(F.lit(f"NegativeCountError: {value} below zero: these rows weren't learnt"))).otherwise(F.lit(0))
+        unknown = net.where("diff < 0").join(met, keys, "left").withColumn(value, known.cast(base.schema[value].dataType)).where(F.col(value) > 0)
+        return left.unionByName(unknown.select(*base.columns))
     both = base.select(*keys, F.col(value).alias("diff")).unionByName(net.select(*keys, "diff"))
     total = both.groupBy(*keys).agg(F.sum("diff").cast("bigint").alias(value))
     return total.withColumn(value, nonnegative(F.col(value), value)).where(F.col(value) > 0).select(*base.columns)
