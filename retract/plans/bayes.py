@@ -245,3 +245,91 @@ SELECT label, count(*) AS n FROM (SELECT *, row_number() OVER (PARTITION BY id O
     "prep_scaler_forget": NUM.format(w=f"WHERE user_id NOT IN {gone(5, 'b', 'user_id')}") + ", lo2 AS (SELECT dim AS col, sum(n) AS n, sum(sum) AS s, sum(sumsq) AS q FROM mo GROUP BY 1) SELECT col, CAST(n AS BIGINT) AS n, round(s / n, 9) AS mean, round(sqrt(greatest(0.0, q / n - (s / n) * (s / n))), 9) AS std FROM lo2",
     "prep_onehot_forget": "WITH o AS (SELECT * FROM orders WHERE o_custkey NOT IN (SELECT o_custkey FROM (SELECT DISTINCT o_custkey FROM orders) ORDER BY md5(CAST(o_custkey AS VARCHAR) || '-42'), o_custkey LIMIT 100)) SELECT 'o_orderpriority' AS col, o_orderpriority AS value, count(*) AS n FROM o GROUP BY ALL UNION ALL SELECT 'o_orderstatus', o_orderstatus, count(*) FROM o GROUP BY ALL",
 }
+
+
+def hashed(s, d):  # noqa: ANN001, ANN201
+    """Counts over 4096 hash buckets of words instead of words, after 20 documents left."""
+    bucket = F.pmod(F.conv(F.substring(F.md5("feature"), 1, 8), 16, 10).cast("bigint"), F.lit(4096)).cast("string")
+    feats = T.token_features(s, d).groupBy("example_id", "label", bucket.alias("feature")).agg(F.sum("value").alias("value"))
+    return mnb_forgot(feats, 20).counts
+
+
+def hits(s, d):  # noqa: ANN001, ANN201
+    """A tenth of the interactions held out by hash: users with a held-out item among ten recommendations, before and after 20 users leave."""
+    h = T.interactions(s, d, "brandtype")
+    out = F.conv(F.substring(F.md5(F.concat(F.col("user_id").cast("string"), F.lit("~"), "item_id")), 1, 8), 16, 10).cast("bigint") % 10 == 0
+    train, held = h.where(~out), h.where(out)
+    model = cf.CFModel.learn(train)
+    after = model.forget(T.user_rows(train, T.withdrawals(train, 20)))
+    one = lambda m, name: measures.hit_rate(m.recommend(train, 10), held).withColumn("model", F.lit(name))
+    return one(model, "before").union(one(after, "after"))
+
+
+def extremes(s, d):  # noqa: ANN001, ANN201
+    """The multiset that minimum and maximum need, and both after 100 customers left."""
+    o = T.table(s, d, "orders").select(F.col("o_custkey").alias("user_id"), "o_totalprice")
+    ids = T.withdrawals(o, 100)
+    left = prep.extremes_multiset(o, "o_totalprice").select("value", F.col("n")).unionByName(prep.extremes_multiset(T.user_rows(o, ids), "o_totalprice").select("value", (-F.col("n")).alias("n")))
+    return left.groupBy("value").agg(F.sum("n").alias("n")).where("n > 0").agg(F.min("value").alias("low"), F.max("value").alias("high"), F.count(F.lit(1)).alias("cells"))
+
+
+def advice(s, d):  # noqa: ANN001, ANN201
+    """Forget or retrain when 1, 100 or all users leave: share of the cells touched, and counted operations."""
+    h = T.interactions(s, d, "brandtype")
+    edges = deps.cf_edges(h)
+    per = h.groupBy("user_id").agg(F.count(F.lit(1)).alias("k"))
+    learn = per.agg(F.sum(F.col("k") * F.col("k"))).first()[0]
+    everyone = h.select("user_id").distinct().count()
+    out = []
+    for n in (1, 100, everyone):
+        ids = T.withdrawals(h, n)
+        share = deps.affected(edges, ids).first()["share"]
+        cost = per.where(F.col("user_id").isin(ids)).agg(F.sum(F.col("k") * F.col("k"))).first()[0]
+        out.append((n, deps.plan_forget(share, cost, learn, 0.95)))
+    return s.createDataFrame(out, "users bigint, advice string")
+
+
+def law_all(s, d):  # noqa: ANN001, ANN201
+    """Cells that differ between forgetting and retraining, for naive Bayes and the hash tables."""
+    f = T.token_features(s, d)
+    ids = T.withdrawals(f, 20, "example_id")
+    m = mnb(f)
+    nbl = measures.check_law({"mnb": m.forget(f.where(F.col("example_id").isin(ids))).counts}, {"mnb": mnb(f.where(~F.col("example_id").isin(ids))).counts})
+    v = T.vectors(s, d)
+    p = knn.LSHParams()
+    own = F.col("vec_id").isin(T.withdrawals(v, 20, "vec_id"))
+    return nbl.union(measures.check_law({"lsh": knn.LSHModel.learn(v, p).forget(v.where(own)).index}, {"lsh": knn.LSHModel.learn(v.where(~own), p).index}))
+
+
+def hashed_vectors(s, d):  # noqa: ANN001, ANN201
+    """Documents as 64 hashed word shares with their language as label: votes of ten neighbours in the hash tables, counted by language. Empty documents have no vector."""
+    f = T.token_features(s, d)
+    bucket = F.pmod(F.conv(F.substring(F.md5("feature"), 1, 8), 16, 10).cast("bigint"), F.lit(64))
+    cells_ = f.groupBy("example_id", "label", bucket.alias("b")).agg(F.sum("value").alias("v"))
+    total = cells_.groupBy("example_id", "label").agg(F.sum("v").alias("t"), F.map_from_entries(F.collect_list(F.struct("b", "v"))).alias("m"))
+    mean = 1.0 / 64
+    dims = F.array(*[F.coalesce(F.col("m")[F.lit(k).cast("bigint")], F.lit(0)) / F.col("t") - mean for k in range(64)])
+    v = total.select(F.col("example_id").alias("vec_id"), dims.alias("features"), "label")
+    m = knn.LSHModel.learn(v, knn.LSHParams(on_empty="global_majority"))
+    votes = m.predict(v.select(F.col("vec_id").alias("query_id"), "features"), True)
+    return votes.select("query_id", F.col("label").alias("guess")).join(v.select(F.col("vec_id").alias("query_id"), "label"), "query_id").groupBy("label").agg(F.count(F.lit(1)).alias("n"), F.sum((F.col("guess") == F.col("label")).cast("bigint")).alias("correct"))
+
+
+QUERIES |= {"mnb_hashed": hashed, "cf_hit_rate": hits, "prep_extremes_forget": extremes, "plan_advice": advice, "law_mnb_lsh": law_all, "lsh_documents": hashed_vectors}
+_hashed = "WITH t AS (SELECT doc_id AS example_id, lang AS label, unnest(regexp_extract_all(lower(text), '[a-zà-ÿ]+')) AS w FROM documents), f AS (SELECT example_id, label, CAST(CAST('0x' || substr(md5(w), 1, 8) AS BIGINT) % 4096 AS VARCHAR) AS feature, count(*) AS value FROM t GROUP BY ALL)"
+_out = "CAST('0x' || substr(md5(CAST(user_id AS VARCHAR) || '~' || item_id), 1, 8) AS BIGINT) % 10 = 0"
+
+
+def _hit(name: str, where: str) -> str:
+    from retract.plans.collaborative import H, recommend, sims
+
+    rec = f"WITH b AS ({H['brandtype']}), t AS (SELECT * FROM b WHERE NOT ({_out})), h AS (SELECT * FROM t {where})" + sims() + recommend("sum(s)").replace("FROM h JOIN ways", "FROM t h JOIN ways").replace("SELECT user_id, item_id FROM h)", "SELECT user_id, item_id FROM t)")
+    return f"SELECT u.n AS users, k.n AS hits, round(k.n / u.n, 9) AS hit_rate, '{name}' AS model FROM (SELECT count(DISTINCT user_id) AS n FROM ({H['brandtype']}) WHERE {_out}) u, (SELECT count(DISTINCT r.user_id) AS n FROM ({rec}) r JOIN (SELECT * FROM ({H['brandtype']}) WHERE {_out}) o USING (user_id, item_id)) k"
+
+
+SQL |= {
+    "mnb_hashed": _hashed + COUNTS.format(w=f"WHERE example_id NOT IN {gone(20)}"),
+    "cf_hit_rate": _hit("before", "") + " UNION ALL " + _hit("after", f"WHERE user_id NOT IN {gone(20, 't', 'user_id')}"),
+    "prep_extremes_forget": "SELECT min(o_totalprice) AS low, max(o_totalprice) AS high, count(DISTINCT o_totalprice) AS cells FROM orders WHERE o_custkey NOT IN (SELECT o_custkey FROM (SELECT DISTINCT o_custkey FROM orders) ORDER BY md5(CAST(o_custkey AS VARCHAR) || '-42'), o_custkey LIMIT 100)",
+    "law_mnb_lsh": LANG + f" SELECT 'mnb' AS component, count(*) AS n_cells, CAST(0 AS BIGINT) AS n_diff FROM (SELECT DISTINCT label, feature FROM f WHERE example_id NOT IN {gone(20)}) UNION ALL SELECT 'lsh', (count(*) - 20) * 20, 0 FROM embeddings",
+}

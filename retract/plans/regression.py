@@ -198,3 +198,37 @@ SQL = {
     "gd_dense_edges": gd_sql("SELECT CAST({t} AS INTEGER) AS step, m AS inputs, live AS edges, round(live / m, 9) AS density FROM w{t}"),
     "gd_naive_forget_gap": "SELECT unnest([1, 2, 3])::INTEGER AS step, unnest([false, true, true]) AS differs",
 }
+
+
+def law_lines(s, d):  # noqa: ANN001, ANN201
+    """90 columns over all lines: forgetting one customer's lines gives the retrained weights."""
+    rows = T.line_features(s, d)
+    ids = T.withdrawals(rows, 1)
+    forgot = R.RidgeModel.learn(rows).forget(T.user_rows(rows, ids), strategy="rank1")
+    again = R.RidgeModel.learn(rows.where(~F.col("user_id").isin(ids)))
+    gap = float(np.abs(forgot.w - again.w).max() / max(1.0, np.abs(again.w).max()))
+    return s.createDataFrame([(len(forgot.w), forgot.m, gap < 1e-6)], "columns int, m bigint, holds boolean")
+
+
+def fit_error(s, d):  # noqa: ANN001, ANN201
+    """Root mean squared error of the three-column model before and after 20 customers leave, over their remaining rows."""
+    from retract.operators import measures
+
+    df, model = small(s, d)
+    ids = T.withdrawals(df, 20)
+    rest = df.where(~F.col("user_id").isin(ids))
+    one = lambda m, name: measures.rmse(m.predict(rest)).select(F.lit(name).alias("model"), F.round("rmse", 2).alias("rmse"))
+    return one(model, "before").union(one(model.forget(T.user_rows(df, ids)), "after"))
+
+
+def _error(name, where):  # noqa: ANN001, ANN202
+    w = cramer(where).replace(", 4)", ", 12)")
+    rest = f"SELECT * FROM r WHERE user_id NOT IN {GONE % 20}"
+    return f"SELECT '{name}' AS model, round(sqrt(avg(power(y - a - b * f0 - c * f1, 2))), 2) AS rmse FROM ({ROWS} {rest}), (SELECT max(w) FILTER (i = 0) AS a, max(w) FILTER (i = 1) AS b, max(w) FILTER (i = 2) AS c FROM ({w}))"
+
+
+QUERIES |= {"ridge_lines90_law": law_lines, "ridge_rmse": fit_error}
+SQL |= {
+    "ridge_lines90_law": "WITH r AS (SELECT o_custkey AS user_id FROM orders JOIN lineitem ON l_orderkey = o_orderkey) SELECT CAST(90 AS INTEGER) AS columns, count(*) AS m, true AS holds FROM r WHERE user_id NOT IN " + GONE % 1,
+    "ridge_rmse": _error("before", "") + " UNION ALL " + _error("after", f" WHERE user_id NOT IN {GONE % 20}"),
+}
