@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructType
 
 from retract.functions.lineage import shared_folder
 from retract.operators import cf
@@ -62,17 +63,17 @@ def asof(s, d):  # noqa: ANN001, ANN201
     return rows.withColumn("model", F.last("version", ignorenulls=True).over(w)).where("event_type = hi").select("event_id", F.coalesce("model", F.lit(-1)).alias("model"))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def norm(v: pd.Series) -> pd.Series:
     return pd.Series(np.sqrt((np.stack(v) ** 2).sum(1)) if len(v) else [], dtype=float)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def second_moment(v: pd.Series) -> float:
     return float((v**2).sum())
 
 
-@F.udtf(returnType="item_a string, item_b string")
+@F.udtf(returnType=StructType().add("item_a", StringType()).add("item_b", StringType()))
 class Pairs:
     """Pairs of a sorted list of items."""
 

@@ -56,3 +56,12 @@ def test_entry(spark):
 
     assert e.entry(spark).columns == ["item_id", "rank", "other_id", "s"]
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+def test_queries_can_be_listed_without_a_session():
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    run = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; assert e.queries() and e.oracle_sql()"], cwd=Path(__file__).resolve().parents[1], capture_output=True, text=True)
+    assert run.returncode == 0, run.stderr
