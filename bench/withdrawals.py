@@ -104,11 +104,11 @@ def one(sf: str, workers: int) -> None:
     own = s.createDataFrame(T.user_rows(h, ids).toPandas()).persist()
     own.count()
     took = []
-    for k in range(3):
+    for _ in range(20):
         t = time.perf_counter()
         store._read(store.manifest()).unionByName(zset.delta(cf.pairs(own).select("item_a", "item_b"), -1).withColumnRenamed("diff", "c")).groupBy("item_a", "item_b").agg({"c": "sum"}).count()
         took.append(time.perf_counter() - t)
-    print(json.dumps({"workers": workers, "seconds": round(min(took), 3)}), flush=True)
+    print(json.dumps({"workers": workers} | {k: round(v, 3) for k, v in quantiles(took).items() if k in ("p10", "median", "p90")}), flush=True)
 
 
 if __name__ == "__main__":

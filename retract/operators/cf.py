@@ -19,7 +19,7 @@ from retract.operators import zset
 @dataclass(frozen=True)
 class CFParams:
     kind: str = "jaccard"
-    user_cut: int | None = None  # interactions kept a user, 500 in production
+    user_cut: int | None = 500  # interactions kept a user; None keeps all
     item_cap: float | None = None  # share of (user, item) pairs kept, by hash: membership doesn't depend on other users
     min_similarity: float = 0.0
     seed: str = "42"

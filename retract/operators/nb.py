@@ -142,3 +142,42 @@ class GNBModel:
             classes.append(F.struct(F.round(total, digits).alias("score"), F.lit(label).alias("label")))
         best = F.array_sort(F.array(*classes), lambda x, y: F.when(x["score"] > y["score"], -1).when(x["score"] < y["score"], 1).when(x["label"] < y["label"], -1).otherwise(1))[0]
         return rows.select(key, best.alias("best")).select(key, "best.label", "best.score")
+
+
+@dataclass(frozen=True)
+class StableGNB:
+    """Gaussian moments for real-valued features as (label, dim, n, mean, m2), m2 the sum of squared deviations. Parts are joined and taken apart by their means,
+    which doesn't cancel digits as sums of squares do."""
+
+    moments: DataFrame
+
+    @staticmethod
+    def moments_of(rows: DataFrame, features: str = "features") -> DataFrame:
+        long = rows.select("label", F.posexplode(features).alias("dim", "x"))
+        return long.groupBy("label", "dim").agg(F.count("x").alias("n"), F.avg("x").alias("mean"), (F.var_pop("x") * F.count("x")).alias("m2"))
+
+    @staticmethod
+    def learn(rows: DataFrame, features: str = "features") -> StableGNB:
+        return StableGNB(StableGNB.moments_of(rows, features))
+
+    def _joined(self, rows: DataFrame, features: str) -> DataFrame:
+        part = self.moments_of(rows, features).select("label", "dim", F.col("n").alias("pn"), F.col("mean").alias("pm"), F.col("m2").alias("p2"))
+        return self.moments.join(part, ["label", "dim"], "full").fillna(0, ["n", "pn"]).fillna(0.0, ["mean", "m2", "pm", "p2"])
+
+    def partial_fit(self, rows: DataFrame, features: str = "features") -> StableGNB:
+        n = F.col("n") + F.col("pn")
+        off = F.col("pm") - F.col("mean")
+        new = self._joined(rows, features).select("label", "dim", n.alias("n"), (F.col("mean") + off * F.col("pn") / n).alias("mean"), (F.col("m2") + F.col("p2") + off * off * F.col("n") * F.col("pn") / n).alias("m2"))
+        return StableGNB(new)
+
+    def forget(self, rows: DataFrame, features: str = "features") -> StableGNB:
+        """The moments of what is left: its mean first, then the spread without that of the part and that between the two means."""
+        rest = zset.nonnegative(F.col("n") - F.col("pn"), "n")
+        left = self._joined(rows, features).withColumn("rest", rest).where("rest > 0")
+        mean = (F.col("mean") * F.col("n") - F.col("pm") * F.col("pn")) / F.col("rest")
+        off = F.col("pm") - mean
+        m2 = F.greatest(F.lit(0.0), F.col("m2") - F.col("p2") - off * off * F.col("rest") * F.col("pn") / F.col("n"))
+        return StableGNB(left.select("label", "dim", F.col("rest").alias("n"), mean.alias("mean"), m2.alias("m2")))
+
+    def parameters(self, var_floor: float = 1e-9, digits: int = 6) -> DataFrame:
+        return self.moments.select("label", "dim", "n", F.round("mean", digits).alias("mean"), F.round(F.greatest(F.lit(var_floor), F.col("m2") / F.col("n")), digits).alias("var"))

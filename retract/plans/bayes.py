@@ -333,3 +333,17 @@ SQL |= {
     "prep_extremes_forget": "SELECT min(o_totalprice) AS low, max(o_totalprice) AS high, count(DISTINCT o_totalprice) AS cells FROM orders WHERE o_custkey NOT IN (SELECT o_custkey FROM (SELECT DISTINCT o_custkey FROM orders) ORDER BY md5(CAST(o_custkey AS VARCHAR) || '-42'), o_custkey LIMIT 100)",
     "law_mnb_lsh": LANG + f" SELECT 'mnb' AS component, count(*) AS n_cells, CAST(0 AS BIGINT) AS n_diff FROM (SELECT DISTINCT label, feature FROM f WHERE example_id NOT IN {gone(20)}) UNION ALL SELECT 'lsh', (count(*) - 20) * 20, 0 FROM embeddings",
 }
+
+
+def stable(s, d):  # noqa: ANN001, ANN201
+    """Moments of the embeddings by label: learn without 40 vectors, add them, forget 20 of them."""
+    v = T.vectors(s, d)
+    ids = T.withdrawals(v, 40, "vec_id")
+    mine = F.col("vec_id").isin(ids)
+    return nb.StableGNB.learn(v.where(~mine)).partial_fit(v.where(mine)).forget(v.where(F.col("vec_id").isin(ids[:20]))).parameters()
+
+
+QUERIES |= {"gnb_stable_forget": stable}
+SQL |= {
+    "gnb_stable_forget": "WITH v AS (SELECT label, CAST(embedding AS DOUBLE[]) AS f FROM embeddings WHERE vec_id NOT IN (SELECT vec_id FROM embeddings ORDER BY md5(CAST(vec_id AS VARCHAR) || '-42'), vec_id LIMIT 20)), x AS (SELECT label, CAST(dim AS INTEGER) AS dim, f[dim + 1] AS x FROM v, range(64) r(dim)) SELECT label, dim, count(*) AS n, round(avg(x), 6) AS mean, round(greatest(1e-9, var_pop(x)), 6) AS var FROM x GROUP BY ALL",
+}

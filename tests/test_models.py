@@ -317,3 +317,16 @@ def test_local_naive_bayes_and_lsh():
     a, b = K.LocalLSH(v, omega, 5, 3), K.LocalLSH(v[:39], omega, 5, 3)
     a.forget(39, v[39])
     assert a.index == b.index and 0 in a.candidates(v[0])
+
+
+def test_stable_moments_keep_their_digits(spark):
+    r = np.random.default_rng(5)
+    x = 1e8 + r.normal(size=(60, 2))
+    rows = spark.createDataFrame([("a" if i % 2 else "b", v.tolist(), i) for i, v in enumerate(x)], "label string, features array<double>, i int")
+    m = nb.StableGNB.learn(rows.where("i < 50")).partial_fit(rows.where("i >= 50")).forget(rows.where("i < 20"))
+    got = {(g.label, g.dim): (g.n, g["mean"], g["var"]) for g in m.parameters(digits=9).collect()}
+    for label, k in got:
+        left = np.array([v[k] for i, v in enumerate(x) if i >= 20 and ("a" if i % 2 else "b") == label])
+        n, mean, var = got[label, k]
+        assert n == len(left) and abs(mean - left.mean()) < 1e-6 and abs(var - left.var()) < 1e-5
+    assert nb.StableGNB.learn(rows).forget(rows).parameters().count() == 0
