@@ -34,7 +34,7 @@ MARKER = re.compile(
     rf"\s*(?:<\|(?P<tag>{NAMES})\|>|\[(?P<box>{NAMES})\]:?|\#{{2,4}} ?(?P<head>{NAMES}) ?:?(?=\s|$)|\*\*(?P<bold>{NAMES}):?\*\*:?|(?P<word>{NAMES}) ?:(?=\s|$)|(?P<name>[^\W\d_][\w.\-]{{0,24}}(?: [^\W\d_][\w.\-]{{0,24}})?):(?=\s|$))[ \t]*",
     re.IGNORECASE,
 )
-MARKS = ("none", "blank", "system", "user", "assistant", "name1", "name2", "name3")
+MARKS = ("none", "blank", "system", "user", "assistant", "speaker1", "speaker2", "speaker3")
 SHAPES = 12
 STATES = 2 * len(ROLES)  # 2 r: first line of a turn of role r; 2 r + 1: a later line
 SYMBOLS = len(MARKS) * SHAPES
