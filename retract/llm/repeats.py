@@ -81,10 +81,9 @@ def spans(windows: DataFrame, width: int) -> DataFrame:
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ids = b.column("id").to_numpy(zero_copy_only=False)
-            lists = b.column("w")
-            per = np.diff(lists.offsets.to_numpy())
-            flat = lists.flatten()
-            at, n, first = (flat.field(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in range(3))
+            per = np.diff(b.column("w").offsets.to_numpy())
+            both, first = (b.column(c).flatten().to_numpy(zero_copy_only=False) for c in ("w", "f"))
+            at, n = both >> 32, both & 0x7FFFFFFF
             owner = np.repeat(np.arange(len(ids)), per)
             order = np.lexsort((at, owner))
             at, n, first, owner = at[order], n[order], first[order], owner[order]
@@ -96,9 +95,10 @@ def spans(windows: DataFrame, width: int) -> DataFrame:
             out = [ids[owner[new]], lo.astype(np.int32), hi.astype(np.int32), (hi - lo).astype(np.int32), np.maximum.reduceat(n, new), np.minimum.reduceat(first, new)]
             yield pa.RecordBatch.from_arrays([pa.array(x) for x in out], ["doc_id", "start_token", "end_token", "n_tokens", "copies", "first_doc_id"])
 
+    packed = F.shiftleft(F.col("at").cast("bigint"), 32) + F.least(F.col("n"), F.lit(0x7FFFFFFF))  # two plain lists: structs would take three times the room
     return (
         windows.groupBy("id")
-        .agg(F.collect_list(F.struct("at", "n", "first_id")).alias("w"))
+        .agg(F.collect_list(packed).alias("w"), F.collect_list("first_id").alias("f"))
         .mapInArrow(merge, "doc_id bigint, start_token int, end_token int, n_tokens int, copies bigint, first_doc_id bigint")
     )
 
