@@ -17,6 +17,20 @@ BASE = 0x9E3779B97F4A7C15
 INVERSE = pow(BASE, -1, 1 << 64)
 SLICE_BYTES = 1 << 20
 
+BATCH_ROWS, BATCH_BYTES = 2000, 8 << 20
+
+
+def bounded(df):  # noqa: ANN001, ANN201
+    """df, after making sure that Arrow batches in its session have at most BATCH_ROWS rows and about BATCH_BYTES bytes, so that what a Python worker holds depends
+    on neither the number nor the usual length of texts. Both are settings of the session, not fixed at start."""
+    conf = df.sparkSession.conf
+    for key, most in (("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS), ("spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES)):
+        now = str(conf.get(key)).rstrip("b")
+        if not now.isdigit() or not 0 < int(now) <= most:
+            conf.set(key, str(most))
+    return df
+
+
 _WORD = np.zeros(256, bool)
 _WORD[128:] = True
 for _c in b"abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789_":

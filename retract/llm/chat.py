@@ -26,6 +26,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from retract.llm import arrays as A
+
 ROLES = ("system", "user", "assistant")
 WORDS = {"system": ("system", "instructions", "sys"), "user": ("user", "human", "customer", "question", "prompter", "q"), "assistant": ("assistant", "ai", "bot", "answer", "model", "gpt", "a")}
 ROLE_OF = {w: r for r, ws in WORDS.items() for w in ws}
@@ -80,7 +82,7 @@ def styled(turns: list[dict], style: int) -> tuple[str, list[int]]:
 def assembled(conversations: DataFrame) -> DataFrame:
     """conv_id, turns in order; a conversation is one row."""
     turn = F.struct(F.col("turn").cast("bigint").alias("turn"), F.col("role").cast("string").alias("role"), F.col("text").cast("string").alias("text"))
-    return conversations.groupBy("conv_id").agg(F.array_sort(F.collect_list(turn)).alias("turns"))
+    return A.bounded(conversations).groupBy("conv_id").agg(F.array_sort(F.collect_list(turn)).alias("turns"))
 
 
 def transcripts(conversations: DataFrame) -> DataFrame:
@@ -208,7 +210,7 @@ def parsed(raw: DataFrame, model: tuple[np.ndarray, np.ndarray, np.ndarray], id_
                 ids = some.column("conv_id").take(pa.array([r[0] for r in rows], pa.int32()))
                 yield pa.RecordBatch.from_arrays([ids, pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.string()), pa.array([r[3] for r in rows], pa.string()), pa.array([rendered(r[2], r[3]) for r in rows], pa.string())], ["conv_id", "turn", "role", "text", "rendered"])
 
-    return raw.select(F.col(id_col).alias("conv_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(parse, f"conv_id {dict(raw.dtypes)[id_col]}, turn bigint, role string, text string, rendered string")
+    return A.bounded(raw).select(F.col(id_col).alias("conv_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(parse, f"conv_id {dict(raw.dtypes)[id_col]}, turn bigint, role string, text string, rendered string")
 
 
 SQL = """

@@ -23,6 +23,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from retract.functions.lineage import cut
+from retract.llm import arrays as A
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -46,7 +47,7 @@ def token_counts(docs: DataFrame, path: str = VOCABULARY, id_col: str = "doc_id"
             texts = b.column("text")
             yield pa.RecordBatch.from_arrays([b.column("id"), pa.array([len(encode(texts[i].as_py())) for i in range(b.num_rows)], pa.int64())], ["id", "n"])
 
-    return docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).cast("string").alias("text")).where("id IS NOT NULL AND text != ''").mapInArrow(count, "id bigint, n bigint").where("n > 0")
+    return A.bounded(docs).select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).cast("string").alias("text")).where("id IS NOT NULL AND text != ''").mapInArrow(count, "id bigint, n bigint").where("n > 0")
 
 
 def patterns(size: int, most: int, slack: int) -> np.ndarray:

@@ -216,7 +216,7 @@ def whole_buckets(table: pa.Table, least: float, pairs: int = 20_000) -> Iterato
 
 def documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id, k, s1, s2, rep of every document with an id; rep is the least id that has the same fingerprint."""
-    texts = docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).cast("string").alias("text")).where("id IS NOT NULL")
+    texts = A.bounded(docs).select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).cast("string").alias("text")).where("id IS NOT NULL")
     known = texts.where("text IS NOT NULL").mapInArrow(fingerprint_rows, "id bigint, k int, s1 string, s2 string")
     missing = texts.where("text IS NULL").select("id", F.lit(None).cast("int").alias("k"), F.lit(None).cast("string").alias("s1"), F.lit(None).cast("string").alias("s2"))
     one = known.union(missing).groupBy("id").agg(F.min(F.struct("k", "s1", "s2")).alias("f")).select("id", "f.*")

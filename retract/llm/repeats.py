@@ -23,7 +23,7 @@ MARK = "key bigint, id bigint, lo int, hi int"
 
 def prepared(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """id and lower-cased text of the rows that have both."""
-    return docs.select(F.col(id_col).cast("bigint").alias("id"), F.lower(F.col(text_col)).alias("text")).where(
+    return A.bounded(docs).select(F.col(id_col).cast("bigint").alias("id"), F.lower(F.col(text_col)).alias("text")).where(
         F.col("id").isNotNull() & F.col("text").isNotNull()
     )
 

@@ -114,7 +114,7 @@ def document_counts(texts: DataFrame, terms: list[str]) -> DataFrame:
 def disclosing(docs: DataFrame, reach: int = 10, support: int = 20, generalise: float = 0.8, text_col: str = "text", terms_a_pass: int = 1_000_000) -> dict[tuple[str, str], float]:
     """Share of the class's information for each (class, term) that has at least the share `generalise`. Terms with enough support
     are counted over all documents, terms_a_pass (8 MB of hashes) in one pass over the texts."""
-    texts = docs.select(F.col(text_col).cast("string").alias("text"))
+    texts = A.bounded(docs).select(F.col(text_col).cast("string").alias("text"))
     rows = texts.mapInArrow(lambda it: contexts(it, reach), "kind string, term string, n bigint").groupBy("kind", "term").agg(F.sum("n").alias("n"))
     near = rows.where(f"term = '' OR n >= {support}").collect()
     total = sum(r["n"] for r in near if r["kind"] == "")

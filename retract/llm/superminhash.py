@@ -142,7 +142,7 @@ def verified(pairs: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
 
 def groups(docs: DataFrame, threshold: float = 0.5, shingle: int = 5, slots: int = 126, rows: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, group_id (least id of the group), group_size of every document that has an id."""
-    texts = docs.select(F.col(id_col).cast("bigint").alias("id"), F.lower(F.coalesce(F.col(text_col), F.lit(""))).alias("text")).where("id IS NOT NULL")
+    texts = A.bounded(docs).select(F.col(id_col).cast("bigint").alias("id"), F.lower(F.coalesce(F.col(text_col), F.lit(""))).alias("text")).where("id IS NOT NULL")
     signed = cut(one_per_content(texts.mapInArrow(lambda it: signature_rows(it, shingle, slots, rows), "id bigint, content bigint, keys array<bigint>")))
     in_bucket = W.partitionBy("key")
     members = cut(

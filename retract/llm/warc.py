@@ -43,6 +43,8 @@ from pyspark.sql.datasource import (
     WriterCommitMessage,
 )
 
+from retract.llm import arrays as A
+
 HEADERS = {"record_type": "warc-type", "record_id": "warc-record-id", "target_uri": "warc-target-uri", "record_date": "warc-date", "content_type": "content-type", "content_length": "content-length"}
 SCHEMA = "record_type string, record_id string, target_uri string, record_date string, content_type string, content_length bigint, http_status int, fields map<string,string>, payload string, file string, at bigint"
 ARROW = pa.schema([(c, pa.int64() if c == "content_length" else pa.string()) for c in HEADERS] + [("http_status", pa.int32()), ("fields", pa.map_(pa.string(), pa.string())), ("payload", pa.string()), ("file", pa.string()), ("at", pa.int64())])
@@ -325,7 +327,7 @@ def register(spark: SparkSession) -> None:
 
 def archive(pages: DataFrame, path: str) -> None:
     """Write pages as one request and one response record each, with the page id as a field."""
-    register(pages.sparkSession)
+    register(A.bounded(pages).sparkSession)
     request = F.concat(F.lit("GET "), F.coalesce("url", F.lit("/")), F.lit(" HTTP/1.1\r\n\r\n"))
     kinds = F.explode(F.array(F.struct(F.lit("request").alias("record_type"), request.alias("payload")), F.struct(F.lit("response").alias("record_type"), F.col("html").alias("payload"))))
     rows = pages.select(F.col("page_id").alias("page_id"), F.col("url").alias("target_uri"), kinds.alias("r")).select("r.record_type", "target_uri", "r.payload", "page_id")
