@@ -1,6 +1,6 @@
 """Quality rules: logistic regression on hashed word and character n-grams, calibrated, scored in Arrow batches.
 
-Features of a text are the shares of its n-grams in 2**`BITS` hash buckets: byte n-grams of 3 and 4, words and word pairs between white
+Features of a text are the shares of its n-grams (among them `PRIOR` without weight) in 2**`BITS` hash buckets: byte n-grams of 3 and 4, words and word pairs between white
 space, and a mark for a word that repeats the one before. The model is fitted on a bounded sample of labelled
 rows (`max_rows`, by hash of the id, as documented below); a quarter of the sample, weighted back to the class shares of all labels, sets the
 two parameters of the calibration. Scoring reads every text whole.
@@ -25,6 +25,7 @@ from retract.llm import arrays as A
 
 BITS = 18
 SCALE = 60.0
+PRIOR = 30  # n-grams without weight that every text has besides its own, so that a few words are weak evidence
 U = np.uint64
 
 
@@ -87,7 +88,7 @@ def raw_scores(weights: np.ndarray, data: np.ndarray, offsets: np.ndarray) -> tu
         total += sums[parts[1:]] - sums[parts[:-1]]
         count += np.diff(parts)
         words = np.diff(parts) > 0 if kind == 2 else words
-    return total / np.maximum(count, 1), words
+    return total / (count + PRIOR), words
 
 
 def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -103,11 +104,11 @@ def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 mine = np.concatenate([x[p[t] : p[t + 1]] for x, p in parts])
                 u, c = np.unique(mine, return_counts=True)
                 index.append(u.astype(np.int32).tobytes())
-                share.append((c / max(1, len(mine))).astype(np.float32).tobytes())
+                share.append((c / (len(mine) + PRIOR)).astype(np.float32).tobytes())
         yield pa.RecordBatch.from_arrays([b.column("label"), b.column("order"), pa.array(index, pa.binary()), pa.array(share, pa.binary())], ["label", "order", "index", "share"])
 
 
-def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 3000, steps: int = 120, decay: float = 1e-4, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> Model:
+def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 2000, steps: int = 120, decay: float = 1e-4, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> Model:
     """Fit on at most max_rows labelled rows, up to half of them bad ones; the class shares are counted over all labels."""
     known = labels.select(F.col(id_col).alias("_lid"), F.col(label_col).cast("int").alias("label")).where(f"_lid IS NOT NULL AND label IN (0, 1)")
     share = {r["label"]: r["n"] for r in known.groupBy("label").agg(F.count(F.lit(1)).alias("n")).collect()}
@@ -116,35 +117,51 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 3000, steps: int = 1
     ranked = known.withColumn("order", F.xxhash64("_lid"))
     picks = [ranked.where(f"label = {k}").orderBy("order", "_lid").limit(max_rows // 2) for k in (0, 1)]
     sample = F.broadcast(picks[0].union(picks[1]))  # at most max_rows rows of three numbers
-    texts = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("text")).where("text IS NOT NULL").join(sample, F.col("_id") == F.col("_lid"))
+    texts = A.bounded(docs).select(F.col(id_col).alias("_id"), F.col(text_col).alias("text")).where("text IS NOT NULL").join(sample, F.col("_id") == F.col("_lid"))
     rows = sorted(texts.select("label", "order", "text").mapInArrow(vectors, "label int, order bigint, index binary, share binary").collect(), key=lambda r: (r["order"], r["index"]))
     y = np.array([r["label"] for r in rows], float)
     if len(set(y)) < 2:
         return Model(np.zeros(1 << BITS, np.float32), 0.0, 1.0, 0.0, share[1] / (share[0] + share[1]))
+    labelled = len(rows)
     index = [np.frombuffer(r["index"], np.int32) for r in rows]
     values = [np.frombuffer(r["share"], np.float32) for r in rows]
-    labelled = len(rows)
-    del rows
     held = np.arange(labelled) % 4 == 3 if labelled >= 40 else np.zeros(labelled, bool)
     train = np.flatnonzero(~held)
-    flat, val = np.concatenate([index[i] for i in train]), np.concatenate([values[i] for i in train]) * SCALE
-    cuts = np.r_[0, np.cumsum([len(index[i]) for i in train])]
-    owner = np.repeat(np.arange(len(train)), np.diff(cuts))
+    flat, val = np.concatenate([index[i] for i in train]), np.concatenate([values[i] for i in train]) * np.float32(SCALE)
+    size = np.array([len(index[i]) for i in train])
+    cuts = np.r_[0, np.cumsum(size)]
+    keep = {i: (index[i].copy(), values[i].copy()) for i in (np.flatnonzero(held) if held.any() else train).tolist()}
+    del rows, index, values
     target = y[train]
     balance = np.where(target == 1, 0.5 / max(1, target.sum()), 0.5 / max(1, (1 - target).sum()))
+
+    def sums(w: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(train))
+        for lo in range(0, len(train), 200):
+            hi = min(lo + 200, len(train))
+            part = np.concatenate(([0.0], np.cumsum(w[flat[cuts[lo] : cuts[hi]]] * val[cuts[lo] : cuts[hi]], dtype=np.float64)))
+            out[lo:hi] = part[cuts[lo + 1 : hi + 1] - cuts[lo]] - part[cuts[lo:hi] - cuts[lo]]
+        return out
+
     w, bias, m, v = np.zeros(1 << BITS), 0.0, np.zeros(1 << BITS), np.zeros(1 << BITS)
     mb = vb = 0.0
     for t in range(1, steps + 1):
-        p = 1 / (1 + np.exp(-np.clip(np.bincount(owner, w[flat] * val, len(train)) + bias, -60, 60)))
+        p = 1 / (1 + np.exp(-np.clip(sums(w.astype(np.float32)) + bias, -60, 60)))
         error = (p - target) * balance
-        g = np.bincount(flat, val * error[owner], 1 << BITS) + decay * w
+        g = decay * w
+        for lo in range(0, len(train), 200):  # in pieces, so that no second copy of the sample is made
+            at = slice(cuts[lo], cuts[min(lo + 200, len(train))])
+            g += np.bincount(flat[at], val[at] * np.repeat(error[lo : lo + 200], size[lo : lo + 200]), 1 << BITS)
         gb = error.sum()
         m, v, mb, vb = 0.9 * m + 0.1 * g, 0.99 * v + 0.01 * g * g, 0.9 * mb + 0.1 * gb, 0.99 * vb + 0.01 * gb * gb
         step = 0.1 * np.sqrt(1 - 0.99**t) / (1 - 0.9**t)
         w -= step * m / (np.sqrt(v) + 1e-9)
         bias -= step * mb / (np.sqrt(vb) + 1e-9)
-    check = np.flatnonzero(held) if held.any() and len(set(y[held])) == 2 else train
-    z = np.array([float(w[index[i]] @ values[i]) * SCALE + bias for i in check])
+    if held.any() and len(set(y[held])) == 2:
+        check = np.flatnonzero(held)
+        z = np.array([float(w[keep[i][0]] @ keep[i][1]) * SCALE + bias for i in check.tolist()])
+    else:
+        check, z = train, sums(w.astype(np.float32)) + bias
     yc = y[check]
     weight = np.where(yc == 1, share[1] / max(1, yc.sum()), share[0] / max(1, (1 - yc).sum())) / (share[0] + share[1])
     n1, n0 = yc.sum(), (1 - yc).sum()
@@ -175,7 +192,7 @@ def scored(docs: DataFrame, model: Model, threshold: float = 0.25, id_col: str =
                 out[i:j] = np.where(words, model.probability(raw), 0.0)
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(out), pa.array(out >= threshold)], ["doc_id", "quality", "keep"])
 
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(score, f"doc_id {dict(docs.dtypes)[id_col]}, quality double, keep boolean")
+    return A.bounded(docs).select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(score, f"doc_id {dict(docs.dtypes)[id_col]}, quality double, keep boolean")
 
 
 def kept(docs: DataFrame, model: Model, threshold: float = 0.25, text_col: str = "text") -> DataFrame:
@@ -192,4 +209,4 @@ def kept(docs: DataFrame, model: Model, threshold: float = 0.25, text_col: str =
                 good[i:j] = words & (model.probability(raw) >= threshold)
             yield b.filter(pa.array(good))
 
-    return docs.mapInArrow(passing, docs.schema)
+    return A.bounded(docs).mapInArrow(passing, docs.schema)

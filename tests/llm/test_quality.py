@@ -29,7 +29,7 @@ def test_score_is_the_mean_weight_of_the_ngrams(spark):
         n = sum(map(len, alone))
         assert n == max(0, len(one) - 2) + max(0, len(one) - 3) + len(one.split()) + max(0, len(one.split()) - 1)
         assert words[t] == bool(one.split())
-        assert np.isclose(got[t], sum(w[x].sum() for x in alone) / n if n else 0, atol=1e-5)
+        assert np.isclose(got[t], sum(w[x].sum() for x in alone) / (n + Q.PRIOR), atol=1e-5)
 
 
 def test_defined_cases(spark):
