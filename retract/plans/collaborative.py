@@ -125,7 +125,7 @@ QUERIES = {
     "cf_similarity_llr": lambda s, d: pairs_of(cf.CFModel.learn(h(s, d), cf.CFParams(kind="llr"))).withColumn("s", F.round("s", 6)),
     "cf_forget_one": lambda s, d: pairs_of(forgotten(s, d, 1, "parts")[1]),
     "cf_forget_batch": lambda s, d: pairs_of(forgotten(s, d, 100)[1]),
-    "cf_forget_events": lambda s, d: pairs_of(forgotten(s, d, 20, "events")[1]),
+    "cf_forget_events": lambda s, d: pairs_of(forgotten(s, d, 5, "events")[1]),
     "cf_partial_fit": refit,
     "cf_forget_interactions": single_removal,
     "cf_forget_all_law": lambda s, d: pairs_of((lambda rows: cf.CFModel.learn(rows).forget(rows))(h(s, d))).agg(F.count(F.lit(1)).alias("cells_left")),
@@ -180,7 +180,7 @@ SQL = {
     "cf_similarity_llr": base("brandtype") + sims() + f" SELECT item_a, item_b, c, n_a, n_b, {LLR} AS s FROM sim, (SELECT count(DISTINCT user_id) AS u FROM h)",
     "cf_forget_one": base("parts", 1) + sims() + PAIRS,
     "cf_forget_batch": base("brandtype", 100) + sims() + PAIRS,
-    "cf_forget_events": base("events", 20) + sims() + PAIRS,
+    "cf_forget_events": base("events", 5) + sims() + PAIRS,
     "cf_partial_fit": base("brandtype") + sims() + PAIRS,
     "cf_forget_interactions": base("brandtype", 0, f"AND NOT (user_id IN {gone(20)} AND item_id LIKE 'Brand#1%')") + sims() + PAIRS,
     "cf_forget_all_law": "SELECT CAST(0 AS BIGINT) AS cells_left",
