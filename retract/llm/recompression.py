@@ -89,6 +89,4 @@ def anchor_records(batches: Iterator[pa.RecordBatch], threshold: int, span: int)
 
 def repeated_spans(docs: DataFrame, threshold: int = 50, span: int = 8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Spans of `threshold` or more tokens that occur more than once in the table; columns as in repeats.spans."""
-    texts = R.prepared(docs, id_col, text_col)
-    marks = texts.mapInArrow(lambda it: anchor_records(it, threshold, span), R.MARK)
-    return R.spans(R.repeated_windows(texts, R.regions(R.shared(marks)), threshold), threshold)
+    return R.repeated_spans(docs, lambda it: anchor_records(it, threshold, span), threshold, id_col, text_col)

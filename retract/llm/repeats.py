@@ -1,7 +1,9 @@
 """What both finders of repeated passages share: exact comparison of token windows in the regions they propose, and the
 joining of repeated windows into spans.
 
-Rows with a null id or text are left out. Rows that share an id are occurrences of their own. A text of fewer tokens
+Texts that are equal in lower case are compared once, with their number as weight, and get the same spans, so a group of copies costs as much as one text.
+
+Rows with a null id or text are left out. Rows that share an id are occurrences of their own (and their spans are joined). A text of fewer tokens
 than the threshold has no window and so no span. An empty table gives an empty result. Columns beside id and text are
 neither read nor returned, so their names can't clash.
 """
@@ -16,16 +18,30 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from retract.functions.lineage import cut
 from retract.llm import arrays as A
 
 MARK = "key bigint, id bigint, lo int, hi int"
 
 
 def prepared(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """id and lower-cased text of the rows that have both."""
-    return A.bounded(docs).select(F.col(id_col).cast("bigint").alias("id"), F.lower(F.col(text_col)).alias("text")).where(
-        F.col("id").isNotNull() & F.col("text").isNotNull()
-    )
+    """id, lower-cased text and 64-bit hash of the text, of the rows that have both."""
+    rows = A.bounded(docs).select(F.col(id_col).cast("bigint").alias("id"), F.lower(F.col(text_col)).alias("text"))
+    return rows.where(F.col("id").isNotNull() & F.col("text").isNotNull()).withColumn("content", F.xxhash64("text"))
+
+
+def copies(texts: DataFrame) -> DataFrame:
+    """id, content, rep, rows of each id that has a text: rep is the least id with that text, rows the number of rows with it. Narrow: texts aren't moved."""
+    same = W.partitionBy("content")
+    return texts.select("id", "content").select("id", "content", F.min("id").over(same).alias("rep"), F.count(F.lit(1)).over(same).alias("rows"))
+
+
+def representatives(texts: DataFrame, known: DataFrame) -> DataFrame:
+    """id, content, text, weight of one id a text. The weights of its rows add up to the number of rows with the text, so that equal texts are compared
+    once however many there are."""
+    reps = known.where("id = rep").groupBy("id", "content").agg((F.max("rows") / F.count(F.lit(1))).alias("weight")).select(F.col("id").alias("rid"), F.col("content").alias("rc"), "weight")
+    same = F.col("content").bitwiseXOR(F.col("rc")) == 0  # not a join key: texts are parted by id alone, which the next join can use
+    return texts.join(reps, (texts["id"] == reps["rid"]) & same).select("id", "text", "weight")
 
 
 def shared(marks: DataFrame) -> DataFrame:
@@ -33,9 +49,10 @@ def shared(marks: DataFrame) -> DataFrame:
     return marks.withColumn("n", F.count(F.lit(1)).over(W.partitionBy("key"))).where("n > 1").drop("n")
 
 
-def regions(marks: DataFrame) -> DataFrame:
-    """Per text, the proposed ranges of window starts."""
-    return marks.groupBy("id").agg(F.collect_list(F.struct("lo", "hi")).alias("ranges"))
+def regions(marks: DataFrame, known: DataFrame) -> DataFrame:
+    """Per text, the proposed ranges of window starts: all of a text that has copies."""
+    whole = known.where("id = rep AND rows > 1").select("id", F.lit(0).alias("lo"), F.lit(0x7FFFFFFF).alias("hi")).distinct()
+    return marks.select("id", "lo", "hi").union(whole).groupBy("id").agg(F.collect_list(F.struct("lo", "hi")).alias("ranges"))
 
 
 def repeated_windows(texts: DataFrame, proposed: DataFrame, width: int) -> DataFrame:
@@ -45,7 +62,7 @@ def repeated_windows(texts: DataFrame, proposed: DataFrame, width: int) -> DataF
     def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             data, offsets = A.text_bytes(b.column("text"))
-            ids = b.column("id").to_numpy(zero_copy_only=False)
+            ids, weight = (b.column(c).to_numpy(zero_copy_only=False) for c in ("id", "weight"))
             ranges = b.column("ranges")
             per = np.diff(ranges.offsets.to_numpy())
             flat = ranges.flatten()
@@ -67,11 +84,22 @@ def repeated_windows(texts: DataFrame, proposed: DataFrame, width: int) -> DataF
                 starts, h = starts[wanted], h[wanted]
                 if len(starts):
                     t = text[starts]
-                    yield pa.RecordBatch.from_arrays([pa.array(A.signed(h)), pa.array(ids[i + t]), pa.array((starts - first[t]).astype(np.int32))], ["h", "id", "at"])
+                    yield pa.RecordBatch.from_arrays([pa.array(A.signed(h)), pa.array(ids[i + t]), pa.array((starts - first[t]).astype(np.int32)), pa.array(weight[i + t])], ["h", "id", "at", "weight"])
 
-    rows = texts.join(proposed, "id").select("id", "text", "ranges").mapInArrow(hashes, "h bigint, id bigint, at int")
+    rows = texts.join(proposed, "id").select("id", "text", "weight", "ranges").mapInArrow(hashes, "h bigint, id bigint, at int, weight double")
     same = W.partitionBy("h")
-    return rows.select("id", "at", F.count(F.lit(1)).over(same).alias("n"), F.min("id").over(same).alias("first_id")).where("n > 1")
+    n = F.round(F.sum("weight").over(same)).cast("bigint")
+    return rows.select("id", "at", n.alias("n"), F.min("id").over(same).alias("first_id")).where("n > 1")
+
+
+def repeated_spans(docs: DataFrame, marks, width: int, id_col: str, text_col: str) -> DataFrame:  # noqa: ANN001
+    """Spans of the table; marks: from batches of id and text to batches of MARK."""
+    texts = prepared(docs, id_col, text_col)
+    known = cut(copies(texts))
+    one = representatives(texts, known)
+    found = spans(repeated_windows(one, regions(shared(one.select("id", "text").mapInArrow(marks, MARK)), known), width), width)
+    held = known.select("id", "rep").distinct().select(F.col("id").alias("of"), "rep")
+    return found.join(held, found["doc_id"] == held["rep"]).select(F.col("of").alias("doc_id"), *found.columns[1:])
 
 
 def spans(windows: DataFrame, width: int) -> DataFrame:
@@ -118,7 +146,7 @@ def span_sql(table: str, width: int, id_col: str = "doc_id", text_col: str = "te
 
 def without_spans(docs: DataFrame, found: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs with the tokens of each span cut out of the text, but for spans whose first_doc_id is the text's own id."""
-    cut = (
+    gone = (
         found.where("doc_id != first_doc_id")
         .groupBy("doc_id")
         .agg(F.collect_list(F.struct("start_token", "end_token")).alias("ranges"))
@@ -140,5 +168,5 @@ def without_spans(docs: DataFrame, found: DataFrame, id_col: str = "doc_id", tex
             out.append(raw[keep].tobytes().decode())
         return __import__("pandas").Series(out)
 
-    joined = docs.join(cut, docs[id_col] == cut["_cut_id"], "left")
-    return joined.select(*[removed(docs[text_col], cut["ranges"]).alias(text_col) if c == text_col else docs[c] for c in docs.columns])
+    joined = docs.join(gone, docs[id_col] == gone["_cut_id"], "left")
+    return joined.select(*[removed(docs[text_col], gone["ranges"]).alias(text_col) if c == text_col else docs[c] for c in docs.columns])

@@ -49,7 +49,5 @@ def digit_records(batches: Iterator[pa.RecordBatch], threshold: int, gram: int)
 
 def repeated_spans(docs: DataFrame, threshold: int = 50, gram: int = 8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Spans of `threshold` or more tokens that occur more than once in the table; columns as in repeats.spans."""
-    texts = R.prepared(docs, id_col, text_col)
     gram = min(gram, threshold)
-    marks = texts.mapInArrow(lambda it: digit_records(it, threshold, gram), R.MARK)
-    return R.spans(R.repeated_windows(texts, R.regions(R.shared(marks)), threshold), threshold)
+    return R.repeated_spans(docs, lambda it: digit_records(it, threshold, gram), threshold, id_col, text_col)

@@ -104,3 +104,13 @@ def test_cutting_keeps_first_and_columns(spark):
     cut = repeats.without_spans(df, suffix_array.repeated_spans(df, 5, 2))
     assert cut.columns == df.columns
     assert {r.doc_id: r.text for r in cut.collect()} == {1: "One two three four five!", 2: "x . y", 3: None}
+
+
+def test_copies_cost_one_text_and_get_the_same_spans(spark):
+    rows = [(d, "p q r s t u v w") for d in range(3, 40)] + [(3, "p q r s t u v w"), (50, "P Q R s t u V w"), (60, "zz p q r s t yy"), (61, "short"), (62, "short")]
+    df = spark.createDataFrame([(d, t, "s") for d, t in rows], SCHEMA)
+    for find, extra in ((suffix_array.repeated_spans, 2), (recompression.repeated_spans, 2)):
+        got = found(find(df, 5, extra))
+        assert got == plain(rows, 5) == {(d, 0, 8, 40, 3) for d in [*range(3, 40), 50]} | {(60, 1, 6, 40, 3)}
+    texts = repeats.prepared(df, "doc_id", "text")
+    assert repeats.representatives(texts, repeats.copies(texts)).where("id = 3").agg({"weight": "sum"}).first()[0] == 39
