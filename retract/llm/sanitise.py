@@ -5,7 +5,9 @@ its class away all the same. How far is estimated from the corpus: with n(t) doc
 the class, n(c, t) in which the term stands at most `reach` tokens from one, and N in all,
   PMI(c; t) = log(N n(c, t) / (n(c) n(t))),   IC(c) = log(N / n(c)),
 and PMI / IC is the share of the class's information that the term discloses. Near an entity of the class, terms with a share of `generalise` or more
-become [TERM], with `remove` or more they go. Shares of terms with n(c, t) < `support` aren't estimated. Counts are over all documents.
+become [TERM], with `remove` or more they go. Every pair is judged, over all documents and by no fixed number of them: n(c, t) / n(t) is a proportion, and the
+share that follows from the lower end of its Wilson interval (Z_LOWER) has to reach `generalise`, so what counts is evidence, not the size of the table. A number as `support` asks
+for n(c, t) >= support instead.
 
 Defined cases: a null text stays null, an empty one empty; rows with a null id are treated like any other; repeated rows count each; an empty
 table gives an empty result; texts without an entity are returned unchanged, byte for byte. All columns of the input are kept; the counts are added
@@ -16,13 +18,15 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from retract.functions.lineage import cut
 from retract.llm import arrays as A
 
 PATTERNS = {
@@ -35,6 +39,7 @@ PATTERNS = {
     "IP": r"(?<![\d.])(?:(?:25[0-5]|2[0-4]\d|1?\d?\d)\.){3}(?:25[0-5]|2[0-4]\d|1?\d?\d)(?!\.?\d)",
 }
 ENTITY = re.compile("|".join(f"(?P<{k}>{p})" for k, p in PATTERNS.items()))
+Z_LOWER = 1.96
 TOKEN = re.compile(r"[a-z0-9_\u0080-\U0010ffff]+")
 _HINT = np.zeros(256, bool)
 for _c in b"0123456789@":
@@ -87,9 +92,15 @@ def contexts(batches: Iterator[pa.RecordBatch], reach: int) -> Iterator[pa.Recor
         yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in counts]), pa.array([w for _, w in counts]), pa.array(list(counts.values()), pa.int64())], ["kind", "term", "n"])
 
 
-def document_counts(texts: DataFrame, terms: list[str]) -> DataFrame:
-    """term_hash, n: documents that have each of the terms."""
-    known = np.unique(A.tokens(*A.text_bytes(pa.array(terms, pa.string())))[0])
+def with_hash(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """kind, term, n and the hash that the term has as a token."""
+    for b in batches:
+        hashes = A.signed(A.tokens(*A.text_bytes(b.column("term")))[0])
+        yield pa.RecordBatch.from_arrays([b.column("kind"), b.column("term"), b.column("n"), pa.array(hashes)], ["kind", "term", "both", "term_hash"])
+
+
+def document_counts(texts: DataFrame, known: np.ndarray) -> DataFrame:
+    """term_hash, n: documents that have each of the terms, given as sorted hashes."""
     shared = texts.sparkSession.sparkContext.broadcast(known)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -111,27 +122,35 @@ def document_counts(texts: DataFrame, terms: list[str]) -> DataFrame:
     return texts.select(F.lower("text").alias("low")).mapInArrow(count, "term_hash bigint, n bigint").groupBy("term_hash").agg(F.sum("n").alias("n"))
 
 
-def disclosing(docs: DataFrame, reach: int = 10, support: int = 20, generalise: float = 0.8, text_col: str = "text", terms_a_pass: int = 1_000_000) -> dict[tuple[str, str], float]:
-    """Share of the class's information for each (class, term) that has at least the share `generalise`. Terms with enough support
-    are counted over all documents, terms_a_pass (8 MB of hashes) in one pass over the texts."""
+def wilson_lower(hits: Column, n: Column) -> Column:
+    """Lower end of the Wilson interval of hits / n."""
+    p, z2 = hits / n, Z_LOWER**2
+    return (p + z2 / (2 * n) - Z_LOWER * F.sqrt(p * (1 - p) / n + z2 / (4 * n * n))) / (1 + z2 / n)
+
+
+def disclosing(docs: DataFrame, reach: int = 10, support: int | None = None, generalise: float = 0.8, text_col: str = "text", terms_a_pass: int = 1_000_000) -> dict[tuple[str, str], float]:
+    """Share of the class's information for each (class, term) that surely has at least the share `generalise`, or with a number as support, that has it
+    and the support. Pairs stay in Spark; the driver gets the hashes of the terms that can reach it whatever n(t) is, terms_a_pass (8 MB) for one pass over the texts, and the result."""
     texts = A.bounded(docs).select(F.col(text_col).cast("string").alias("text"))
-    rows = texts.mapInArrow(lambda it: contexts(it, reach), "kind string, term string, n bigint").groupBy("kind", "term").agg(F.sum("n").alias("n"))
-    near = rows.where(f"term = '' OR n >= {support}").collect()
-    total = sum(r["n"] for r in near if r["kind"] == "")
-    of_kind = {r["kind"]: r["n"] for r in near if r["term"] == "" and r["kind"]}
-    pairs = {(r["kind"], r["term"]): r["n"] for r in near if r["term"]}
-    terms = sorted({t for _, t in pairs})
-    out: dict[tuple[str, str], float] = {}
-    for at in range(0, len(terms), terms_a_pass):
-        some = terms[at : at + terms_a_pass]
-        hashed = dict(zip(some, A.signed(A.tokens(*A.text_bytes(pa.array(some)))[0]).tolist()))
-        n = {r["term_hash"]: r["n"] for r in document_counts(texts, some).collect()}
-        for (kind, term), both in pairs.items():
-            if term in hashed and of_kind[kind] < total:
-                share = np.log(total * both / (of_kind[kind] * n[hashed[term]])) / np.log(total / of_kind[kind])
-                if share >= generalise:
-                    out[kind, term] = float(share)
-    return out
+    rows = cut(texts.mapInArrow(lambda it: contexts(it, reach), "kind string, term string, n bigint").groupBy("kind", "term").agg(F.sum("n").alias("n")))
+    whole = {r["kind"]: r["n"] for r in rows.where("term = ''").collect()}
+    total = whole.pop("", 0)
+    of_kind = {k: n for k, n in whole.items() if n < total}
+    if not of_kind:
+        return {}
+    n_kind = F.create_map(*[F.lit(x) for kn in of_kind.items() for x in kn])[F.col("kind")]
+    ic = F.log(F.lit(total) / n_kind)
+    both, n = F.col("both"), F.col("n")
+    may = 1 + F.log(wilson_lower(F.col("n"), F.col("n"))) / ic >= generalise if support is None else F.col("n") >= support
+    pairs = rows.where(F.col("term") != "").where(n_kind.isNotNull() & may).mapInArrow(with_hash, "kind string, term string, both bigint, term_hash bigint")
+    known = np.unique(pairs.select("term_hash").distinct().toArrow()["term_hash"].to_numpy().view(np.uint64))
+    if not len(known):
+        return {}
+    counts = reduce(DataFrame.union, [document_counts(texts, known[at : at + terms_a_pass]) for at in range(0, len(known), terms_a_pass)])
+    pairs = pairs.join(counts, "term_hash", "left").withColumn("n", F.greatest("n", "both"))  # no count, if Spark and Python differ in a letter's lower case: at least `both`
+    share = F.log(total * both / (n_kind * n)) / ic
+    sure = 1 + F.log(wilson_lower(both, n)) / ic if support is None else share
+    return {(r["kind"], r["term"]): r["share"] for r in pairs.where(sure >= generalise).select("kind", "term", share.alias("share")).collect()}
 
 
 def sanitised_text(text: str, shares: dict[tuple[str, str], float], reach: int, remove: float) -> tuple[str, int, int]:
@@ -160,7 +179,7 @@ def replaced(column: pa.Array, rows: list[int], values: list) -> pa.Array:
     return pc.replace_with_mask(column, pa.array(mask), pa.array(values, column.type))
 
 
-def sanitised(docs: DataFrame, reach: int = 10, support: int = 20, generalise: float = 0.8, remove: float = 0.95, text_col: str = "text", chars_col: str | None = None) -> DataFrame:
+def sanitised(docs: DataFrame, reach: int = 10, support: int | None = None, generalise: float = 0.8, remove: float = 0.95, text_col: str = "text", chars_col: str | None = None) -> DataFrame:
     """docs with sanitised texts; chars_col, if given, gets the new length of each changed text."""
     shared = docs.sparkSession.sparkContext.broadcast(disclosing(docs, reach, support, generalise, text_col))
 
@@ -180,7 +199,7 @@ def sanitised(docs: DataFrame, reach: int = 10, support: int = 20, generalise: f
     return docs.mapInArrow(rewrite, docs.schema)
 
 
-def report(docs: DataFrame, reach: int = 10, support: int = 20, generalise: float = 0.8, remove: float = 0.95, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def report(docs: DataFrame, reach: int = 10, support: int | None = None, generalise: float = 0.8, remove: float = 0.95, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, text (sanitised), n_entities, n_terms."""
     shared = docs.sparkSession.sparkContext.broadcast(disclosing(docs, reach, support, generalise, text_col))
 

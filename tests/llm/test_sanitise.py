@@ -84,3 +84,28 @@ def test_defined_cases(spark):
     assert got == sorted([(1, "[EMAIL]", 7), (2, None, 0), (3, "", 0), (None, "[EMAIL]", 7), (1, "[EMAIL]", 7), (4, "[EMAIL]", 400_007)], key=str)
     assert Z.sanitised(df.limit(0)).count() == 0 and Z.report(df.limit(0)).count() == 0
     assert Z.sanitised_text("İ mail a@b.co İ", {("EMAIL", "mail"): 1.0}, 5, 0.9)[0] == "İ  [EMAIL] İ"
+
+
+@pytest.mark.parametrize("times", [1, 10])
+def test_a_term_is_judged_alike_at_any_size(spark, times):
+    """12 documents of 300, or 120 of 3,000: a term that is always near a secret goes, one that is seen once, or mostly elsewhere, stays."""
+    texts = [f'once{i} token mostly "{"%040x" % (i + 2**159)}"' if i % 25 == 0 else f"plain text {i} " + ("mostly" if i % 5 == 0 else "") for i in range(300 * times)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    assert set(Z.disclosing(df)) == {("SECRET", "token")}
+    got = {r.doc_id: r.text for r in Z.report(df).where("n_entities > 0").collect()}
+    assert len(got) == 12 * times and all(x == f'once{i}  mostly "[SECRET]"' for i, x in got.items())
+
+
+def test_the_lower_bound_against_plain_counts(spark):
+    texts = [t for _, t in rows()]
+    df = spark.createDataFrame(rows(), "doc_id bigint, text string").repartition(5)
+    have = {w: sum(w in Z.TOKEN.findall(t) for t in texts) for t in texts for w in Z.TOKEN.findall(t)}
+    want = {}
+    for (kind, w), share in plain_shares(texts, 6, 1, -9).items():
+        n, ic = have[w], math.log(60 / 10)
+        p = math.exp((share - 1) * ic)
+        low = (p + 1.96**2 / 2 / n - 1.96 * math.sqrt(max(0, p * (1 - p)) / n + 1.96**2 / 4 / n**2)) / (1 + 1.96**2 / n)
+        if 1 + math.log(max(low, 1e-9)) / ic >= 0.5:
+            want[kind, w] = share
+    got = Z.disclosing(df, 6, None, 0.5)
+    assert got.keys() == want.keys() and len(got) > 1 and all(abs(got[k] - want[k]) < 1e-9 for k in want)
