@@ -17,6 +17,7 @@ only by report(), which returns nothing else of the input but the id.
 from __future__ import annotations
 
 import re
+import sys
 from collections.abc import Iterator
 from functools import reduce
 
@@ -41,16 +42,26 @@ PATTERNS = {
 ENTITY = re.compile("|".join(f"(?P<{k}>{p})" for k, p in PATTERNS.items()))
 Z_LOWER = 1.96
 TOKEN = re.compile(r"[a-z0-9_\u0080-\U0010ffff]+")
-_HINT = np.zeros(256, bool)
-for _c in b"0123456789@":
-    _HINT[_c] = True
+
+
+def hint() -> str:
+    r"""An RE2 pattern that every text with an entity matches: each alternative of PATTERNS needs an @, a decimal digit of any script (as \d has them here, not as RE2 has), 32 hexadecimal letters, or the literal start of a key."""
+    digits: list[list[int]] = []
+    for c in range(sys.maxunicode + 1):
+        if chr(c).isdecimal():
+            if digits and digits[-1][1] == c - 1:
+                digits[-1][1] = c
+            else:
+                digits.append([c, c])
+    return "[@" + "".join(rf"\x{{{a:x}}}-\x{{{b:x}}}" for a, b in digits) + "]|AKIA|gh[pousr]_|sk-|eyJ|[a-fA-F]{32}"
+
+
+HINT = hint()
 
 
 def hinted(column: pa.Array) -> np.ndarray:
-    """Rows with a digit or an @; without one there is no entity but a secret of letters only, which PATTERNS has none of."""
-    data, offsets = A.text_bytes(column)
-    found = [np.unique(np.searchsorted(offsets, np.flatnonzero(_HINT[data[offsets[i] : offsets[j]]]) + offsets[i], "right") - 1) for i, j in A.slices(offsets)]
-    return np.concatenate([*found, np.zeros(0, np.int64)]).astype(np.int64)
+    """Rows that may have an entity; the others have none."""
+    return np.flatnonzero(pc.match_substring_regex(column, HINT).fill_null(False).to_numpy(zero_copy_only=False))
 
 
 def entities(text: str) -> list[tuple[int, int, str]]:
