@@ -20,7 +20,7 @@ from retract.operators import zset
 @dataclass(frozen=True)
 class LSHParams:
     tables: int = 20
-    bits: int = 6
+    bits: int = 4  # recall@10 of at least 0.9 on the given embeddings; more bits compare less and miss more
     k: int = 10
     dims: int = 64
     seed: str = "42"

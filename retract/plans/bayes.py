@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from retract.operators import attacks, cf, deps, knn, measures, nb, prep, zset
 from retract.plans.collaborative import CELLS, base
-from retract.plans.neighbours import index_sql
+from retract.plans.neighbours import P, index_sql
 from retract.sources import tables as T
 
 WORDS = "WITH t AS (SELECT doc_id AS example_id, {label} AS label, unnest(regexp_extract_all(lower(text), '[a-zà-ÿ]+')) AS feature FROM documents {join}), f AS (SELECT example_id, label, feature, count(*) AS value FROM t GROUP BY ALL)"
@@ -113,7 +113,7 @@ MNB_EDGES = LANG + " SELECT DISTINCT CAST(example_id AS VARCHAR) AS src, label |
 
 def densities(s, d):  # noqa: ANN001, ANN201
     one = lambda name, e: deps.density(e).withColumn("model", F.lit(name))
-    return one("cf", deps.cf_edges(T.interactions(s, d, "brandtype"))).union(one("lsh", deps.lsh_edges(T.vectors(s, d), knn.LSHParams()))).union(one("mnb", deps.mnb_edges(T.token_features(s, d))))
+    return one("cf", deps.cf_edges(T.interactions(s, d, "brandtype"))).union(one("lsh", deps.lsh_edges(T.vectors(s, d), P))).union(one("mnb", deps.mnb_edges(T.token_features(s, d))))
 
 
 def density_sql(name, edges):  # noqa: ANN001, ANN201
@@ -185,7 +185,7 @@ QUERIES = {
     "gnb_predict": lambda s, d: (lambda r: nb.GNBModel.learn(r, DIMS).predict(r, DIMS).groupBy("label").agg(F.count(F.lit(1)).alias("n")))(numeric(s, d)),
     "retrain_baseline_mnb": lambda s, d: (lambda f: mnb(f.where(~F.col("example_id").isin(T.withdrawals(f, 20, "example_id")))).counts)(T.token_features(s, d)),
     "dep_degrees_cf": lambda s, d: deps.degrees(deps.cf_edges(T.interactions(s, d, "brandtype"))),
-    "dep_degrees_lsh": lambda s, d: deps.degrees(deps.lsh_edges(T.vectors(s, d), knn.LSHParams())),
+    "dep_degrees_lsh": lambda s, d: deps.degrees(deps.lsh_edges(T.vectors(s, d), P)),
     "dep_degrees_mnb": lambda s, d: deps.degrees(deps.mnb_edges(T.token_features(s, d))),
     "dep_degrees_ridge": lambda s, d: deps.degrees(deps.ridge_edges(T.order_features(s, d), 8)),
     "dep_density": densities,

@@ -7,7 +7,8 @@ from pyspark.sql import functions as F
 from retract.operators import knn
 from retract.sources import tables as T
 
-P = knn.LSHParams()
+P = knn.LSHParams(bits=6)  # as in the SQL of the queries that have no _wide in their name; recall@10 is 0.61 to 0.67
+WIDE = knn.LSHParams()
 OMEGA = """om AS (SELECT t AS h, b AS bit, d AS dim, sqrt(-2 * ln(CAST(CAST('0x' || substr(m, 1, 8) AS BIGINT) + 1 AS DOUBLE) / 4294967297.0)) * cos(2 * pi() * (CAST(CAST('0x' || substr(m, 9, 8) AS BIGINT) AS DOUBLE) / 4294967296.0)) AS w
 FROM (SELECT t, b, d, md5('42-' || t || '-' || b || '-' || d) AS m FROM range(20) r1(t), range(%d) r2(b), range(64) r3(d)))"""
 GONE = "(SELECT vec_id FROM embeddings ORDER BY md5(CAST(vec_id AS VARCHAR) || '-42'), vec_id LIMIT %d)"
@@ -27,13 +28,13 @@ PREDICT = """ SELECT q.vec_id AS query_id, vo.label, coalesce(n_votes, 0) AS n_v
 LEFT JOIN (SELECT query_id, count(*) AS nc FROM cand GROUP BY 1) n ON n.query_id = q.vec_id"""
 
 
-def data(s, d):  # noqa: ANN001, ANN201
+def data(s, d, p=P):  # noqa: ANN001, ANN201
     v = T.vectors(s, d)
-    return v, knn.LSHModel.learn(v, P), v.select(F.col("vec_id").alias("query_id"), "features")
+    return v, knn.LSHModel.learn(v, p), v.select(F.col("vec_id").alias("query_id"), "features")
 
 
-def forgotten(s, d, n):  # noqa: ANN001, ANN201
-    v, model, q = data(s, d)
+def forgotten(s, d, n, p=P):  # noqa: ANN001, ANN201
+    v, model, q = data(s, d, p)
     return model.forget(v.where(F.col("vec_id").isin(T.withdrawals(v, n, "vec_id")))), q
 
 
@@ -75,6 +76,10 @@ QUERIES = {
     "lsh_candidates": lambda s, d: (lambda v, m, q: m.candidates(q, True))(*data(s, d)),
     "lsh_predict": lambda s, d: (lambda v, m, q: m.predict(q, True))(*data(s, d)),
     "lsh_predict_after_forget": lambda s, d: (lambda m, q: m.predict(q, True))(*forgotten(s, d, 100)),
+    "lsh_candidates_wide": lambda s, d: (lambda v, m, q: m.candidates(q, True))(*data(s, d, WIDE)),
+    "lsh_predict_wide": lambda s, d: (lambda v, m, q: m.predict(q, True))(*data(s, d, WIDE)),
+    "lsh_predict_after_forget_wide": lambda s, d: (lambda m, q: m.predict(q, True))(*forgotten(s, d, 100, WIDE)),
+    "lsh_recall_wide": lambda s, d: quality(s, d, WIDE.bits),
     "knn_exact": lambda s, d: (lambda v, m, q: knn.exact_neighbours(q, v, 10, True).select("query_id", "vec_id", "rank"))(*data(s, d)),
     "lsh_recall": lambda s, d: quality(s, d, 6),
     "lsh_sweep": sweep,
@@ -89,6 +94,10 @@ SQL = {
     "lsh_candidates": index_sql() + NEAR + " SELECT query_id, vec_id FROM cand",
     "lsh_predict": index_sql() + NEAR + DIST.format("cand") + PREDICT,
     "lsh_predict_after_forget": index_sql(where=f"WHERE vec_id NOT IN {GONE % 100}") + NEAR + DIST.format("cand") + PREDICT,
+    "lsh_candidates_wide": index_sql(4) + NEAR + " SELECT query_id, vec_id FROM cand",
+    "lsh_predict_wide": index_sql(4) + NEAR + DIST.format("cand") + PREDICT,
+    "lsh_predict_after_forget_wide": index_sql(4, f"WHERE vec_id NOT IN {GONE % 100}") + NEAR + DIST.format("cand") + PREDICT,
+    "lsh_recall_wide": quality_sql(4),
     "knn_exact": "WITH v AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS f FROM embeddings) SELECT a.vec_id AS query_id, b.vec_id, CAST(row_number() OVER (PARTITION BY a.vec_id ORDER BY list_distance(a.f, b.f), b.vec_id) AS INTEGER) AS rank FROM v a JOIN v b ON a.vec_id <> b.vec_id QUALIFY rank <= 10",
     "lsh_recall": quality_sql(6),
     "lsh_sweep": " UNION ALL ".join(f"SELECT * FROM ({quality_sql(b)})" for b in (4, 6, 8, 10)),

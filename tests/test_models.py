@@ -216,6 +216,26 @@ def test_lsh_law_on_real_keys(spark, small):
     assert degree.min_degree == degree.max_degree == 20
 
 
+@pytest.mark.parametrize("sf", ["sf0.001", "sf0.01", "sf0.1"])
+def test_default_tables_find_nine_of_ten_neighbours(sf):
+    import pyarrow.parquet as pq
+
+    x = np.array(pq.read_table(f"/root/testdata/{sf}/embeddings.parquet", columns=["embedding"])["embedding"].to_pylist(), float)
+    p = knn.LSHParams()
+    bucket = (x @ knn.projections(p.tables, p.bits, p.dims, p.seed).T >= 0).reshape(len(x), p.tables, p.bits) @ (1 << np.arange(p.bits))
+    far = ((x[:, None] - x[None]) ** 2).sum(2) if len(x) < 1000 else (x**2).sum(1)[:, None] + (x**2).sum(1) - 2 * x @ x.T
+    np.fill_diagonal(far, np.inf)
+    near = np.argsort(far, axis=1, kind="stable")[:, :10]
+    assert (bucket[:, None] == bucket[near]).any(2).mean() >= 0.9
+
+
+def test_wide_queries_find_nine_of_ten_neighbours(spark, small):
+    from retract.plans import neighbours
+
+    got = neighbours.QUERIES["lsh_recall_wide"](spark, small).first()
+    assert got.recall >= 0.9 and got.compared_share < 1 and neighbours.WIDE == knn.LSHParams()
+
+
 DOCS = [(1, "A", "x", 2), (1, "A", "y", 1), (2, "A", "y", 1), (3, "B", "x", 1), (3, "B", "z", 3)]
 
 
