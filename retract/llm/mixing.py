@@ -2,14 +2,15 @@
 
 Every document of a source is wanted the same number of times, mostly not a whole number. The whole part is kept; the fraction is a
 probability of one more copy. Pivotal sampling settles them: two documents duel, one hands its mass to the other at random until one of
-them is 0 or 1, and the winner or loser with a fraction left meets the next. Expectations stay exact, and a source gets its total to within one
-copy. Documents of a source meet in buckets of about `bucket_rows`; the one that each bucket leaves undecided goes up a tree, `fan` buckets a node, until
-one is left for the source, which a last draw settles. Random numbers are hashes of seed, level and id, so a task that runs again
-decides the same.
+them is 0 or 1, and the one with a fraction left meets another survivor. Every duel keeps both expectations and has a random number of its own, as has the last draw, so
+expectations are exact; a source gets its total to within one copy. Documents of a source meet in buckets of about `bucket_rows`; the one that each bucket leaves
+undecided goes up a tree, `fan` buckets a node, until one is left for the source, which a last draw settles. Random numbers are hashes of seed, level, round and
+ids, so a task that runs again decides the same.
 
 Defined cases: rows with a null id take no part and stay once; a null source is a source of its own; rows that repeat an id share its
 number of copies (source: the least, size: the largest); null or negative sizes count 0; an empty table gives an empty result; a source whose target is 0
-or missing gets no copy; a source of size 0 keeps its documents once. Helper columns are made in narrow tables, so names can't clash.
+or missing gets no copy; a source of size 0 keeps its documents once; ties don't
+matter, since duels follow a hash of the id and then the id; texts aren't read by copies(), so their length doesn't matter. Helper columns are made in narrow tables, so names can't clash.
 """
 
 from __future__ import annotations
@@ -42,50 +43,59 @@ def factors(docs: DataFrame, power: float, targets: DataFrame | None = None) ->
     return sizes.crossJoin(scale).select("source", "size", "n", copies.alias("copies"))
 
 
+def draws(salt: int, *parts: np.ndarray) -> np.ndarray:
+    """Uniform numbers in [0, 1), one for each row of the parts; another salt gives independent ones."""
+    h = np.full(len(parts[0]), salt % (1 << 64), np.uint64)
+    for x in parts:
+        h = A.mix(h * A.U(0x9E3779B97F4A7C15) + x.astype(np.int64).view(np.uint64))
+    return (h >> A.U(11)).astype(float) * 2.0**-53
+
+
+def settle(ids: np.ndarray, rest: np.ndarray, salt: int, final: bool) -> np.ndarray:
+    """The fractions of one bucket after its duels. All neighbours duel at once and survivors meet in the next round, so the number of rounds is the
+    logarithm of the rows. Every duel, and the last draw, has random numbers of its own."""
+    rest = np.where(rest <= EPS, 0.0, np.where(rest >= 1 - EPS, 1.0, rest))
+    live = np.flatnonzero((rest > 0) & (rest < 1))
+    turn = 0
+    while len(live) > 1:
+        a, b = live[: len(live) // 2 * 2 : 2], live[1::2]
+        p, q = rest[a], rest[b]
+        u, both = draws(salt + 2 * turn, ids[a], ids[b]), p + q
+        empty = both <= 1  # the mass goes to one of them and the other gets none; else one is filled up and the other keeps what is left
+        first = np.where(empty, u * both < p, u * (2 - both) < 1 - q)
+        won, lost = np.where(empty, both, 1.0), np.where(empty, 0.0, both - 1)
+        rest[a], rest[b] = np.where(first, won, lost), np.where(first, lost, won)
+        rest[a], rest[b] = (np.where(x <= EPS, 0.0, np.where(x >= 1 - EPS, 1.0, x)) for x in (rest[a], rest[b]))
+        live = live[(rest[live] > 0) & (rest[live] < 1)]
+        turn += 1
+    if final and len(live):
+        rest[live] = draws(salt + 2 * turn + 1, ids[live], ids[live]) < rest[live]
+    return rest
+
+
 def duels(batches: Iterator[pa.RecordBatch], seed: int, final: bool) -> Iterator[pa.RecordBatch]:
-    """Rows ordered by source and bucket -> id, source, bucket, rest: 1 or 0 where settled, a fraction where left over."""
-    held: list | None = None  # id, source, bucket, rest, random number
-    salt = A.U((seed * 0x9E3779B97F4A7C15 + 0x632BE59BD9B4E019) % (1 << 64))
+    """Rows ordered by source and bucket -> id, source, bucket, rest: 1 or 0 where settled, a fraction where left over. A bucket, of about `bucket_rows` rows, is held at once."""
+    key, held = None, []
+    salt = seed * 0x632BE59BD9B4E019 + 0x2545F4914F6CDD1D
 
-    def close(x: list) -> tuple:
-        return (*x[:3], float(x[4] < x[3]) if final else x[3])
+    def close() -> pa.RecordBatch:
+        ids, rest = (np.concatenate(x) for x in zip(*held))
+        source = pa.array([key[0]], pa.string()).take(pa.array(np.zeros(len(ids), np.int32)))
+        return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), source, pa.array(np.full(len(ids), key[1])), pa.array(settle(ids, rest, salt, final))], ["id", "source", "bucket", "rest"])
 
     for b in batches:
-        ids = b.column("id").to_numpy(zero_copy_only=False)
-        draw = ((A.mix(ids.astype(np.int64).view(np.uint64) ^ salt) >> A.U(11)).astype(float) * 2.0**-53).tolist()
-        out = []
-        for i, s, k, p, u in zip(ids.tolist(), b.column("source").to_pylist(), b.column("bucket").to_pylist(), b.column("rest").to_pylist(), draw):
-            if p <= EPS or p >= 1 - EPS:
-                out.append((i, s, k, float(round(p))))
-                continue
-            if held is None or held[1] != s or held[2] != k:
-                if held is not None:
-                    out.append(close(held))
-                held = [i, s, k, p, u]
-                continue
-            a, both = held[3], held[3] + p
-            if both <= 1:
-                keep_old = u * both < a  # the mass goes to one of them, the other gets none
-                winner = held if keep_old else [i, s, k, p, u]
-                out.append((i if keep_old else held[0], s, k, 0.0))
-                winner[3] = both
-                held = winner
-            else:
-                old_done = u * (2 - both) < 1 - p  # one of them is filled up, the other keeps what is left
-                out.append((held[0] if old_done else i, s, k, 1.0))
-                held = [i, s, k, both - 1, u] if old_done else [held[0], s, k, both - 1, held[4]]
-            if held[3] >= 1 - EPS or held[3] <= EPS:
-                out.append((held[0], s, k, float(round(held[3]))))
-                held = None
-        if out:
-            yield batch(out)
-    if held is not None:
-        yield batch([close(held)])
-
-
-def batch(rows: list[tuple]) -> pa.RecordBatch:
-    i, s, k, p = zip(*rows)
-    return pa.RecordBatch.from_arrays([pa.array(i, pa.int64()), pa.array(s, pa.string()), pa.array(k, pa.int64()), pa.array(p, pa.float64())], ["id", "source", "bucket", "rest"])
+        ids, bucket, rest = (b.column(c).to_numpy(zero_copy_only=False) for c in ("id", "bucket", "rest"))
+        code = b.column("source").dictionary_encode().indices.to_numpy(zero_copy_only=False)
+        edge = np.flatnonzero(np.r_[True, (code[1:] != code[:-1]) | (bucket[1:] != bucket[:-1])][: len(ids)])
+        for lo, hi in zip(edge.tolist(), np.append(edge[1:], len(ids)).tolist()):
+            now = (b.column("source")[lo].as_py(), int(bucket[lo]))
+            if held and now != key:
+                yield close()
+                held = []
+            key = now
+            held.append((ids[lo:hi], rest[lo:hi]))
+    if held:
+        yield close()
 
 
 def level(rows: DataFrame, seed: int, final: bool) -> DataFrame:
