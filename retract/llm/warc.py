@@ -1,12 +1,13 @@
 """WARC as a Spark data source and sink, format name "warc".
 
-Reading plans partitions of about `maxPartitionBytes` by byte range; the reader of a range starts at the first record that begins in it
-and ends with the last one that does, for plain files and for files of one gzip member a record. Predicates on record type and header
+Reading plans partitions of about `maxPartitionBytes` by byte range; the reader of a range starts at the first record (of a compressed file: gzip member) that begins in it
+and ends with the last one that does. In a plain file it gets there from header to header, seeking over payloads, so a payload that looks like a record is never taken for one and
+ranges don't change the result. A gzip member may hold one record, many, or the whole file; `at` is where the record, or its member, begins. Predicates on record type and header
 columns are pushed to the reader: it parses the header of a record first and, if it fails, passes over the payload (by seeking, or by inflating into
 nothing) without decoding it. `payload=false` passes over all payloads.
 
 Defined cases: a directory without files, or a file without records, gives an empty result; a record that breaks off gives a null payload; a
-missing header gives null; text that isn't UTF-8 is read with replacement characters; repeated headers keep the first value; an empty payload is an
+missing header gives null; ties (equal records) are rows of their own; a payload is read whole, however long, and takes about three times its size while it is read; text that isn't UTF-8 is read with replacement characters; repeated headers keep the first value; an empty payload is an
 empty text. The sink writes null cells of header columns as no header, a null payload as an empty one, line ends in header values as blanks,
 a null record type as "resource", and columns that it has no header for as X-Field-<name>, which come back in `fields`.
 """
@@ -14,6 +15,7 @@ a null record type as "resource", and columns that it has no header for as X-Fie
 from __future__ import annotations
 
 import io
+import re
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -48,7 +50,8 @@ from retract.llm import arrays as A
 HEADERS = {"record_type": "warc-type", "record_id": "warc-record-id", "target_uri": "warc-target-uri", "record_date": "warc-date", "content_type": "content-type", "content_length": "content-length"}
 SCHEMA = "record_type string, record_id string, target_uri string, record_date string, content_type string, content_length bigint, http_status int, fields map<string,string>, payload string, file string, at bigint"
 ARROW = pa.schema([(c, pa.int64() if c == "content_length" else pa.string()) for c in HEADERS] + [("http_status", pa.int32()), ("fields", pa.map_(pa.string(), pa.string())), ("payload", pa.string()), ("file", pa.string()), ("at", pa.int64())])
-CHUNK = 1 << 16
+CHUNK, HOP = 1 << 16, 1 << 12
+HEAD = re.compile(rb"WARC/\d[\d.]*\r\n[\w-]+ *:")
 TESTS = {
     EqualTo: lambda x, v: x == v, EqualNullSafe: lambda x, v: x == v, In: lambda x, v: x in v, GreaterThan: lambda x, v: x > v, GreaterThanOrEqual: lambda x, v: x >= v,
     LessThan: lambda x, v: x < v, LessThanOrEqual: lambda x, v: x <= v, StringStartsWith: lambda x, v: x.startswith(v), StringEndsWith: lambda x, v: x.endswith(v), StringContains: lambda x, v: v in x, IsNotNull: lambda x, v: True,
@@ -91,10 +94,11 @@ class Bytes:
         return self.size
 
     def begins(self, at: int) -> bool:
+        """Whether a record can begin here: for packed files a gzip member whose text starts with a record header."""
         self.file.seek(at)
         if self.packed:
             try:
-                return zlib.decompressobj(31).decompress(self.file.read(512), 5) == b"WARC/"
+                return bool(HEAD.match(zlib.decompressobj(31).decompress(self.file.read(4096), 4096)))
             except zlib.error:
                 return False
         if self.file.read(6) != b"WARC/1":
@@ -108,15 +112,15 @@ class Bytes:
 class Member:
     """The bytes of one gzip member, or of a plain file from one record on; `end` is where the member ended in the file."""
 
-    def __init__(self, source: Bytes, at: int):
-        self.source, self.buffer, self.done, self.end = source, b"", False, at
+    def __init__(self, source: Bytes, at: int, chunk: int = CHUNK):
+        self.source, self.buffer, self.done, self.end, self.chunk = source, b"", False, at, chunk
         source.file.seek(at)
         self.inflate = zlib.decompressobj(31) if source.packed else None
 
     def more(self) -> bool:
         if self.done:
             return False
-        raw = self.source.file.read(CHUNK)
+        raw = self.source.file.read(self.chunk)
         if not raw:
             self.done = True
             return False
@@ -133,6 +137,16 @@ class Member:
         return True
 
     def header(self) -> bytes | None:
+        """The next header, after any line ends; None where there is none."""
+        self.buffer = self.buffer.lstrip(b"\r\n")
+        while not self.buffer:
+            if not self.more():
+                return None
+            self.buffer = self.buffer.lstrip(b"\r\n")
+        while len(self.buffer) < 5 and self.more():
+            pass
+        if self.buffer[:5] != b"WARC/":
+            return None
         while (k := self.buffer.find(b"\r\n\r\n")) < 0:
             if not self.more():
                 return None
@@ -151,6 +165,14 @@ class Member:
         self.buffer = whole[n:]
         return whole[:n]
 
+    def skip(self, n: int) -> None:
+        while n > len(self.buffer):
+            n -= len(self.buffer)
+            self.buffer = b""
+            if not self.more():
+                return
+        self.buffer = self.buffer[n:]
+
     def drain(self) -> None:
         self.buffer = b""
         while self.more():
@@ -172,40 +194,69 @@ def cells(head: dict[str, str]) -> dict:
     return row
 
 
+def following(source: Bytes, end: int) -> int:
+    """Where the record after one that ends here begins, in a plain file."""
+    at = end + 4
+    return at if at >= source.size or source.begins(at) else source.next_start(at)
+
+
+def first_in(source: Bytes, lo: int) -> int:
+    """First record or member that begins at or after lo."""
+    if source.packed:
+        return source.next_start(lo)
+    at = source.next_start(0)
+    while at < min(lo, source.size):
+        member = Member(source, at, HOP)
+        head = member.header()
+        if head is None:
+            at = source.next_start(at + 1)
+        else:
+            at = following(source, source.file.tell() - len(member.buffer) + (cells(parsed(head))["content_length"] or 0))
+    return at
+
+
+def read_record(member: Member, head: dict[str, str], tests: list[tuple], payload: bool) -> dict | None:
+    """The row of a record, or None if a test fails; the member stands behind the payload if the record was wanted whole, else behind its header."""
+    row = cells(head)
+    if not all(row[c] is not None and test(row[c], v) for c, test, v in tests):
+        return None
+    body = member.take(row["content_length"] or 0) if payload else None
+    row |= {"http_status": None, "fields": {k[8:]: v for k, v in head.items() if k.startswith("x-field-")}, "payload": None}
+    if body is not None:
+        if body[:5] == b"HTTP/" and (row["content_type"] or "").startswith("application/http"):
+            top, _, rest = body.partition(b"\r\n\r\n")
+            word = top.split(b"\r\n", 1)[0].split(b" ")
+            row["http_status"] = int(word[1]) if len(word) > 1 and word[1].isdigit() else None
+            body = rest
+        row["payload"] = body.decode("utf-8", "replace")
+    return row
+
+
 def records(part: Range, tests: list[tuple], payload: bool) -> Iterator[dict]:
     fs, path = file_system(part.file)
     size = fs.get_file_info(path).size
     with fs.open_input_file(path) as file:
         source = Bytes(file, size, file.read(2) == b"\x1f\x8b")
-        at = source.next_start(part.lo)
+        at = first_in(source, part.lo)
         while at < min(part.hi, size):
-            member = Member(source, at)
-            head = member.header()
-            if head is None:
-                at = source.next_start(at + 1)
-                continue
-            head = parsed(head)
-            row = cells(head)
-            length = row["content_length"] or 0
-            header_end = member.source.file.tell() - len(member.buffer)  # of a plain file
-            if all(row[c] is not None and test(row[c], v) for c, test, v in tests):
-                body = member.take(length) if payload else None
-                row |= {"http_status": None, "fields": {k[8:]: v for k, v in head.items() if k.startswith("x-field-")}, "payload": None, "file": part.file, "at": at}
-                if body is not None:
-                    if body[:5] == b"HTTP/" and (row["content_type"] or "").startswith("application/http"):
-                        top, _, rest = body.partition(b"\r\n\r\n")
-                        word = top.split(b"\r\n", 1)[0].split(b" ")
-                        row["http_status"] = int(word[1]) if len(word) > 1 and word[1].isdigit() else None
-                        body = rest
-                    row["payload"] = body.decode("utf-8", "replace")
-                yield row
-            if source.packed:
+            member, found = Member(source, at), 0
+            while (raw := member.header()) is not None:
+                found += 1
+                head = parsed(raw)
+                length = cells(head)["content_length"] or 0
+                begin = source.file.tell() - len(member.buffer)  # of the payload, in a plain file
+                row = read_record(member, head, tests, payload)
+                if row is not None:
+                    yield row | {"file": part.file, "at": at}
+                if not source.packed:
+                    break
+                if row is None or not payload:
+                    member.skip(length)
+            if not source.packed:
+                at = following(source, begin + length) if found else source.next_start(at + 1)
+            else:
                 member.drain()
                 at = member.end if member.end > at and source.begins(member.end) else source.next_start(max(at + 1, member.end))
-            else:
-                at = header_end + length + 4
-                if at < size and not source.begins(at):
-                    at = source.next_start(at)
 
 
 class WarcReader(DataSourceReader):

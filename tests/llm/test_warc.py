@@ -55,3 +55,36 @@ def test_broken_records(tmp_path):
     reader = X.WarcReader({"path": str(tmp_path)})
     got = [(r["target_uri"], r["payload"]) for p in reader.partitions() for r in X.records(p, [], True)]
     assert ("u1", "first") in got and ("u2", None) in got
+
+
+def raw_record(uri, body, kind="resource"):
+    return f"WARC/1.0\r\nWARC-Type: {kind}\r\nWARC-Target-URI: {uri}\r\nContent-Length: {len(body)}\r\n\r\n".encode() + body + b"\r\n\r\n"
+
+
+def test_members_of_many_records_and_a_single_stream(spark, tmp_path):
+    five = [raw_record(f"u{k}", b"x" * (k * 50_000), "response" if k % 2 else "resource") for k in range(5)]
+    (tmp_path / "many.warc.gz").write_bytes(gzip.compress(b"".join(five)) + gzip.compress(five[0]) + gzip.compress(five[1] + five[2]))
+    X.register(spark)
+    read = spark.read.format("warc").option("path", str(tmp_path)).option("maxPartitionBytes", 300)
+    want = [(f"u{k}", k * 50_000) for k in (0, 1, 2, 3, 4, 0, 1, 2)]
+    assert sorted((r.target_uri, len(r.payload)) for r in read.load().collect()) == sorted(want)
+    assert sorted(r.target_uri for r in read.load().where("record_type = 'response'").collect()) == ["u1", "u1", "u3"]
+    assert read.option("payload", "false").load().where("payload IS NULL").count() == 8
+
+
+def test_payloads_that_look_like_records(spark, tmp_path):
+    inner = raw_record("fake", b"inner") * 40
+    rows = [raw_record("u0", b"a"), raw_record("u1", b"text\r\n\r\nWARC/1.0\r\nWARC-Type: resource\r\n\r\nmore"), raw_record("u2", b"\r\n\r\n" + inner), raw_record("u3", b"")]
+    (tmp_path / "plain.warc").write_bytes(b"".join(rows))
+    X.register(spark)
+    for most in (300, 1000, 1 << 27):
+        got = spark.read.format("warc").option("path", str(tmp_path)).option("maxPartitionBytes", most).load()
+        assert sorted(r.target_uri for r in got.collect()) == ["u0", "u1", "u2", "u3"]
+
+
+def test_long_payload_ties_and_clashing_names(spark, tmp_path):
+    X.register(spark)
+    long = "p" * 3_000_000
+    rows = spark.createDataFrame([("resource", "u", long, "x", "y")] * 2, "record_type string, target_uri string, payload string, file string, at string")
+    X.archive(rows.select(F.lit(1).alias("page_id"), F.col("target_uri").alias("url"), F.col("payload").alias("html"), "file", "at"), str(tmp_path / "w"))
+    assert [(r.payload == long) for r in spark.read.format("warc").load(str(tmp_path / "w")).where("record_type = 'response'").collect()] == [True, True]
