@@ -1,11 +1,12 @@
 """What both finders of repeated passages share: exact comparison of token windows in the regions they propose, and the
 joining of repeated windows into spans.
 
-Texts that are equal in lower case are compared once, with their number as weight, and get the same spans, so a group of copies costs as much as one text.
+Texts that are equal in lower case (by 128 bits) are compared once, with their number as weight, and get the same spans, so a group of copies costs as much as one text.
 
 Rows with a null id or text are left out. Rows that share an id are occurrences of their own (and their spans are joined). A text of fewer tokens
 than the threshold has no window and so no span. An empty table gives an empty result. Columns beside id and text are
-neither read nor returned, so their names can't clash.
+neither read nor returned, so their names can't clash. A text may be of any length: it is one slice, and needs some 40 times its size while it is hashed. Ties need no
+rule: a span's numbers are a largest and a least over its windows.
 """
 
 from __future__ import annotations
@@ -22,28 +23,40 @@ from retract.functions.lineage import cut
 from retract.llm import arrays as A
 
 MARK = "key bigint, id bigint, lo int, hi int"
+DIGITS = 3
 
 
 def prepared(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """id, lower-cased text and 64-bit hash of the text, of the rows that have both."""
+    """id, lower-cased text and two 64-bit hashes of the text, of the rows that have both."""
     rows = A.bounded(docs).select(F.col(id_col).cast("bigint").alias("id"), F.lower(F.col(text_col)).alias("text"))
-    return rows.where(F.col("id").isNotNull() & F.col("text").isNotNull()).withColumn("content", F.xxhash64("text"))
+    return rows.where(F.col("id").isNotNull() & F.col("text").isNotNull()).withColumns({"content": F.xxhash64("text"), "second": F.xxhash64(F.lit(1), "text")})
 
 
 def copies(texts: DataFrame) -> DataFrame:
-    """id, content, rep, rows of each id that has a text: rep is the least id with that text, rows the number of rows with it. Narrow: texts aren't moved."""
-    same = W.partitionBy("content")
-    return texts.select("id", "content").select("id", "content", F.min("id").over(same).alias("rep"), F.count(F.lit(1)).over(same).alias("rows"))
+    """id, content, second, rep, rows of each id that has a text: rep is the least id with that text, rows the number of rows with it. Narrow: texts aren't moved."""
+    same = W.partitionBy("content", "second")
+    return texts.select("id", "content", "second").select("id", "content", "second", F.min("id").over(same).alias("rep"), F.count(F.lit(1)).over(same).alias("rows"))
 
 
 def representatives(texts: DataFrame, known: DataFrame) -> DataFrame:
-    """id, content, text, weight of one id a text. The weights of its rows add up to the number of rows with the text, so that equal texts are compared
+    """id, text, weight of one id a text. The weights of its rows add up to the number of rows with the text, so that equal texts are compared
     once however many there are."""
-    reps = known.where("id = rep").groupBy("id", "content").agg((F.max("rows") / F.count(F.lit(1))).alias("weight")).select(F.col("id").alias("rid"), F.col("content").alias("rc"), "weight")
-    same = F.col("content").bitwiseXOR(F.col("rc")) == 0  # not a join key: texts are parted by id alone, which the next join can use
+    reps = known.where("id = rep").groupBy("id", "content", "second").agg((F.max("rows") / F.count(F.lit(1))).alias("weight")).select(F.col("id").alias("rid"), F.col("content").alias("rc"), F.col("second").alias("rs"), "weight")
+    same = (F.col("content").bitwiseXOR(F.col("rc")) == 0) & (F.col("second").bitwiseXOR(F.col("rs")) == 0)  # not a join key: texts are parted by id alone, which the next join can use
     return texts.join(reps, (texts["id"] == reps["rid"]) & same).select("id", "text", "weight")
 
 
+def runs_of(keys: np.ndarray, mark: np.ndarray, starts: np.ndarray, text: np.ndarray, ids: np.ndarray) -> pa.RecordBatch:
+    """MARK rows, one for each run of window starts that follow each other and have the same mark; starts, text and ids as in arrays.py."""
+    owner = text[starts]
+    new = np.flatnonzero(np.r_[True, (mark[1:] != mark[:-1]) | (starts[1:] != starts[:-1] + 1) | (owner[1:] != owner[:-1])])
+    end = starts[np.r_[new[1:], len(starts)] - 1] + 1
+    t = owner[new]
+    first = A.first_token(text, len(ids))[t]
+    out = [A.signed(keys[new]), ids[t], (starts[new] - first).astype(np.int32), (end - first).astype(np.int32)]
+    return pa.RecordBatch.from_arrays([pa.array(x) for x in out], ["key", "id", "lo", "hi"])
+
+
 def shared(marks: DataFrame) -> DataFrame:
     """The marks whose key occurs at least twice. One exchange and one sort by key; the sort spills."""
     return marks.withColumn("n", F.count(F.lit(1)).over(W.partitionBy("key"))).where("n > 1").drop("n")
@@ -56,8 +69,13 @@ def regions(marks: DataFrame, known: DataFrame) -> DataFrame:
 
 
 def repeated_windows(texts: DataFrame, proposed: DataFrame, width: int) -> DataFrame:
-    """id, at, n, first_id of the windows of the proposed ranges that occur at least twice among them; equality of windows is decided by the
-    64-bit hash of all their tokens."""
+    """id, at, n, first_id of the windows of the proposed ranges that occur at least twice among them.
+
+    The order of the windows is that of DIGITS digits, each a 64-bit hash of its share of the tokens, the first tokens in the most significant one. Passes go from that digit to the least significant
+    one; a window that is alone with its digits so far is done. All passes run over one exchange by the first digit and one sort by all.
+    """
+    cuts = [width * k // DIGITS for k in range(DIGITS + 1)]
+    digits = [f"d{k}" for k in range(1, DIGITS + 1)]
 
     def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -70,9 +88,10 @@ def repeated_windows(texts: DataFrame, proposed: DataFrame, width: int) -> DataF
             owner = np.repeat(np.arange(len(ids)), per)
             for i, j in A.slices(offsets):
                 values, text, _, _ = A.tokens(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
-                starts, h = A.window_hash(values, text, width)
-                if not len(starts):
+                n = len(values) - width + 1
+                if n <= 0:
                     continue
+                starts = np.flatnonzero(text[:n] == text[width - 1 :])
                 first = A.first_token(text, j - i)
                 count = np.diff(np.append(first, len(text)))
                 mine = (owner >= i) & (owner < j)
@@ -80,16 +99,22 @@ def repeated_windows(texts: DataFrame, proposed: DataFrame, width: int) -> DataF
                 edges = np.zeros(len(values) + 1, np.int64)
                 np.add.at(edges, first[who] + np.clip(lo[mine], 0, count[who]), 1)
                 np.add.at(edges, first[who] + np.clip(hi[mine], 0, count[who]), -1)
-                wanted = np.cumsum(edges)[starts] > 0
-                starts, h = starts[wanted], h[wanted]
+                starts = starts[np.cumsum(edges)[starts] > 0]
                 if len(starts):
                     t = text[starts]
-                    yield pa.RecordBatch.from_arrays([pa.array(A.signed(h)), pa.array(ids[i + t]), pa.array((starts - first[t]).astype(np.int32)), pa.array(weight[i + t])], ["h", "id", "at", "weight"])
-
-    rows = texts.join(proposed, "id").select("id", "text", "weight", "ranges").mapInArrow(hashes, "h bigint, id bigint, at int, weight double")
-    same = W.partitionBy("h")
-    n = F.round(F.sum("weight").over(same)).cast("bigint")
-    return rows.select("id", "at", n.alias("n"), F.min("id").over(same).alias("first_id")).where("n > 1")
+                    parts = [A.signed(A.segment_hash(values, starts + x, starts + y)) for x, y in zip(cuts, cuts[1:])]
+                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in (*parts, ids[i + t], (starts - first[t]).astype(np.int32), weight[i + t])], [*digits, "id", "at", "weight"])
+
+    kinds = ", ".join(f"{d} bigint" for d in digits)
+    left = texts.join(proposed, "id").select("id", "text", "weight", "ranges").mapInArrow(hashes, f"{kinds}, id bigint, at int, weight double")
+    left = left.repartition(digits[0]).sortWithinPartitions(*digits)
+    for k in range(1, DIGITS + 1):
+        same = W.partitionBy(*digits[:k])
+        left = left.withColumn("n", F.round(F.sum("weight").over(same)).cast("bigint"))
+        if k == DIGITS:
+            left = left.withColumn("first_id", F.min("id").over(same))
+        left = left.where("n > 1")
+    return left.select("id", "at", "n", "first_id")
 
 
 def repeated_spans(docs: DataFrame, marks, width: int, id_col: str, text_col: str) -> DataFrame:  # noqa: ANN001

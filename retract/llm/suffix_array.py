@@ -1,12 +1,12 @@
 """Repeated passages by a depth-limited radix sort of all suffixes, most significant digits first.
 
-Suffixes are told apart only by their first `threshold` tokens. The first pass takes the digit of a suffix to be the least
-hash among the `gram`-token pieces of those tokens: equal prefixes have equal digits, and neighbouring suffixes mostly share
-the piece, so one record stands for a run of suffixes and the pass moves about 2 / (threshold - gram) records a token.
-Suffixes alone in their group are done. The second pass splits the rest by the hash of all `threshold` tokens; groups
-with two or more members are exactly the repeated windows.
+Suffixes are ordered only by their first `threshold` tokens. Before the first pass they are parted: a suffix's part is the least hash among the `gram`-token pieces of those
+tokens, which equal prefixes share, and as neighbouring suffixes mostly share the piece, one record stands for a run of suffixes and this moves about 2 / (threshold - gram)
+records a token. Suffixes of a part that no other run has are done. The passes then order the rest by digits, from the first tokens to the last: a digit is the 64-bit
+name of a third of the tokens, suffixes alone with their digits so far are done after each pass, and groups left after the last, which is at depth `threshold`, are exactly the repeated
+windows (repeats.py). The order of names isn't alphabetical, which makes no difference to what is equal.
 
-Nulls, repeated ids, short texts and empty tables: see repeats.py.
+Nulls, repeated ids, short and long texts, ties and empty tables: see repeats.py.
 """
 
 from __future__ import annotations
@@ -21,33 +21,28 @@ from retract.llm import arrays as A
 from retract.llm import repeats as R
 
 
-def digit_records(batches: Iterator[pa.RecordBatch], threshold: int, gram: int) -> Iterator[pa.RecordBatch]:
-    """key, id, lo, hi: the suffixes lo..hi-1 of a text can have this digit."""
+def part_records(batches: Iterator[pa.RecordBatch], threshold: int, gram: int) -> Iterator[pa.RecordBatch]:
+    """key, id, lo, hi: the suffixes lo..hi-1 of a text have this part. Of equal least pieces the first counts."""
     reach = threshold - gram + 1
-    none = np.iinfo(np.uint64).max
     for b in batches:
         data, offsets = A.text_bytes(b.column("text"))
         ids = b.column("id").to_numpy(zero_copy_only=False)
         for i, j in A.slices(offsets):
             values, text, _, _ = A.tokens(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
             n = len(values) - threshold + 1
-            if n <= 0:
+            starts = np.flatnonzero(text[:n] == text[threshold - 1 :]) if n > 0 else np.zeros(0, np.int64)
+            if not len(starts):
                 continue
-            starts, h = A.window_hash(values, text, gram)
-            grams = np.full(n + reach - 1, none, np.uint64)
-            grams[starts] = h
-            least = A.sliding(grams, reach, np.minimum)
-            least[text[:n] != text[threshold - 1 :]] = 0  # no window begins here
-            padded = np.zeros(n + 2 * (reach - 1), np.uint64)
-            padded[reach - 1 : reach - 1 + n] = least
-            chosen = np.flatnonzero((A.sliding(padded, reach, np.maximum) == grams) & (grams != none))
-            if len(chosen):
-                t = text[chosen]
-                at = (chosen - A.first_token(text, j - i)[t]).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([pa.array(A.signed(grams[chosen])), pa.array(ids[i + t]), pa.array(at - np.int32(reach - 1)), pa.array(at + np.int32(1))], ["key", "id", "lo", "hi"])
-
-
-def repeated_spans(docs: DataFrame, threshold: int = 50, gram: int = 8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+            at = np.arange(len(values) - gram + 1)
+            pieces = A.segment_hash(values, at, at + gram)
+            order = np.argsort(pieces, kind="stable")
+            rank = np.empty(len(order), np.int64)
+            rank[order] = np.arange(len(order))
+            least = A.sliding(rank, reach, np.minimum)[starts]
+            yield R.runs_of(pieces[order[least]], least, starts, text, ids[i:j])
+
+
+def repeated_spans(docs: DataFrame, threshold: int = 50, gram: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Spans of `threshold` or more tokens that occur more than once in the table; columns as in repeats.spans."""
     gram = min(gram, threshold)
-    return R.repeated_spans(docs, lambda it: digit_records(it, threshold, gram), threshold, id_col, text_col)
+    return R.repeated_spans(docs, lambda it: part_records(it, threshold, gram), threshold, id_col, text_col)

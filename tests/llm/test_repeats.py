@@ -3,6 +3,8 @@
 import random
 import re
 
+import numpy as np
+import pyarrow as pa
 import pytest
 from retract.llm import recompression, repeats, suffix_array
 
@@ -69,12 +71,33 @@ def test_suffix_array_is_exact(spark, seed, width):
 
 
 @pytest.mark.parametrize("seed", [4, 5])
-def test_recompression_finds_what_repeats(spark, seed):
+@pytest.mark.parametrize(("width", "span", "rounds"), [(20, 4, 24), (12, 2, 3)])
+def test_recompression_is_exact(spark, seed, width, span, rounds):
     rows = corpus(seed, 80)
     df = spark.createDataFrame([(d, t, "s") for d, t in rows], SCHEMA)
-    cells = lambda spans: {(d, i) for d, a, b, *_ in spans for i in range(a, b)}
-    got, want = cells(found(recompression.repeated_spans(df, 20, 4))), cells(plain(rows, 20))
-    assert got <= want and len(got) >= 0.98 * len(want)
+    assert found(recompression.repeated_spans(df, width, span, rounds=rounds)) == plain(rows, width)
+
+
+@pytest.mark.parametrize("vocabulary", [3, 40, 5000])
+def test_equal_windows_have_equal_records(vocabulary):
+    """A passage of exactly the window's length, in different contexts: both records are there, whatever stands around it."""
+    r = np.random.default_rng(vocabulary)
+    for find in (lambda it: recompression.symbol_records(it, 50, 4, 24), lambda it: suffix_array.part_records(it, 50, 16)):
+        misses = 0
+        for _ in range(300):
+            passage = r.integers(0, vocabulary, 50)
+            texts = [" ".join(f"w{x}" for x in np.r_[r.integers(0, vocabulary, a), passage, r.integers(0, vocabulary, b)]) for a, b in r.integers(0, 40, (2, 2))]
+            tokens = [t.split() for t in texts]
+            at = [next(k for k in range(len(t)) if t[k : k + 50] == [f"w{x}" for x in passage]) for t in tokens]
+            batch = pa.RecordBatch.from_arrays([pa.array([0, 1]), pa.array(texts)], ["id", "text"])
+            keys = [set(), set()]
+            for out in find(iter([batch])):
+                for row in out.to_pylist():
+                    if row["lo"] <= at[row["id"]] < row["hi"]:
+                        keys[row["id"]].add(row["key"])
+            assert len(keys[0]) == len(keys[1]) == 1
+            misses += keys[0] != keys[1]
+        assert misses == 0
 
 
 def test_very_long_and_self_repeating(spark):
