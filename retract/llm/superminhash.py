@@ -5,12 +5,13 @@ slots gets j plus a uniform number, so one element's ranks are correlated and ea
 least rank. All elements of a batch of texts take step j together; a text stops as soon as all its slots hold values
 below j, since later steps can't lower them. The permutation of an element is drawn step by step (Fisher-Yates).
 
-Pairs come from banding. In a bucket, texts are compared by exact Jaccard similarity of their shingle sets; pairs that reach the
-threshold are joined by union-find, and a group is named by its least id.
+Pairs come from banding. In a bucket, texts are first compared with the least member by exact Jaccard similarity of their shingle sets; members that this leaves apart
+are all compared with each other, in pairs of blocks of BLOCK members, so that a hot bucket is many tasks and each set moves once a block pair and not once a pair. Pairs that
+reach the threshold are joined by union-find, and a group is named by its least id.
 
 Defined cases: rows with a null id are left out; a null or token-less text has no shingle and is in a group of its own; a text shorter
-than a shingle is one shingle; rows that repeat an id count as one row with the least text; an empty table gives an empty result. Other columns are
-neither read nor returned by groups().
+than a shingle is one shingle; rows that repeat an id count as one row, that whose lower-cased text has the least hash (xxhash64), everywhere; a text of any length is hashed whole, with
+about 126 bytes a shingle while its signature is made; an empty table gives an empty result. Other columns are neither read nor returned by groups().
 """
 
 from __future__ import annotations
@@ -28,6 +29,7 @@ from retract.llm import arrays as A
 from retract.llm import union_find
 
 U = np.uint64
+BLOCK = 1000
 
 
 def shingles(values: np.ndarray, text: np.ndarray, n_texts: int, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -83,7 +85,7 @@ def signatures(h: np.ndarray, owner: np.ndarray, n_texts: int, slots: int = 128)
 
 
 def signature_rows(batches: Iterator[pa.RecordBatch], shingle: int, slots: int, rows: int) -> Iterator[pa.RecordBatch]:
-    """id, content (hash of the token string) and the bucket keys, one a band; no keys for a text without tokens."""
+    """id, raw, content (128-bit hash of the token string, as two numbers) and the bucket keys, one a band; no keys for a text without tokens."""
     n_bands = slots // rows
     for b in batches:
         data, offsets = A.text_bytes(b.column("text"))
@@ -92,7 +94,7 @@ def signature_rows(batches: Iterator[pa.RecordBatch], shingle: int, slots: int,
             values, text, _, _ = A.tokens(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
             first = A.first_token(text, j - i)
             last = np.append(first[1:], len(text))
-            content = A.segment_hash(values, first, last)
+            content, second = A.segment_hash(values, first, last), A.segment_hash(A.mix(values ^ U(0x5851F42D4C957F2D)), first, last)
             h, owner = shingles(values, text, j - i, shingle)
             s = signatures(h, owner, j - i, slots)[:, : n_bands * rows].astype(U).reshape(-1, rows)
             key = np.tile(np.arange(n_bands, dtype=U), j - i) + U(1)
@@ -101,12 +103,17 @@ def signature_rows(batches: Iterator[pa.RecordBatch], shingle: int, slots: int,
             key = key.reshape(j - i, n_bands)[last > first]
             ends = np.r_[0, np.cumsum((last > first) * n_bands)].astype(np.int32)
             keys = pa.ListArray.from_arrays(pa.array(ends), pa.array(A.signed(key.reshape(-1))))
-            yield pa.RecordBatch.from_arrays([pa.array(ids[i:j]), pa.array(A.signed(content)), keys], ["id", "content", "keys"])
+            yield pa.RecordBatch.from_arrays([pa.array(ids[i:j]), b.column("raw").slice(i, j - i), pa.array(A.signed(content)), pa.array(A.signed(second)), keys], ["id", "raw", "content", "second", "keys"])
 
 
 def shingle_sets(batches: Iterator[pa.RecordBatch], shingle: int) -> Iterator[pa.RecordBatch]:
-    """id and the sorted distinct shingle hashes, cut to four bytes each."""
+    """id and the sorted distinct shingle hashes, cut to four bytes each; equal rows of one id, which the join by id brings together, once."""
+    seen: set[int] = set()
     for b in batches:
+        fresh = [i for i in b.column("id").to_pylist() if not (i in seen or seen.add(i))]
+        if len(fresh) < b.num_rows:
+            at = {i: k for k, i in enumerate(b.column("id").to_pylist())}
+            b = b.take(pa.array([at[i] for i in fresh], pa.int64()))
         data, offsets = A.text_bytes(b.column("text"))
         ids = b.column("id").to_numpy(zero_copy_only=False)
         for i, j in A.slices(offsets):
@@ -140,39 +147,96 @@ def verified(pairs: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", "sa", "sb").mapInArrow(compare, "a bigint, b bigint")
 
 
-def groups(docs: DataFrame, threshold: float = 0.5, shingle: int = 5, slots: int = 126, rows: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def matches(ids: np.ndarray, roots: np.ndarray, blocks: np.ndarray, sets: list[bytes], threshold: float) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of a bucket (or of two of its blocks) that have different roots, blocks that differ unless all are of one, and sets that are similar enough."""
+    n, one = len(ids), len(np.unique(blocks)) == 1
+    if n <= 8:
+        found = [(i, j) for i in range(n) for j in range(i) if roots[i] != roots[j] and (one or blocks[i] != blocks[j]) and jaccard(sets[i], sets[j]) >= threshold]
+        return ids[[i for i, _ in found]], ids[[j for _, j in found]]
+    arrays = [np.frombuffer(x, np.uint32) for x in sets]
+    size = np.array([len(x) for x in arrays])
+    owner = np.repeat(np.arange(n), size)
+    _, code, times = np.unique(np.concatenate(arrays), return_inverse=True, return_counts=True)
+    shared = times[code] > 1
+    owner, code = owner[shared], np.unique(code[shared], return_inverse=True)[1]
+    order = np.argsort(code, kind="stable")
+    owner, code = owner[order], code[order]
+    both = np.zeros((n, n), np.float32)  # exact: counts stay below 2**24
+    width = 4096
+    for lo in range(0, int(code[-1]) + 1 if len(code) else 0, width):
+        i, j = np.searchsorted(code, (lo, lo + width))
+        part = np.zeros((n, width), np.float32)
+        part[owner[i:j], code[i:j] - lo] = 1
+        both += part @ part.T
+    union = size[:, None] + size[None] - both
+    good = (both >= threshold * union) & (union > 0) & (roots[:, None] != roots[None])
+    if not one:
+        good &= blocks[:, None] != blocks[None]
+    x, y = np.nonzero(np.tril(good, -1))
+    return ids[x], ids[y]
+
+
+def block_matches(batches: Iterator[pa.RecordBatch], threshold: float) -> Iterator[pa.RecordBatch]:
+    """Rows ordered by bucket and block pair -> a, b."""
+    key, held = None, []
+
+    def close() -> pa.RecordBatch:
+        ids, roots, blocks = (np.concatenate([h[k] for h in held]) for k in range(3))
+        x, y = matches(ids, roots, blocks, [v for h in held for v in h[3]], threshold)
+        return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()), pa.array(y, pa.int64())], ["a", "b"])
+
+    for b in batches:
+        k = np.stack([b.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("key", "x", "y")], 1)
+        edge = np.flatnonzero(np.r_[True, (k[1:] != k[:-1]).any(1)][: len(k)])
+        ids, roots, blocks = (b.column(c).to_numpy(zero_copy_only=False) for c in ("id", "root", "block"))
+        for lo, hi in zip(edge.tolist(), np.append(edge[1:], len(k)).tolist()):
+            now = tuple(k[lo].tolist())
+            if held and now != key:
+                yield close()
+                held = []
+            key = now
+            held.append((ids[lo:hi], roots[lo:hi], blocks[lo:hi], b.column("shingles").slice(lo, hi - lo).to_pylist()))
+    if held:
+        yield close()
+
+
+def across(apart: DataFrame, sets: DataFrame, threshold: float, block: int) -> DataFrame:
+    """a, b of all similar pairs of key, id, root that share a key and have different roots."""
+    blocks = F.ceil(F.count(F.lit(1)).over(W.partitionBy("key")) / F.lit(block)).cast("int")
+    placed = apart.withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    pairs = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    rows = pairs.join(sets, "id").select("key", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"), "id", "root", "block", "shingles")
+    return rows.repartition("key", "x", "y").sortWithinPartitions("key", "x", "y").mapInArrow(lambda it: block_matches(it, threshold), "a bigint, b bigint")
+
+
+def groups(docs: DataFrame, threshold: float = 0.5, shingle: int = 5, slots: int = 126, rows: int = 3, id_col: str = "doc_id", text_col: str = "text", block: int = BLOCK) -> DataFrame:
     """doc_id, group_id (least id of the group), group_size of every document that has an id."""
-    texts = A.bounded(docs).select(F.col(id_col).cast("bigint").alias("id"), F.lower(F.coalesce(F.col(text_col), F.lit(""))).alias("text")).where("id IS NOT NULL")
-    signed = cut(one_per_content(texts.mapInArrow(lambda it: signature_rows(it, shingle, slots, rows), "id bigint, content bigint, keys array<bigint>")))
+    low = F.lower(F.coalesce(F.col(text_col), F.lit("")))
+    texts = A.bounded(docs).select(F.col(id_col).cast("bigint").alias("id"), low.alias("text"), F.xxhash64(low).alias("raw")).where("id IS NOT NULL")
+    signed = cut(one_per_content(texts.mapInArrow(lambda it: signature_rows(it, shingle, slots, rows), "id bigint, raw bigint, content bigint, second bigint, keys array<bigint>")))
     in_bucket = W.partitionBy("key")
     members = cut(
-        signed.where("id = rep").select("id", F.explode("keys").alias("key"))
-        .select("key", "id", F.min("id").over(in_bucket).alias("leader"), F.max("id").over(in_bucket).alias("last"))
+        signed.where("id = rep").select("id", "raw", F.explode("keys").alias("key"))
+        .select("key", "id", "raw", F.min("id").over(in_bucket).alias("leader"), F.max("id").over(in_bucket).alias("last"))
         .where("leader < last").drop("last")
     )
     compared = members.where("id != leader").select(F.col("leader").alias("a"), F.col("id").alias("b")).distinct()
-    wanted = members.select("id").distinct()
-    sets = cut(texts.join(wanted, "id", "left_semi").mapInArrow(lambda it: shingle_sets(it, shingle), "id bigint, shingles binary"))
+    wanted = members.select("id", "raw").distinct()
+    sets = cut(texts.join(wanted, ["id", "raw"], "left_semi").select("id", "text").mapInArrow(lambda it: shingle_sets(it, shingle), "id bigint, shingles binary"))
     stars = cut(verified(compared, sets, threshold))
     roots = union_find.groups(stars)
-    # pairs of a bucket that the stars haven't united: each is compared too
+    # members of a bucket that the stars haven't united: each pair of them is compared too
     labelled = members.join(roots, members["id"] == roots["node"], "left").select("key", "id", F.coalesce("root", "id").alias("root"))
-    mixed = labelled.withColumn("low", F.min("root").over(in_bucket)).withColumn("high", F.max("root").over(in_bucket)).where("low < high").select("key", "id", "root")
-    mixed = cut(mixed)
-    left, right = mixed.select("key", F.col("id").alias("a"), F.col("root").alias("ra")), mixed.select("key", F.col("id").alias("b"), F.col("root").alias("rb"))
-    across = left.join(right, "key").where("ra != rb AND a < b").select("a", "b").distinct().join(compared, ["a", "b"], "left_anti")
-    more = verified(across, sets, threshold)
+    apart = labelled.withColumn("low", F.min("root").over(in_bucket)).withColumn("high", F.max("root").over(in_bucket)).where("low < high").select("key", "id", "root")
     same = signed.where("id != rep").select(F.col("rep").alias("a"), F.col("id").alias("b"))
-    final = union_find.groups(stars.union(more).union(same))
+    final = union_find.groups(stars.union(across(cut(apart), sets, threshold, block)).union(same))
     ids = signed.select(F.col("id").alias("doc_id"))
     named = ids.join(final, ids["doc_id"] == final["node"], "left").select("doc_id", F.coalesce("root", "doc_id").alias("group_id"))
     return named.withColumn("group_size", F.count(F.lit(1)).over(W.partitionBy("group_id")))
 
 
 def one_per_content(rows: DataFrame) -> DataFrame:
-    """One row an id (its least content), with rep, the least id that has the same tokens in the same order."""
-    return (
-        rows.withColumn("rep", F.min("id").over(W.partitionBy("content")))
-        .groupBy("id").agg(F.min(F.struct("rep", "content", "keys")).alias("x"))
-        .select("id", F.when(F.size("x.keys") > 0, F.col("x.rep")).otherwise(F.col("id")).alias("rep"), "x.keys")
-    )
+    """id, raw, rep, keys: one row an id (the least raw), with rep, the least id whose row has the same tokens in the same order."""
+    one = rows.groupBy("id").agg(F.min(F.struct("raw", "content", "second", "keys")).alias("x")).select("id", "x.*")
+    rep = F.min("id").over(W.partitionBy("content", "second"))
+    return one.select("id", "raw", F.when(F.size("keys") > 0, rep).otherwise(F.col("id")).alias("rep"), "keys")

@@ -93,6 +93,39 @@ def test_defined_cases(spark):
     assert S.groups(df.limit(0)).count() == 0
 
 
+def test_repeated_ids_count_by_one_text(spark):
+    a, b = " ".join(f"a{i}" for i in range(30)), " ".join(f"b{i}" for i in range(30))
+    df = spark.createDataFrame([(1, a), (1, b), (2, a + " x"), (3, b + " y"), (1, b)], "doc_id bigint, text string")
+    hashes = {r.text: r.h for r in df.selectExpr("text", "xxhash64(lower(text)) AS h").collect()}
+    near = 2 if hashes[a] < hashes[b] else 3
+    got = {r.doc_id: (r.group_id, r.group_size) for r in S.groups(df).collect()}
+    assert got == {1: (1, 2), near: (1, 2), 5 - near: (5 - near, 1)}
+
+
+@pytest.mark.parametrize("block", [4, 30, 1000])
+def test_blocks_of_hot_buckets(spark, block):
+    """Texts that share a part, so that a bucket has several groups that the first comparison leaves apart."""
+    r = random.Random(7)
+    head = [f"h{i}" for i in range(40)]
+    rows = []
+    for g in range(12):
+        tail = [f"g{g}w{i}" for i in range(r.randint(46, 60))]
+        rows += [(len(rows) + k, " ".join(head + [x if r.random() > 0.01 else f"n{r.random()}" for x in tail])) for k in range(9)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {x.doc_id: x.group_id for x in S.groups(df, block=block, slots=120, rows=1).collect()}
+    assert got == plain(rows, 0.5, 5) and len(set(got.values())) >= 10
+
+
+def test_block_comparison_against_pairs():
+    r = np.random.default_rng(3)
+    sets = [np.unique(r.integers(0, 60, 30).astype(np.uint32)) for _ in range(70)] + [np.zeros(0, np.uint32)] * 2
+    raw, ids, roots, blocks = [x.tobytes() for x in sets], np.arange(72) * 3, r.integers(0, 9, 72), r.integers(0, 2, 72)
+    for which in (blocks, np.zeros(72, int)):
+        x, y = S.matches(ids, roots, which, raw, 0.4)
+        want = {(ids[i], ids[j]) for i in range(72) for j in range(i) if roots[i] != roots[j] and (which[i] != which[j] or which is not blocks) and len(sets[i]) and len(sets[j]) and S.jaccard(raw[i], raw[j]) >= 0.4}
+        assert set(zip(x.tolist(), y.tolist())) == {(int(a), int(b)) for a, b in want} and want
+
+
 def test_hub_of_many_copies(spark):
     text = " ".join(f"t{i}" for i in range(40))
     df = spark.createDataFrame([(i, text + f" e{i}") for i in range(300)], "doc_id bigint, text string")
