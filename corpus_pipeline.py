@@ -9,6 +9,7 @@ from __future__ import annotations
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from retract.functions.lineage import shared_folder
@@ -21,9 +22,14 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, that with the least id, of each group of near-duplicates."""
+    """One document, that with the least id, of each group of near-duplicates. Of rows that share an id the one by which groups() judges it stays (the least hash of
+    the lower-cased text), of equal rows one. Rows without an id can't be named in a group and stay."""
     dropped = superminhash.groups(docs).where("doc_id != group_id").select(F.col("doc_id").alias("_dropped"))
-    return docs.join(dropped, docs["doc_id"] == dropped["_dropped"], "left_anti")
+    known = docs.where("doc_id IS NOT NULL")
+    left = known.join(dropped, known["doc_id"] == dropped["_dropped"], "left_anti")
+    order = [F.xxhash64(F.lower(F.coalesce("text", F.lit("")))), *[c for c in docs.columns if c != "doc_id"]]
+    first = left.withColumn("_row", F.row_number().over(W.partitionBy("doc_id").orderBy(*order))).where("_row = 1").drop("_row")
+    return first.unionByName(docs.where("doc_id IS NULL"))
 
 
 def private_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
