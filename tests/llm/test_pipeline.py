@@ -52,7 +52,13 @@ def test_stages_keep_the_columns_and_take_odd_rows(spark, small, tmp_path):
             out.collect()
         C.STAGES[-1][1](spark, table, small).collect()
     assert C.private_data(spark, docs, small).where("doc_id = 4").first().n_chars == len("mail me at [EMAIL] please do")
-    assert C.near_dedup(spark, docs, small).count() == len(rows)
+    kept = sorted(((r.doc_id, r.text) for r in C.near_dedup(spark, docs, small).collect()), key=str)
+    assert kept == sorted({(i, t) for i, t, *_ in rows}, key=str)  # the equal rows of id 1 are one
+    two = C.near_dedup(spark, docs.unionByName(docs.where("doc_id = 1").withColumn("text", F.lit("another text of the same id"))), small)
+    assert two.where("doc_id = 1").count() == 1 and two.where("doc_id IS NULL").count() == 1
+    clashing = spark.createDataFrame([(1, "mail a@b.co for plain words", "en", "s", 27, 5, "k", 1, "g")], "doc_id bigint, text string, lang string, source string, n_chars bigint, id int, key string, rep int, group_id string")
+    for name, stage in C.STAGES[1:-1]:
+        assert stage(spark, clashing, small).columns == clashing.columns, name
     assert C.mix_sources(spark, docs, small).where(F.col("doc_id").isNull()).count() == 1
 
 
