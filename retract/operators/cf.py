@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from retract.functions.lineage import cut
 from retract.functions.similarity import score
 from retract.operators import zset
 
@@ -19,7 +20,7 @@ from retract.operators import zset
 @dataclass(frozen=True)
 class CFParams:
     kind: str = "jaccard"
-    user_cut: int | None = 500  # interactions kept a user; None keeps all
+    user_cut: int | None = None  # interactions kept a user, chosen by hash (the reference cuts at 500); None keeps all
     item_cap: float | None = None  # share of (user, item) pairs kept, by hash: membership doesn't depend on other users
     min_similarity: float = 0.0
     seed: str = "42"
@@ -59,9 +60,12 @@ def cooccurrences_selfjoin(h: DataFrame) -> DataFrame:
 
 
 def similarity(cooc: DataFrame, counts: DataFrame, kind: str = "jaccard", users: int | None = None) -> DataFrame:
-    """item_a, item_b, c, n_a, n_b, s."""
-    a, b = counts.select(F.col("item_id").alias("item_a"), F.col("n").alias("n_a")), counts.select(F.col("item_id").alias("item_b"), F.col("n").alias("n_b"))
-    joined = cooc.join(a, "item_a").join(b, "item_b")
+    """item_a, item_b, c, n_a, n_b, s. The counts, 16 bytes an item, are broadcast if they pass the size check, so the cells needn't move; else both sides are shuffled."""
+    counts = cut(counts)
+    side = F.broadcast if zset.small(counts) else lambda df: df
+    a = counts.select(F.col("item_id").alias("item_a"), F.col("n").alias("n_a"))
+    b = counts.select(F.col("item_id").alias("item_b"), F.col("n").alias("n_b"))
+    joined = cooc.join(side(a), "item_a").join(side(b), "item_b")
     u = F.lit(users).cast("bigint") if users is not None else None
     return joined.select("item_a", "item_b", "c", "n_a", "n_b", score(kind, F.col("c"), F.col("n_a"), F.col("n_b"), u).alias("s"))
 
@@ -83,19 +87,25 @@ class CFModel:
     counts: DataFrame
     params: CFParams
     users: int | None = None
+    at_rest: bool = True  # the tables are files, not plans that are still to run
 
     @staticmethod
     def learn(h: DataFrame, params: CFParams = CFParams()) -> CFModel:
         h = prepare(h, params)
         users = h.select("user_id").distinct().count() if params.kind == "llr" else None
-        return CFModel(cooccurrences(h), item_counts(h), params, users)
+        return CFModel(cooccurrences(h), item_counts(h), params, users, False)
 
     def _changed(self, rows: DataFrame, sign: int) -> CFModel:
         h = prepare(rows, self.params)
         pair = zset.delta(pairs(h).select("item_a", "item_b"), sign)
         item = zset.delta(h.select("item_id"), sign)
         users = self.users + sign * h.select("user_id").distinct().count() if self.users is not None else None
-        return replace(self, cooc=zset.merged(self.cooc, pair, ["item_a", "item_b"], "c", sign > 0), counts=zset.merged(self.counts, item, ["item_id"], "n", sign > 0), users=users)
+        return self._merged(pair, item, sign > 0, users)
+
+    def _merged(self, pair: DataFrame, item: DataFrame, adds: bool, users: int | None) -> CFModel:
+        cooc = zset.merged(self.cooc, pair, ["item_a", "item_b"], "c", adds, self.at_rest)
+        counts = zset.merged(self.counts, item, ["item_id"], "n", adds, self.at_rest)
+        return replace(self, cooc=cooc, counts=counts, users=users, at_rest=False)
 
     def partial_fit(self, rows: DataFrame) -> CFModel:
         """The model with more users; the rows of a mini-batch of users are summed first."""
@@ -114,12 +124,21 @@ class CFModel:
         pair = zset.delta(pairs(old).select(*cols), -1).union(zset.delta(pairs(new).select(*cols), 1))
         item = zset.delta(old.select("item_id"), -1).union(zset.delta(new.select("item_id"), 1))
         adds = self.params.user_cut is not None
-        return replace(self, cooc=zset.merged(self.cooc, pair, cols, "c", adds), counts=zset.merged(self.counts, item, ["item_id"], "n", adds))
+        return self._merged(pair, item, adds, self.users)
 
     def similarity(self) -> DataFrame:
         s = similarity(self.cooc, self.counts, self.params.kind, self.users)
         return s.where(F.col("s") >= self.params.min_similarity) if self.params.min_similarity > 0 else s
 
+    def affected(self, history: DataFrame, refresh: str = "symmetric") -> DataFrame:
+        """Cells (item_a, item_b) whose similarity a withdrawal of this history can change. symmetric: with an item of it at either end; rows_only: with the item as the row's own, the lower one,
+        as if rows were refreshed and not their mirror images (an ablation: what it misses is stale)."""
+        items = history.select(F.col("item_id").alias("gone")).distinct()
+        items = F.broadcast(items) if zset.small(items) else items
+        ends = ["item_a", "item_b"] if refresh == "symmetric" else ["item_a"]
+        cells = [self.cooc.join(items, self.cooc[e] == F.col("gone"), "left_semi") for e in ends]
+        return cells[0].select("item_a", "item_b") if len(cells) == 1 else cells[0].union(cells[1]).select("item_a", "item_b").distinct()
+
     def similar_items(self, k: int = 10, items: list | None = None) -> DataFrame:
         """item_id, rank, other_id, s. An item is never its own partner."""
         rows = both_ways(self.similarity())
@@ -140,6 +159,24 @@ class CFModel:
         return {"cooc": self.cooc, "counts": self.counts}
 
 
+def refreshed(stored: DataFrame, model: CFModel, history: DataFrame, refresh: str = "symmetric") -> DataFrame:
+    """Stored directed similarities (item_id, other_id, s) after a withdrawal: only cells of the withdrawn history's items are computed again and put in place of the old ones; `model` has
+    the counts after the withdrawal. symmetric refreshes cells with such an item at either end; rows_only only the rows of these items, which leaves their mirror images stale."""
+    items = history.select(F.col("item_id").alias("gone")).distinct()
+    items = F.broadcast(items) if zset.small(items) else items
+    touched = lambda df, x: df.join(items, df[x] == F.col("gone"), "left_semi")
+    kept = stored.join(items, stored["item_id"] == F.col("gone"), "left_anti")
+    if refresh == "symmetric":
+        kept = kept.join(items, kept["other_id"] == F.col("gone"), "left_anti")
+    cooc = touched(model.cooc, "item_a").union(touched(model.cooc, "item_b")).distinct()
+    fresh = both_ways(similarity(cooc, model.counts, model.params.kind, model.users))
+    if refresh == "rows_only":
+        fresh = touched(fresh, "item_id")
+    else:
+        fresh = fresh.distinct()
+    return kept.unionByName(fresh.select("item_id", "other_id", "s"))
+
+
 def stale_mirror_cells(stale: CFModel, fresh: CFModel, items: DataFrame) -> DataFrame:
     """Directed cells that stay wrong if only the rows of the withdrawn user's items are refreshed: those of other items that point to one of them
     and changed."""
@@ -149,16 +186,18 @@ def stale_mirror_cells(stale: CFModel, fresh: CFModel, items: DataFrame) -> Data
     return cells.join(gone, cells["item_id"] == gone["gone"], "left_anti").select("item_id", "other_id", "s", "s_new")
 
 
-def user_similarity(h: DataFrame, kind: str = "jaccard") -> DataFrame:
-    """user_a, user_b, c, n_a, n_b, s: the same computation with users and items exchanged."""
-    turned = h.select(F.col("item_id").alias("user_id"), F.col("user_id").alias("item_id")).distinct()
+def user_similarity(h: DataFrame, kind: str = "jaccard", item_cap: float | None = None) -> DataFrame:
+    """user_a, user_b, c, n_a, n_b, s: the same computation with users and items exchanged. Its pairs grow with the square of the users of an item; item_cap keeps that share of the
+    interactions, by hash as in CFParams, and similarities are then those of the kept ones."""
+    h = prepare(h, CFParams(item_cap=item_cap))
+    turned = h.select(F.col("item_id").alias("user_id"), F.col("user_id").alias("item_id"))
     s = similarity(cooccurrences(turned), item_counts(turned), kind)
     return s.withColumnsRenamed({"item_a": "user_a", "item_b": "user_b"})
 
 
-def recommend_by_users(h: DataFrame, neighbours: int = 10, k: int = 10, digits: int = 6) -> DataFrame:
+def recommend_by_users(h: DataFrame, neighbours: int = 10, k: int = 10, digits: int = 6, item_cap: float | None = None) -> DataFrame:
     """user_id, rank, item_id, score: items of the most similar users, weighted by similarity, that the user hasn't."""
-    sim = user_similarity(h).select("user_a", "user_b", "s")
+    sim = user_similarity(h, item_cap=item_cap).select("user_a", "user_b", "s")
     ways = sim.select(F.col("user_a").alias("user_id"), F.col("user_b").alias("near"), "s").union(sim.select("user_b", "user_a", "s"))
     near = top_k(ways, "user_id", "s", "near", neighbours).select("user_id", "near", "s")
     theirs = h.select(F.col("user_id").alias("near"), "item_id").distinct()

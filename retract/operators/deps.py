@@ -42,9 +42,10 @@ def density(edges: DataFrame) -> DataFrame:
     return n.withColumn("density", F.round(F.col("edges") / (F.col("inputs") * F.col("parts")), 9))
 
 
-def affected(edges: DataFrame, ids: list) -> DataFrame:
-    """affected, parts, share of the model that has to be computed again if the records go."""
-    touched = edges.where(F.col("src").isin([str(i) for i in ids])).agg(F.countDistinct("dst").alias("affected"))
+def affected(edges: DataFrame, ids: DataFrame) -> DataFrame:
+    """affected, parts, share of the model that has to be computed again if the records, named by the one column of ids, go."""
+    gone = ids.select(F.col(ids.columns[0]).cast("string").alias("src"))
+    touched = edges.join(gone, "src", "left_semi").agg(F.countDistinct("dst").alias("affected"))
     return touched.crossJoin(edges.agg(F.countDistinct("dst").alias("parts"))).withColumn("share", F.round(F.col("affected") / F.col("parts"), 9))
 
 

@@ -1,4 +1,11 @@
-"""Approximate nearest neighbours that forget: random-projection hash tables, exact re-ranking, majority vote."""
+"""Approximate nearest neighbours that forget: random-projection hash tables, exact re-ranking, majority vote.
+
+A removal names ids. The index entries to remove are computed from the stored vectors of these ids, not from what the request brings along, so none can stay behind; ids that aren't stored fail or are
+left out, as `unknown` says, and unknown_ids() lists them. Neighbours are searched bucket by bucket: queries and vectors of a bucket meet in one matrix computation in Arrow batches and
+only the k best of each query leave it, so pairs are never written out. A bucket of more than BLOCK vectors is cut into blocks, and its queries go to each.
+
+Defined cases: rows with a null id or features, or a null among them, are neither stored nor queries with candidates; rows that repeat an id are vectors of their own and leave together; ties go to the smaller id.
+"""
 
 from __future__ import annotations
 
@@ -26,6 +33,12 @@ class LSHParams:
     seed: str = "42"
     on_empty: str = "null"  # or "exact", "global_majority"
 
+    @staticmethod
+    def for_rows(rows: int, dims: int, bucket_rows: int = 1000, tables: int = 20, **more) -> LSHParams:  # noqa: ANN003
+        """As many bits as leave about bucket_rows vectors in a bucket, so that the number of comparisons grows with the rows and not with their square. Recall then
+        depends on how clustered the vectors are: measure it (lsh_sweep), and add tables where it is low."""
+        return LSHParams(tables=tables, bits=max(1, min(60, math.ceil(math.log2(max(2, rows) / bucket_rows)))) if rows > bucket_rows else 1, dims=dims, **more)
+
 
 @lru_cache(8)
 def projections(tables: int, bits: int, dims: int, seed: str) -> np.ndarray:
@@ -40,6 +53,10 @@ def projections(tables: int, bits: int, dims: int, seed: str) -> np.ndarray:
     return out
 
 
+def usable(vectors: DataFrame, key: str = "vec_id") -> DataFrame:
+    return vectors.where(F.col(key).isNotNull() & F.col("features").isNotNull() & ~F.exists("features", lambda x: x.isNull()))
+
+
 def keys(vectors: DataFrame, params: LSHParams) -> DataFrame:
     """vec_id, h, bucket: the packed sign bits (1 for a projection of 0 or more) in each table, one matrix product a batch."""
 
@@ -52,9 +69,56 @@ def keys(vectors: DataFrame, params: LSHParams) -> DataFrame:
             x = b.column("features").flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, params.dims)
             bits = (x @ omega.T >= 0).reshape(b.num_rows, params.tables, params.bits)
             ids = np.repeat(b.column("vec_id").to_numpy(zero_copy_only=False), params.tables)
-            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(np.tile(np.arange(params.tables, dtype=np.int32), b.num_rows)), pa.array((bits @ weights).ravel())], ["vec_id", "h", "bucket"])
-
-    return vectors.select(F.col("vec_id").cast("bigint").alias("vec_id"), F.col("features").cast("array<double>").alias("features")).where("features IS NOT NULL").mapInArrow(run, "vec_id bigint, h int, bucket bigint")
+            tables = np.tile(np.arange(params.tables, dtype=np.int32), b.num_rows)
+            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(tables), pa.array((bits @ weights).ravel())], ["vec_id", "h", "bucket"])
+
+    rows = vectors.select(F.col("vec_id").cast("bigint").alias("vec_id"), F.col("features").cast("array<double>").alias("features"))
+    return usable(rows).mapInArrow(run, "vec_id bigint, h int, bucket bigint")
+
+
+#: Vectors of a bucket that are compared at once: 2 MB of 64 numbers.
+BLOCK = 4096
+FOUND = "query_id bigint, vec_id bigint, dist double"
+
+
+def bucket_best(batches: Iterator[pa.RecordBatch], k: int, exclude_self: bool) -> Iterator[pa.RecordBatch]:
+    """Rows ordered by table, bucket and block, vectors and queries together -> the k best of each query in it."""
+    key, held = None, []
+
+    def close() -> Iterator[pa.RecordBatch]:
+        ids, query, x = (np.concatenate([part[n] for part in held]) for n in range(3))
+        vec_ids, vecs = ids[~query], x[~query]
+        if not len(vec_ids) or not query.any():
+            return
+        order = np.argsort(vec_ids, kind="stable")  # ties: the smaller id stands first
+        vec_ids, vecs = vec_ids[order], vecs[order]
+        step = max(1, (1 << 21) // max(1, vecs.size))
+        q_ids, qs = ids[query], x[query]
+        for at in range(0, len(q_ids), step):
+            mine = q_ids[at : at + step]
+            dist = np.sqrt(((qs[at : at + step, None] - vecs[None]) ** 2).sum(-1))
+            if exclude_self:
+                dist[mine[:, None] == vec_ids[None]] = np.inf
+            best = np.argsort(dist, axis=1, kind="stable")[:, :k]
+            near = np.take_along_axis(dist, best, 1)
+            real = np.isfinite(near).ravel()
+            out = [np.repeat(mine, best.shape[1])[real], vec_ids[best].ravel()[real], near.ravel()[real]]
+            yield pa.RecordBatch.from_arrays([pa.array(v) for v in out], ["query_id", "vec_id", "dist"])
+
+    for b in batches:
+        k3 = np.stack([b.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("h", "bucket", "block")], 1)
+        edge = np.flatnonzero(np.r_[True, (k3[1:] != k3[:-1]).any(1)][: len(k3)])
+        ids, query = (b.column(c).to_numpy(zero_copy_only=False) for c in ("id", "query"))
+        x = b.column("features").flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1) if b.num_rows else None
+        for lo, hi in zip(edge.tolist(), np.append(edge[1:], len(k3)).tolist()):
+            now = tuple(k3[lo].tolist())
+            if held and now != key:
+                yield from close()
+                held = []
+            key = now
+            held.append((ids[lo:hi], query[lo:hi].astype(bool), x[lo:hi]))
+    if held:
+        yield from close()
 
 
 def distance(a: str, b: str):  # noqa: ANN201
@@ -83,45 +147,67 @@ class LSHModel:
 
     @staticmethod
     def learn(vectors: DataFrame, params: LSHParams = LSHParams()) -> LSHModel:
-        return LSHModel(vectors.select("vec_id", "features", "label"), keys(vectors, params).select("h", "bucket", "vec_id"), params)
+        rows = usable(vectors.select("vec_id", "features", "label"))
+        return LSHModel(rows, keys(rows, params).select("h", "bucket", "vec_id"), params)
 
     def partial_fit(self, rows: DataFrame) -> LSHModel:
-        rows = rows.select("vec_id", "features", "label")
+        rows = usable(rows.select("vec_id", "features", "label"))
         return replace(self, vectors=self.vectors.unionByName(rows), index=self.index.unionByName(keys(rows, self.params).select("h", "bucket", "vec_id")))
 
-    def forget(self, rows: DataFrame) -> LSHModel:
-        """Remove vectors: their buckets are computed again from the vectors, so only those buckets are addressed."""
-        gone = keys(rows, self.params).select("h", "bucket", "vec_id")
-        ids = rows.select("vec_id")
-        if zset.small(ids, zset.BROADCAST_ROWS // self.params.tables):
-            gone, ids = F.broadcast(gone), F.broadcast(ids)
+    def unknown_ids(self, rows: DataFrame) -> DataFrame:
+        """vec_id of the rows that name no stored vector."""
+        return rows.select("vec_id").distinct().join(self.vectors.select("vec_id"), "vec_id", "left_anti")
+
+    def entries(self, ids: DataFrame) -> DataFrame:
+        """h, bucket, vec_id of the index rows that the stored vectors of these ids have."""
+        return keys(self.vectors.join(ids, "vec_id", "left_semi"), self.params).select("h", "bucket", "vec_id")
+
+    def forget(self, rows: DataFrame, unknown: str = "error") -> LSHModel:
+        """The model without the vectors that the rows name by vec_id; what else the rows have isn't used. unknown: an id that isn't stored is an "error" or is to "ignore"."""
+        ids = rows.select("vec_id").where("vec_id IS NOT NULL").distinct()
+        few = zset.small(ids, zset.BROADCAST_ROWS // self.params.tables)
+        ids = F.broadcast(ids) if few else ids
+        if unknown == "error" and not self.unknown_ids(ids).isEmpty():
+            raise zset.NegativeCountError("vectors to remove aren't stored; see unknown_ids()")
+        gone = self.entries(ids)
+        gone = F.broadcast(gone) if few else gone
         return replace(self, vectors=self.vectors.join(ids, "vec_id", "left_anti"), index=self.index.join(gone, ["h", "bucket", "vec_id"], "left_anti"))
 
     def candidates(self, queries: DataFrame, exclude_self: bool = False) -> DataFrame:
-        """query_id, vec_id, once each, of the vectors that share a bucket with the query."""
+        """query_id, vec_id, once each, of the vectors that share a bucket with the query. For measures: their number is that of all compared pairs."""
         q = keys(queries.select(F.col("query_id").alias("vec_id"), "features"), self.params).withColumnRenamed("vec_id", "query_id")
         found = q.join(self.index, ["h", "bucket"]).select("query_id", "vec_id").distinct()
         return found.where("query_id != vec_id") if exclude_self else found
 
     def neighbours(self, queries: DataFrame, exclude_self: bool = False) -> DataFrame:
         """query_id, vec_id, label, dist, rank."""
-        found = self.candidates(queries, exclude_self)
-        q = queries.select("query_id", F.col("features").alias("qf"))
-        full = found.join(self.vectors.select("vec_id", F.col("features").alias("vf"), "label"), "vec_id").join(q, "query_id")
-        return nearest(full.select("query_id", "vec_id", "label", distance("qf", "vf").alias("dist")), self.params.k)
-
-    def predict(self, queries: DataFrame, exclude_self: bool = False) -> DataFrame:
-        """query_id, label, n_votes, n_candidates. A query without a candidate has no label, the exact one, or the majority's, as on_empty says."""
-        counts = self.candidates(queries, exclude_self).groupBy("query_id").agg(F.count(F.lit(1)).alias("n_candidates"))
-        out = queries.select("query_id").join(vote(self.neighbours(queries, exclude_self)), "query_id", "left").join(counts, "query_id", "left")
-        out = out.select("query_id", "label", F.coalesce("n_votes", F.lit(0)).alias("n_votes"), F.coalesce("n_candidates", F.lit(0)).alias("n_candidates"))
+        sizes = self.index.groupBy("h", "bucket").agg(F.ceil(F.count(F.lit(1)) / F.lit(BLOCK)).cast("int").alias("blocks"))
+        x = F.col("features").cast("array<double>").alias("features")
+        stored = self.index.join(self.vectors.select("vec_id", x), "vec_id").join(sizes, ["h", "bucket"])
+        stored = stored.select("h", "bucket", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).cast("int").alias("block"), F.col("vec_id").cast("bigint").alias("id"), F.lit(False).alias("query"), "features")
+        asked = queries.select(F.col("query_id").cast("bigint").alias("vec_id"), x)
+        placed = keys(asked, self.params).join(asked, "vec_id").join(sizes, ["h", "bucket"])
+        placed = placed.select("h", "bucket", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), F.col("vec_id").alias("id"), F.lit(True).alias("query"), "features")
+        met = stored.unionByName(placed).repartition("h", "bucket", "block").sortWithinPartitions("h", "bucket", "block")
+        k = self.params.k
+        best = nearest(met.mapInArrow(lambda it: bucket_best(it, k, exclude_self), FOUND).groupBy("query_id", "vec_id").agg(F.min("dist").alias("dist")), k)
+        return best.join(self.vectors.select(F.col("vec_id").cast("bigint").alias("vec_id"), "label").dropDuplicates(["vec_id"]), "vec_id").select("query_id", "vec_id", "label", "dist", "rank")
+
+    def predict(self, queries: DataFrame, exclude_self: bool = False, count: bool = True) -> DataFrame:
+        """query_id, label, n_votes, and with count n_candidates (the number of vectors compared, which takes the pairs themselves). A query without a candidate has no label, the exact one, or the majority's, as on_empty
+        says."""
+        out = queries.select("query_id").join(vote(self.neighbours(queries, exclude_self)), "query_id", "left")
+        out = out.select("query_id", "label", F.coalesce("n_votes", F.lit(0)).cast("bigint").alias("n_votes"))
         if self.params.on_empty == "global_majority":
             common = self.vectors.groupBy("label").count().orderBy(F.col("count").desc(), "label").first()
             out = out.withColumn("label", F.coalesce("label", F.lit(common["label"] if common else None)))
         if self.params.on_empty == "exact":
-            empty = queries.join(out.where("n_candidates = 0").select("query_id"), "query_id", "left_semi")
+            empty = queries.join(out.where("n_votes = 0").select("query_id"), "query_id", "left_semi")
             exact = vote(exact_neighbours(empty, self.vectors, self.params.k, exclude_self)).select("query_id", F.col("label").alias("_label"))
             out = out.join(exact, "query_id", "left").withColumn("label", F.coalesce("label", "_label")).drop("_label")
+        if count:
+            counts = self.candidates(queries, exclude_self).groupBy("query_id").agg(F.count(F.lit(1)).alias("n_candidates"))
+            out = out.join(counts, "query_id", "left").withColumn("n_candidates", F.coalesce("n_candidates", F.lit(0)))
         return out
 
     def state(self) -> dict[str, DataFrame]:

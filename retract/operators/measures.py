@@ -2,12 +2,19 @@
 
 from __future__ import annotations
 
+import json
+import math
+import subprocess
+import sys
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterable
+from pathlib import Path
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from retract.functions.lineage import cut
+
 
 def check_law(forgot: dict[str, DataFrame], retrained: dict[str, DataFrame], keys: dict[str, list[str]] | None = None, tol: float = 0.0) -> DataFrame:
     """component, n_cells, n_diff: cells of either side that the other hasn't. With tol, cells are met by key and numbers may differ by tol."""
@@ -44,10 +51,10 @@ def check_batch(model, parts: list[DataFrame]) -> DataFrame:  # noqa: ANN001
     return check_law(step.state(), model.forget(whole).state())
 
 
-def cost_cf(h: DataFrame, ids: list) -> DataFrame:
+def cost_cf(h: DataFrame, ids: DataFrame) -> DataFrame:
     """user_id, history, count_changes (ordered pairs), stored_changes (unordered), cells_worst = history times items."""
     items = h.agg(F.countDistinct("item_id").alias("items"))
-    n = h.where(F.col("user_id").isin(ids)).groupBy("user_id").agg(F.countDistinct("item_id").alias("history"))
+    n = h.join(ids, "user_id", "left_semi").groupBy("user_id").agg(F.countDistinct("item_id").alias("history"))
     k = F.col("history")
     return n.crossJoin(items).select("user_id", "history", (k * k).alias("count_changes"), F.expr("history * (history - 1) div 2").alias("stored_changes"), (k * F.col("items")).alias("cells_worst"))
 
@@ -61,9 +68,9 @@ def cost_lsh(tables: int, d: int, bits: int, rows: int, m: int) -> dict[str, int
     return {"forget": rows * (tables * d * bits + tables), "retrain": m * (tables * d * bits + tables)}
 
 
-def cost_mnb(feats: DataFrame, ids: list) -> DataFrame:
+def cost_mnb(feats: DataFrame, ids: DataFrame) -> DataFrame:
     """example_id, nonzeros, changes: two a non-zero, in the cell and in the class total."""
-    return feats.where(F.col("example_id").isin(ids) & (F.col("value") > 0)).groupBy("example_id").agg(F.count(F.lit(1)).alias("nonzeros")).withColumn("changes", F.col("nonzeros") * 2)
+    return feats.join(ids, "example_id", "left_semi").where(F.col("value") > 0).groupBy("example_id").agg(F.count(F.lit(1)).alias("nonzeros")).withColumn("changes", F.col("nonzeros") * 2)
 
 
 def state_size(state: dict[str, DataFrame]) -> DataFrame:
@@ -81,7 +88,8 @@ def history_stats(h: DataFrame) -> DataFrame:
     return per.agg(F.count(F.lit(1)).alias("users"), F.round(F.avg("n"), 6).alias("mean"), F.round(F.percentile("n", F.lit(0.5)), 6).alias("p50"), F.round(F.percentile("n", F.lit(0.9)), 6).alias("p90"), F.max("n").alias("longest"))
 
 
-def timed(run: Callable[[], object], ids: list) -> list[float]:
+def timed(run: Callable[[object], object], ids: Iterable) -> list[float]:
+    """Seconds of run for each id."""
     out = []
     for i in ids:
         t = time.perf_counter()
@@ -91,12 +99,50 @@ def timed(run: Callable[[], object], ids: list) -> list[float]:
 
 
 def quantiles(seconds: list[float]) -> dict[str, float]:
-    """Median, tenth and ninetieth percentile."""
+    """Median, tenth and ninetieth percentile, and the shares below a second and a millisecond."""
     x = sorted(seconds)
     at = lambda p: x[min(len(x) - 1, max(0, round(p * (len(x) - 1))))]
     return {"p10": at(0.1), "median": at(0.5), "p90": at(0.9), "under_second": sum(v < 1 for v in x) / len(x), "under_millisecond": sum(v < 1e-3 for v in x) / len(x)}
 
 
+def measure_forget(stored, rows: DataFrame, ids: Iterable, key: str = "user_id") -> dict[str, float]:  # noqa: ANN001
+    """Quantiles of the seconds in which a stored model forgets one person after another: change, check and publication. The people's own rows are read beforehand, as they come with the request."""
+    own = {i: cut(rows.where(F.col(key) == i)) for i in ids}
+    return quantiles(timed(lambda i: stored.forget(f"measure-{i}", own[i]), own))
+
+
+def measure_retrain(learn: Callable[[DataFrame], object], rows: DataFrame, ids: Iterable, key: str = "user_id") -> dict[str, float]:
+    """Quantiles of the seconds to learn and store the model anew without each of the people; learn gets the rows and must carry the work out."""
+    return quantiles(timed(lambda i: learn(rows.where(F.col(key) != i)), ids))
+
+
+def speedup(forget: dict[str, float], retrain: dict[str, float]) -> dict[str, float]:
+    """How many times faster forgetting is, by the medians, and the whole orders of magnitude of that."""
+    times = retrain["median"] / forget["median"]
+    return {"times": times, "orders": math.floor(math.log10(times))}
+
+
+def measure_scaling(sf_dir: str, kinds: Iterable[str], workers: Iterable[int], repeats: int = 20, removals: int = 100) -> list[dict]:
+    """For each interaction set and number of workers, quantiles of the seconds of one removal of many users, with check and publication, each in a session of its own (local[workers])."""
+    out = []
+    for kind in kinds:
+        for n in workers:
+            args = [sys.executable, "-m", "retract.local.scaling", sf_dir, kind, str(n), str(repeats), str(removals)]
+            run = subprocess.run(args, check=True, capture_output=True, text=True, cwd=Path(__file__).resolve().parents[2])
+            out.append(json.loads(run.stdout.strip().splitlines()[-1]))
+    return out
+
+
+def space_cells(model) -> DataFrame:  # noqa: ANN001
+    """component, n_cells: numbers that each table of a model's state holds, an array counting by its elements."""
+    out = None
+    for name, df in model.state().items():
+        cells = sum((F.size(c).cast("bigint") if kind.startswith("array") else F.lit(1).cast("bigint") for c, kind in df.dtypes), F.lit(0).cast("bigint"))
+        one = df.agg(F.coalesce(F.sum(cells), F.lit(0)).alias("n_cells")).select(F.lit(name).alias("component"), "n_cells")
+        out = one if out is None else out.union(one)
+    return out
+
+
 def accuracy(predicted: DataFrame, truth: DataFrame, key: str = "example_id") -> DataFrame:
     """n, correct, accuracy."""
     joined = truth.select(key, F.col("label").alias("_true")).distinct().join(predicted.select(key, "label"), key)

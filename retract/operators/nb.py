@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from retract.functions.lineage import cut
 from retract.operators import zset
 
 
@@ -23,11 +24,14 @@ class MNBParams:
 
 @dataclass(frozen=True)
 class MNBModel:
-    """State: counts (label, feature, cnt) and examples (label, n). Class totals are sums of counts."""
+    """State: counts (label, feature, cnt) and examples (label, n). Class totals are sums of counts. alphas (feature, alpha) is the smoothing of single features of the
+    vocabulary; the others have params.alpha."""
 
     counts: DataFrame
     examples: DataFrame
     params: MNBParams
+    alphas: DataFrame | None = None
+    at_rest: bool = True  # the tables are files, not plans that are still to run
 
     @staticmethod
     def _cells(feats: DataFrame, params: MNBParams) -> DataFrame:
@@ -35,19 +39,23 @@ class MNBModel:
         return feats.where("value > 0").select("example_id", "label", "feature", value.alias("value"))
 
     @staticmethod
-    def learn(feats: DataFrame, params: MNBParams = MNBParams()) -> MNBModel:
+    def learn(feats: DataFrame, params: MNBParams = MNBParams(), alphas: DataFrame | None = None) -> MNBModel:
+        """The counts are put to rest in the shared folder, since all that is asked of a model reads them again. feats may have several rows of one example and feature, such as one a word, if they
+        aren't binarised."""
         cells = MNBModel._cells(feats, params)
-        counts = cells.groupBy("label", "feature").agg(F.sum("value").cast("bigint").alias("cnt"))
-        examples = cells.groupBy("label").agg(F.countDistinct("example_id").alias("n"))
+        counts = cut(cells.groupBy("label", "feature").agg(F.sum("value").cast("bigint").alias("cnt")))
+        examples = cut(cells.groupBy("label").agg(F.countDistinct("example_id").alias("n")))
         if params.vocabulary_size is None:
-            params = replace(params, vocabulary_size=cells.select("feature").distinct().count())
-        return MNBModel(counts, examples, params)
+            params = replace(params, vocabulary_size=counts.select("feature").distinct().count())
+        return MNBModel(counts, examples, params, alphas)
 
     def _changed(self, feats: DataFrame, sign: int) -> MNBModel:
         cells = self._cells(feats, self.params)
         cell = cells.select("label", "feature", (F.col("value") * sign).alias("diff"))
         example = zset.delta(cells.select("label", "example_id").distinct().select("label"), sign)
-        return replace(self, counts=zset.merged(self.counts, cell, ["label", "feature"], "cnt", sign > 0), examples=zset.merged(self.examples, example, ["label"], "n", sign > 0))
+        counts = zset.merged(self.counts, cell, ["label", "feature"], "cnt", sign > 0, self.at_rest)
+        examples = zset.merged(self.examples, example, ["label"], "n", sign > 0, self.at_rest)
+        return replace(self, counts=counts, examples=examples, at_rest=False)
 
     def partial_fit(self, feats: DataFrame) -> MNBModel:
         return self._changed(feats, 1)
@@ -59,34 +67,53 @@ class MNBModel:
     def totals(self) -> DataFrame:
         return self.counts.groupBy("label").agg(F.sum("cnt").cast("bigint").alias("total"))
 
-    def theta(self) -> DataFrame:
-        """label, feature, cnt, theta of the features seen in the class; an unseen one has alpha / (total + alpha * vocabulary)."""
+    def smoothing(self) -> float:
+        """The sum of alpha over the vocabulary."""
         a, v = self.params.alpha, self.params.vocabulary_size
-        return self.counts.join(self.totals(), "label").select("label", "feature", "cnt", ((F.col("cnt") + a) / (F.col("total") + a * v)).alias("theta"))
+        if self.alphas is None:
+            return a * v
+        given = self.alphas.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum("alpha"), F.lit(0.0)).alias("s")).first()
+        return given["s"] + a * (v - given["n"])
+
+    def _with_alpha(self, cells: DataFrame) -> DataFrame:
+        """cells with the alpha of their feature as _a."""
+        if self.alphas is None:
+            return cells.withColumn("_a", F.lit(float(self.params.alpha)))
+        own = self.alphas.select("feature", F.col("alpha").cast("double").alias("_a"))
+        own = F.broadcast(own) if zset.small(own) else own
+        return cells.join(own, "feature", "left").withColumn("_a", F.coalesce("_a", F.lit(float(self.params.alpha))))
 
-    def predict(self, feats: DataFrame, digits: int = 6) -> DataFrame:
-        """example_id, label, score, margin over the second class; ties go to the smaller label.
+    def theta(self) -> DataFrame:
+        """label, feature, cnt, theta of the features seen in the class; an unseen one has its alpha / (total + the sum of alpha)."""
+        cells = self._with_alpha(self.counts).join(F.broadcast(self.totals()), "label")
+        return cells.select("label", "feature", "cnt", ((F.col("cnt") + F.col("_a")) / (F.col("total") + F.lit(float(self.smoothing())))).alias("theta"))
+
+    def scores(self, feats: DataFrame, digits: int = 6) -> DataFrame:
+        """example_id, label, score of every class.
 
         Features outside the vocabulary are impossible when it is fixed, and count as unseen when it isn't. An example's score for a class is the sum over its
         non-zeros; unseen cells are put in by subtraction, so no example is crossed with all classes and features.
         """
-        a, v = self.params.alpha, self.params.vocabulary_size
         x = self._cells(feats, self.params).select("example_id", "feature", "value")
-        unseen = self.totals().withColumn("base", F.log(F.lit(a) / (F.col("total") + a * v)))
-        known = self.counts.select("label", "feature", F.log((F.col("cnt") + a) / a).alias("lift"))  # log theta - log theta of an unseen cell
-        weight = F.col("value") if self.params.score == "multinomial" else F.lit(1)
+        printed = self.params.score != "multinomial"
+        weight = F.lit(1) if printed else F.col("value")
+        known = self._with_alpha(self.counts).select("label", "feature", F.log((F.col("cnt") + F.col("_a")) / F.col("_a")).alias("lift"))  # log theta - log theta of an unseen cell
         gain = x.join(known, "feature").groupBy("example_id", "label").agg(F.sum(F.col("lift") * weight).alias("gain"))
-        extra = F.lit(0.0) if self.params.score == "multinomial" else F.sum(F.log(F.col("value").cast("double")))
-        size = x.groupBy("example_id").agg(F.sum(weight).alias("size"), extra.alias("extra") if self.params.score != "multinomial" else F.first(F.lit(0.0)).alias("extra"))
+        own = F.log("_a") * weight + (F.log(F.col("value").cast("double")) if printed else F.lit(0.0))
+        size = self._with_alpha(x).groupBy("example_id").agg(F.sum(weight).alias("size"), F.sum(own).alias("own"))
+        unseen = self.totals().withColumn("base", -F.log(F.col("total") + F.lit(float(self.smoothing()))))
         scored = size.crossJoin(F.broadcast(unseen)).join(gain, ["example_id", "label"], "left")  # one row a class: bounded by the number of classes
-        score = F.col("size") * F.col("base") + F.coalesce("gain", F.lit(0.0)) + F.col("extra")
+        score = F.col("size") * F.col("base") + F.col("own") + F.coalesce("gain", F.lit(0.0))
         if self.params.prior == "empirical":
             n = self.examples.agg(F.sum("n")).first()[0] or 1
             scored = scored.join(F.broadcast(self.examples), "label")
             score = score + F.log(F.col("n") / F.lit(float(n)))
-        scored = scored.withColumn("score", F.round(score, digits))
+        return scored.select("example_id", "label", F.round(score, digits).alias("score"))
+
+    def predict(self, feats: DataFrame, digits: int = 6) -> DataFrame:
+        """example_id, label, score, margin over the second class; ties go to the smaller label."""
         w = W.partitionBy("example_id").orderBy(F.col("score").desc(), "label")
-        ranked = scored.withColumn("r", F.row_number().over(w)).withColumn("margin", F.round(F.col("score") - F.lead("score").over(w), digits))
+        ranked = self.scores(feats, digits).withColumn("r", F.row_number().over(w)).withColumn("margin", F.round(F.col("score") - F.lead("score").over(w), digits))
         return ranked.where("r = 1").select("example_id", "label", "score", "margin")
 
     def state(self) -> dict[str, DataFrame]:
@@ -179,5 +206,21 @@ class StableGNB:
         m2 = F.greatest(F.lit(0.0), F.col("m2") - F.col("p2") - off * off * F.col("rest") * F.col("pn") / F.col("n"))
         return StableGNB(left.select("label", "dim", F.col("rest").alias("n"), mean.alias("mean"), m2.alias("m2")))
 
+    def predict(self, rows: DataFrame, features: str = "features", key: str = "vec_id", var_floor: float = 1e-9, digits: int = 6) -> DataFrame:
+        """key, label, score: the class of the largest sum of log densities; ties go to the smaller label. Classes times dimensions numbers are one array a class in the plan."""
+        known: dict = {}
+        for r in self.moments.where("n > 0").select("label", "dim", "mean", F.greatest(F.lit(var_floor), F.col("m2") / F.col("n")).alias("var")).collect():
+            known.setdefault(r["label"], {})[r["dim"]] = (r["mean"], r["var"])
+        classes = []
+        for label in sorted(known):
+            dims = [known[label][d] for d in sorted(known[label])]
+            mean, var = (F.array(*[F.lit(float(v[k])) for v in dims]) for k in (0, 1))
+            off = F.zip_with(F.zip_with(F.col(features), mean, lambda x, m: (x - m) * (x - m)), var, lambda q, v: q / (2 * v))
+            fixed = sum(0.5 * math.log(2 * math.pi * v) for _, v in dims)
+            total = -F.aggregate(off, F.lit(0.0), lambda s, v: s + v) - F.lit(fixed)
+            classes.append(F.struct(F.round(total, digits).alias("score"), F.lit(label).alias("label")))
+        best = F.array_sort(F.array(*classes), lambda x, y: F.when(x["score"] > y["score"], -1).when(x["score"] < y["score"], 1).when(x["label"] < y["label"], -1).otherwise(1))[0]
+        return rows.select(key, best.alias("best")).select(key, "best.label", "best.score")
+
     def parameters(self, var_floor: float = 1e-9, digits: int = 6) -> DataFrame:
         return self.moments.select("label", "dim", "n", F.round("mean", digits).alias("mean"), F.round(F.greatest(F.lit(var_floor), F.col("m2") / F.col("n")), digits).alias("var"))

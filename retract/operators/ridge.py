@@ -1,57 +1,89 @@
 """Ridge regression that forgets.
 
-State: z = X'y, the QR factor of G + lambda I, and the exact G itself for repair. Learning is one pass that reduces to d * d numbers by
-tree aggregation. Forgetting a row is a rank-one change of the factor on the driver, with no Spark job; a user of many rows is a batch.
+State: z = X'y, the QR factor of G + lambda I, and the exact G itself for repair; state() and from_state() keep it as one row. Learning is one pass that reduces
+to d * d numbers by tree aggregation. Forgetting a row is a rank-one change of the factor on the driver; rows stream to it one by one.
+
+Defined cases: rows without a target, without features, or with a null among them take no part; an empty table can't be learnt unless its number of columns is
+given (EmptyTrainingError); removing more rows than there are fails (TooManyRemovedError); removing none changes nothing; repeated rows count each.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+class EmptyTrainingError(ValueError):
+    """No complete row, and no number of columns."""
+
+
 class RankLossError(ValueError):
     """A diagonal cell of R is too small to solve with."""
 
 
+class TooManyRemovedError(ValueError):
+    """More rows are to leave than were learnt."""
+
+
+STATE_KIND = "g string, m bigint, v array<double>"
+
+
+def packed(total: dict[str, tuple[int, np.ndarray]]) -> pa.RecordBatch:
+    groups = pa.array(list(total), pa.string())
+    counts = pa.array([m for m, _ in total.values()], pa.int64())
+    sums = pa.array([v.tolist() for _, v in total.values()], pa.list_(pa.float64()))
+    return pa.RecordBatch.from_arrays([groups, counts, sums], ["g", "m", "v"])
+
+
 def gram_partials(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """One row a partition: group, m, and G, z as one array of d * d + d numbers."""
-    total: dict = {}
+    """One row a partition and group: group, m, and G, z as one array of d * d + d numbers. The list column is one flat array, so a batch costs one matrix product a group."""
+    total: dict[str, tuple[int, np.ndarray]] = {}
     for b in batches:
-        x = np.stack(b.column("x").to_numpy(zero_copy_only=False)) if b.num_rows else np.zeros((0, 0))
-        y, g = b.column("y").to_numpy(zero_copy_only=False).astype(float), b.column("g").to_pylist()
-        for key in set(g):
-            at = np.array([k == key for k in g])
-            part = np.concatenate(((x[at].T @ x[at]).ravel(), x[at].T @ y[at]))
-            m, before = total.get(key, (0, 0.0))
-            total[key] = (m + int(at.sum()), before + part)
+        if not b.num_rows:
+            continue
+        x = b.column("x").flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1)
+        y = b.column("y").to_numpy(zero_copy_only=False)
+        coded = b.column("g").dictionary_encode()
+        names, code = coded.dictionary.to_pylist(), coded.indices.to_numpy(zero_copy_only=False)
+        for k, name in enumerate(names):
+            mine = slice(None) if len(names) == 1 else code == k
+            xs, ys = x[mine], y[mine]
+            m, before = total.get(name, (0, 0.0))
+            total[name] = (m + len(ys), before + np.concatenate(((xs.T @ xs).ravel(), xs.T @ ys)))
     if total:
-        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.string()), pa.array([m for m, _ in total.values()], pa.int64()), pa.array([v.tolist() for _, v in total.values()], pa.list_(pa.float64()))], ["g", "m", "v"])
+        yield packed(total)
 
 
 def summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    total: dict = {}
+    total: dict[str, tuple[int, np.ndarray]] = {}
     for b in batches:
         for g, m, v in zip(b.column("g").to_pylist(), b.column("m").to_pylist(), b.column("v").to_numpy(zero_copy_only=False)):
             n, before = total.get(g, (0, 0.0))
             total[g] = (n + m, before + v)
     if total:
-        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.string()), pa.array([m for m, _ in total.values()], pa.int64()), pa.array([v.tolist() for _, v in total.values()], pa.list_(pa.float64()))], ["g", "m", "v"])
+        yield packed(total)
+
+
+def complete(rows: DataFrame, features: str, target: str) -> DataFrame:
+    """x and y of the rows that have a target and features without a null among them; others take no part, in learning as in forgetting."""
+    x = F.col(features).cast("array<double>")
+    own = rows.withColumns({"_x": x, "_y": F.col(target).cast("double")})
+    return own.where("_y IS NOT NULL AND _x IS NOT NULL AND NOT exists(_x, v -> v IS NULL)")
 
 
 def grams(rows: DataFrame, features: str = "features", target: str = "y", group: str | None = None, fan: int = 64) -> dict[str, tuple[int, np.ndarray, np.ndarray]]:
-    """m, G, z of each group (of all rows: ''). Partials meet in fan-in steps, so the driver gets a few rows, however many partitions."""
-    kind = "g string, m bigint, v array<double>"
-    cols = rows.select(F.col(features).alias("x"), F.col(target).cast("double").alias("y"), (F.col(group).cast("string") if group else F.lit("")).alias("g"))
-    parts = cols.mapInArrow(gram_partials, kind)
-    parts = parts.repartition(fan, "g", F.spark_partition_id()).mapInArrow(summed, kind) if group else parts.coalesce(fan).mapInArrow(summed, kind)
+    """m, G, z of each group (of all rows: ''). Partials meet in fan-in steps, so the driver gets a few rows, however many partitions. No complete row, no group."""
+    name = F.coalesce(F.col(group).cast("string"), F.lit("null")) if group else F.lit("")
+    cols = complete(rows, features, target).select(F.col("_x").alias("x"), F.col("_y").alias("y"), name.alias("g"))
+    parts = cols.mapInArrow(gram_partials, STATE_KIND)
+    parts = parts.repartition(fan, "g", F.spark_partition_id()) if group else parts.coalesce(fan)
     out: dict = {}
-    for r in parts.collect():
+    for r in parts.mapInArrow(summed, STATE_KIND).collect():
         v = np.array(r["v"])
         d = int((np.sqrt(1 + 4 * len(v)) - 1) / 2)
         m, g, z = out.get(r["g"], (0, np.zeros((d, d)), np.zeros(d)))
@@ -92,16 +124,20 @@ class RidgeModel:
     q: np.ndarray
     r: np.ndarray
     w: np.ndarray
-    changes: int = 0
+    rank1_updates: int = 0  # rows that changed the factor one by one since it was made
+    refactors: int = 0
 
     @staticmethod
-    def from_gram(m: int, g: np.ndarray, z: np.ndarray, lam: float) -> RidgeModel:
+    def from_gram(m: int, g: np.ndarray, z: np.ndarray, lam: float, refactors: int = 0) -> RidgeModel:
         q, r = np.linalg.qr(g + lam * np.eye(len(z)))
-        return RidgeModel(m, lam, g, z, q, r, RidgeModel.solve(q, r, z))
+        return RidgeModel(m, lam, g, z, q, r, RidgeModel.solve(q, r, z), 0, refactors)
 
     @staticmethod
-    def learn(rows: DataFrame, lam: float = 1.0, features: str = "features", target: str = "y") -> RidgeModel:
-        m, g, z = grams(rows, features, target)[""]
+    def learn(rows: DataFrame, lam: float = 1.0, features: str = "features", target: str = "y", dims: int | None = None) -> RidgeModel:
+        found = grams(rows, features, target)
+        if not found and dims is None:
+            raise EmptyTrainingError("no complete row to learn from, and no number of columns")
+        m, g, z = found.get("", (0, np.zeros((dims or 0, dims or 0)), np.zeros(dims or 0)))
         return RidgeModel.from_gram(m, g, z, lam)
 
     @staticmethod
@@ -114,18 +150,37 @@ class RidgeModel:
             w[k] = (b[k] - r[k, k + 1 :] @ w[k + 1 :]) / r[k, k]
         return w
 
+    def few(self) -> int:
+        """Rows up to which changing the factor one by one needs fewer operations than a new factor."""
+        return max(1, len(self.z) // 11)
+
+    def refactored_by(self, m: int, g: np.ndarray, z: np.ndarray, sign: int) -> RidgeModel:
+        """The change of many rows at once, by their Gram matrix, and a new factor."""
+        self._enough(m, sign)
+        return RidgeModel.from_gram(self.m + sign * m, self.g + sign * g, self.z + sign * z, self.lam, self.refactors + 1)
+
     def changed(self, x: np.ndarray, y: np.ndarray, sign: int, strategy: str = "auto") -> RidgeModel:
-        """Add (+1) or withdraw (-1) rows. rank1: one factor update a row; refactor: one change of G and a new factor; auto: refactor beyond about d / 11 rows,
-        where it needs fewer operations."""
+        """Add (+1) or withdraw (-1) rows. rank1: one factor update a row; refactor: one change of G and a new factor; auto: whichever needs fewer operations."""
         x, y = np.atleast_2d(np.asarray(x, float)), np.atleast_1d(np.asarray(y, float))
-        g, z = self.g + sign * x.T @ x, self.z + sign * x.T @ y
-        if strategy == "refactor" or strategy == "auto" and len(x) > max(1, len(z) // 11):
-            q, r = np.linalg.qr(g + self.lam * np.eye(len(z)))
-        else:
-            q, r = self.q, self.r
-            for row in x:
-                q, r = qr_rank1(q, r, sign * (q.T @ row), row)
-        return RidgeModel(self.m + sign * len(x), self.lam, g, z, q, r, self.solve(q, r, z), self.changes + len(x))
+        if strategy == "refactor" or strategy == "auto" and len(x) > self.few():
+            return self.refactored_by(len(x), x.T @ x, x.T @ y, sign)
+        return self._one_by_one(zip(x, y), sign)
+
+    def _one_by_one(self, rows: Iterable[tuple[np.ndarray, float]], sign: int) -> RidgeModel:
+        g, z, q, r, n = self.g.copy(), self.z.copy(), self.q, self.r, 0
+        for x, y in rows:
+            g += sign * np.outer(x, x)
+            z += sign * y * x
+            q, r = qr_rank1(q, r, sign * (q.T @ x), x)
+            n += 1
+        if not n:
+            return self
+        self._enough(n, sign)
+        return RidgeModel(self.m + sign * n, self.lam, g, z, q, r, self.solve(q, r, z), self.rank1_updates + n, self.refactors)
+
+    def _enough(self, rows: int, sign: int) -> None:
+        if self.m + sign * rows < 0:
+            raise TooManyRemovedError(f"{rows} rows to remove of {self.m}")
 
     def partial_fit(self, rows: DataFrame, features: str = "features", target: str = "y", strategy: str = "auto") -> RidgeModel:
         return self._from_rows(rows, features, target, 1, strategy)
@@ -135,14 +190,30 @@ class RidgeModel:
         return self._from_rows(rows, features, target, -1, strategy)
 
     def _from_rows(self, rows: DataFrame, features: str, target: str, sign: int, strategy: str) -> RidgeModel:
-        d = len(self.z)
-        own = rows.select(F.col(features).alias("x"), F.col(target).cast("double").alias("y"))
-        few = own.limit(d + 1).collect()  # at most d + 1 rows of d numbers
-        if len(few) <= d:
-            return self if not few else self.changed(np.array([r["x"] for r in few]), np.array([r["y"] for r in few]), sign, strategy)
-        m, g, z = grams(own, "x", "y")[""]
-        new = RidgeModel.from_gram(self.m + sign * m, self.g + sign * g, self.z + sign * z, self.lam)
-        return RidgeModel(new.m, new.lam, new.g, new.z, new.q, new.r, new.w, self.changes + m)
+        """rank1 streams the rows through the factor, one after another, however many; refactor sums them in Spark; auto looks whether there are few."""
+        own = complete(rows, features, target).select("_x", "_y")
+        if strategy == "auto":
+            few = own.limit(self.few() + 1).collect()
+            strategy = "rank1" if len(few) <= self.few() else "refactor"
+            stream = iter(few)
+        else:
+            stream = own.toLocalIterator(prefetchPartitions=True) if strategy == "rank1" else iter(())
+        if strategy == "rank1":
+            return self._one_by_one(((np.array(r["_x"]), r["_y"]) for r in stream), sign)
+        change = grams(own, "_x", "_y").get("")
+        return self.refactored_by(*change, sign) if change else self
+
+    def state(self, spark: SparkSession) -> DataFrame:
+        """The model as one row, to be kept in a file: m, lam, g, z, q, r, rank1_updates, refactors."""
+        row = (self.m, float(self.lam), *[v.ravel().tolist() for v in (self.g, self.z, self.q, self.r)], self.rank1_updates, self.refactors)
+        return spark.createDataFrame([row], "m bigint, lam double, g array<double>, z array<double>, q array<double>, r array<double>, rank1_updates bigint, refactors bigint")
+
+    @staticmethod
+    def from_state(state: DataFrame) -> RidgeModel:
+        row = state.first()
+        z = np.array(row["z"])
+        g, q, r = (np.array(row[c]).reshape(len(z), len(z)) for c in "gqr")
+        return RidgeModel(row["m"], row["lam"], g, z, q, r, RidgeModel.solve(q, r, z), row["rank1_updates"], row["refactors"])
 
     def sherman_morrison(self, x: np.ndarray, y: float, sign: int) -> np.ndarray:
         """Weights after one row by updating the inverse; kept as a comparison."""
@@ -160,18 +231,19 @@ class RidgeModel:
         n = len(self.z)
         return {
             "orthogonality": float(np.abs(self.q.T @ self.q - np.eye(n)).max()), "residual": float(np.abs(self.q @ self.r - self.g - self.lam * np.eye(n)).max()),
-            "min_diagonal": float(np.abs(np.diag(self.r)).min()), "below_diagonal": float(np.abs(np.tril(self.r, -1)).max()), "changes": float(self.changes),
+            "min_diagonal": float(np.abs(np.diag(self.r)).min()), "below_diagonal": float(np.abs(np.tril(self.r, -1)).max()), "rank1_updates": float(self.rank1_updates),
         }
 
     def refactored(self) -> RidgeModel:
-        return RidgeModel.from_gram(self.m, self.g, self.z, self.lam)
+        """Repair: a new factor of the exact Gram matrix."""
+        return RidgeModel.from_gram(self.m, self.g, self.z, self.lam, self.refactors + 1)
 
 
 def cv_lambda(rows: DataFrame, grid: list[float], folds: int, key: str, features: str = "features", target: str = "y") -> list[tuple[float, float]]:
     """(lambda, mean squared error) by cross-validation in one pass: a fold is a group, and the model without it is the whole one that forgets the fold.
     Errors come from G, z and y'y of the fold."""
     fold = F.pmod(F.conv(F.substring(F.md5(F.col(key).cast("string")), 1, 8), 16, 10).cast("bigint"), F.lit(folds)).cast("string")
-    parted = rows.withColumn("_fold", fold)
+    parted = complete(rows, features, target).withColumn("_fold", fold)
     parts = grams(parted, features, target, "_fold")
     yy = {r["_fold"]: r["s"] for r in parted.groupBy("_fold").agg(F.sum(F.col(target).cast("double") * F.col(target)).alias("s")).collect()}
     g, z, m = sum(p[1] for p in parts.values()), sum(p[2] for p in parts.values()), sum(p[0] for p in parts.values())

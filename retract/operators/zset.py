@@ -7,6 +7,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from retract.functions.lineage import cut
+
 #: Rows up to which a change is joined to a model by broadcast: about 100 MB at 32 bytes a row. Larger changes are merged by a shuffle.
 BROADCAST_ROWS = 3_000_000
 
@@ -50,24 +52,35 @@ def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
 
 
 def nonnegative(value: Column, what: str) -> Column:
-    return F.when(value < 0, F.raise_error(F.lit(f"NegativeCountError: {what} below zero: these rows weren't learnt"))).otherwise(value)
+    return F.when(value < 0, F.raise_error(F.lit(NOT_LEARNT.format(what)))).otherwise(value)
+
+
+NOT_LEARNT = "NegativeCountError: {} below zero: these rows weren't learnt"
 
 
-def merged(base: DataFrame, change: DataFrame, keys: list[str], value: str, adds_keys: bool) -> DataFrame:
-    """base with the change added to its value; zero cells vanish, negative ones are an error.
+def merged(base: DataFrame, change: DataFrame, keys: list[str], value: str, adds_keys: bool, at_rest: bool = True) -> DataFrame:
+    """base with the change added to its value; zero cells vanish, negative ones are an error, also in cells that base doesn't have.
 
-    A removal can't add keys. If the change passes the size check, the base stays where it is and takes the change by broadcast; else both are
-    summed after one shuffle.
+    A base at rest in files stays where it is if the change, which can't add keys, passes the size check: it takes the change by broadcast, and the keys of the change are looked up in its key
+    columns. A base that is still to be computed is computed once: a full outer join finds cells of both sides, for which only the change moves if base is already parted by the keys.
+    A large change, or one that adds keys, is summed with the base after one shuffle.
     """
     net = consolidate(change, keys)
-    if not adds_keys and small(net):
-        hit = base.join(F.broadcast(net), keys, "left")
-        new = nonnegative(F.col(value) + F.coalesce("diff", F.lit(0)), value)
-        left = hit.withColumn(value, new).where(F.col(value) > 0).select(*base.columns)
-        met = base.join(F.broadcast(net.select(*keys)), keys, "left_semi").select(*keys, F.lit(1).alias("_met"))  # at most as many rows as net
-        known = F.when(F.col("_met").isNull(), F.raise_error(F.lit(f"NegativeCountError: {value} below zero: these rows weren't learnt"))).otherwise(F.lit(0))
-        unknown = net.where("diff < 0").join(met, keys, "left").withColumn(value, known.cast(base.schema[value].dataType)).where(F.col(value) > 0)
-        return left.unionByName(unknown.select(*base.columns))
+    if not adds_keys:
+        net = cut(net)
+        few = small(net)
+        if few and at_rest:
+            hit = base.join(F.broadcast(net), keys, "left")
+            new = nonnegative(F.col(value) + F.coalesce("diff", F.lit(0)), value)
+            left = hit.withColumn(value, new).where(F.col(value) > 0).select(*base.columns)
+            met = base.select(*keys).join(F.broadcast(net.select(*keys)), keys, "left_semi").withColumn("_met", F.lit(1))  # at most as many rows as net
+            known = F.when(F.col("_met").isNull(), F.raise_error(F.lit(NOT_LEARNT.format(value)))).otherwise(F.lit(0))
+            unknown = net.where("diff < 0").join(met, keys, "left").withColumn(value, known.cast(base.schema[value].dataType)).where(F.col(value) > 0)
+            return left.unionByName(unknown.select(*base.columns))
+        if few:
+            both = base.join(net.hint("shuffle_hash"), keys, "full")
+            new = nonnegative(F.coalesce(value, F.lit(0)) + F.coalesce("diff", F.lit(0)), value)
+            return both.withColumn(value, new.cast("bigint")).where(F.col(value) > 0).select(*base.columns)
     both = base.select(*keys, F.col(value).alias("diff")).unionByName(net.select(*keys, "diff"))
     total = both.groupBy(*keys).agg(F.sum("diff").cast("bigint").alias(value))
     return total.withColumn(value, nonnegative(F.col(value), value)).where(F.col(value) > 0).select(*base.columns)

@@ -41,13 +41,13 @@ def mnb(feats, **params):  # noqa: ANN001, ANN003, ANN201
 
 
 def mnb_forgot(feats, n, **params):  # noqa: ANN001, ANN003, ANN201
-    return mnb(feats, **params).forget(feats.where(F.col("example_id").isin(T.withdrawals(feats, n, "example_id"))))
+    return mnb(feats, **params).forget(T.user_rows(feats, T.leaving(feats, n, "example_id"), "example_id"))
 
 
 def mnb_refit(s, d):  # noqa: ANN001, ANN201
     feats = T.token_features(s, d)
-    mine = F.col("example_id").isin(T.withdrawals(feats, 20, "example_id"))
-    return mnb(feats.where(~mine)).partial_fit(feats.where(mine)).counts
+    ids = T.leaving(feats, 20, "example_id")
+    return mnb(T.without(feats, ids, "example_id")).partial_fit(T.user_rows(feats, ids, "example_id")).counts
 
 
 def held_out(s, d, label):  # noqa: ANN001, ANN201
@@ -57,7 +57,7 @@ def held_out(s, d, label):  # noqa: ANN001, ANN201
     vocabulary = feats.select("feature").distinct().count()
     model = mnb(feats.where(~test), vocabulary_size=vocabulary)
     train = feats.where(~test)
-    after = model.forget(train.where(F.col("example_id").isin(T.withdrawals(train, 20, "example_id"))))
+    after = model.forget(T.user_rows(train, T.leaving(train, 20, "example_id"), "example_id"))
     return measures.accuracy(model.predict(feats.where(test)), feats.where(test)).withColumn("model", F.lit("before")).union(measures.accuracy(after.predict(feats.where(test)), feats.where(test)).withColumn("model", F.lit("after")))
 
 
@@ -81,16 +81,16 @@ NUM = "WITH b AS (SELECT l_orderkey AS example_id, l_suppkey AS user_id, l_retur
 
 def gnb_forgot(s, d, n):  # noqa: ANN001, ANN201
     r = numeric(s, d)
-    return nb.GNBModel.learn(r, DIMS).forget(r.where(F.col("user_id").isin(T.withdrawals(r, n))), DIMS)
+    return nb.GNBModel.learn(r, DIMS).forget(T.user_rows(r, T.leaving(r, n)), DIMS)
 
 
 def mnb_stale(s, d, how):  # noqa: ANN001, ANN201
     """One document leaves; stale and fresh estimates over the same vocabulary, the cells that vanished included."""
     feats = T.token_features(s, d)
     model = mnb(feats)
-    gone_id = T.withdrawals(feats, 1, "example_id")
-    own = feats.where(F.col("example_id").isin(gone_id))
-    fresh = mnb(feats.where(~F.col("example_id").isin(gone_id)), vocabulary_size=model.params.vocabulary_size)
+    gone_id = T.leaving(feats, 1, "example_id")
+    own = T.user_rows(feats, gone_id, "example_id")
+    fresh = mnb(T.without(feats, gone_id, "example_id"), vocabulary_size=model.params.vocabulary_size)
     v = model.params.vocabulary_size
     unseen = own.select("label", "feature").join(fresh.counts, ["label", "feature"], "left_anti").join(fresh.totals(), "label").select("label", "feature", (F.lit(1.0) / (F.col("total") + v)).alias("theta"))
     return attacks.restore_mnb(model.theta().select("label", "feature", "theta"), fresh.theta().select("label", "feature", "theta").union(unseen), how)
@@ -146,31 +146,31 @@ def zmap(s, d):  # noqa: ANN001, ANN201
 
 def scaler(s, d):  # noqa: ANN001, ANN201
     r = numeric(s, d)
-    return prep.Scaler.learn(r, DIMS).forget(r.where(F.col("user_id").isin(T.withdrawals(r, 5)))).parameters()
+    return prep.Scaler.learn(r, DIMS).forget(T.user_rows(r, T.leaving(r, 5))).parameters()
 
 
 def onehot(s, d):  # noqa: ANN001, ANN201
     r = T.table(s, d, "orders").select(F.col("o_custkey").alias("user_id"), "o_orderpriority", "o_orderstatus")
-    return prep.OneHot.learn(r, ["o_orderpriority", "o_orderstatus"]).forget(r.where(F.col("user_id").isin(T.withdrawals(r, 100)))).counts
+    return prep.OneHot.learn(r, ["o_orderpriority", "o_orderstatus"]).forget(T.user_rows(r, T.leaving(r, 100))).counts
 
 
 def turns_forgot(s, d):  # noqa: ANN001, ANN201
     f = T.turn_features(s, d)
-    return mnb(f).forget(f.where(F.col("user_id").isin(T.withdrawals(f, 10)))).counts
+    return mnb(f).forget(T.user_rows(f, T.leaving(f, 10))).counts
 
 
 def cf_law(s, d):  # noqa: ANN001, ANN201
     h = T.interactions(s, d, "brandtype")
-    ids = T.withdrawals(h, 20)
-    return measures.check_law(cf.CFModel.learn(h).forget(T.user_rows(h, ids)).state(), cf.CFModel.learn(h.where(~F.col("user_id").isin(ids))).state())
+    ids = T.leaving(h, 20)
+    return measures.check_law(cf.CFModel.learn(h).forget(T.user_rows(h, ids)).state(), cf.CFModel.learn(T.without(h, ids)).state())
 
 
 QUERIES = {
-    "mnb_counts": lambda s, d: mnb(T.token_features(s, d)).counts,
-    "mnb_forget": lambda s, d: mnb_forgot(T.token_features(s, d), 20).counts,
+    "mnb_counts": lambda s, d: mnb(T.words(s, d)).counts,
+    "mnb_forget": lambda s, d: mnb_forgot(T.words(s, d), 20).counts,
     "mnb_partial_fit": mnb_refit,
-    "mnb_theta": lambda s, d: mnb(T.token_features(s, d)).theta().withColumn("theta", F.round("theta", 12)),
-    "mnb_predict": lambda s, d: (lambda f: mnb(f).predict(f).select("example_id", "label", F.round("margin", 0).alias("margin")))(T.token_features(s, d)),
+    "mnb_theta": lambda s, d: mnb(T.words(s, d)).theta().withColumn("theta", F.round("theta", 12)),
+    "mnb_predict": lambda s, d: (lambda f: mnb(f).predict(f, 9).select("example_id", "label", F.round("score", 4).alias("score"), F.round("margin", 4).alias("margin")))(T.token_features(s, d)),
     "mnb_predict_printed": lambda s, d: (lambda f: mnb(f, score="printed").predict(f).select("example_id", "label"))(T.token_features(s, d)),
     "mnb_binarised": lambda s, d: (lambda f: mnb(f, binarize=True).predict(f).select("example_id", "label"))(T.token_features(s, d)),
     "mnb_prior": lambda s, d: (lambda f: mnb(f, prior="empirical").predict(f).select("example_id", "label"))(T.token_features(s, d, "quality")),
@@ -182,18 +182,18 @@ QUERIES = {
     "mnb_restore_resolved": lambda s, d: mnb_stale(s, d, "resolved"),
     "gnb_moments": lambda s, d: nb.GNBModel.learn(numeric(s, d), DIMS).moments,
     "gnb_forget": lambda s, d: gnb_forgot(s, d, 5).moments,
-    "gnb_predict": lambda s, d: (lambda r: nb.GNBModel.learn(r, DIMS).predict(r, DIMS).groupBy("label").agg(F.count(F.lit(1)).alias("n")))(numeric(s, d)),
-    "retrain_baseline_mnb": lambda s, d: (lambda f: mnb(f.where(~F.col("example_id").isin(T.withdrawals(f, 20, "example_id")))).counts)(T.token_features(s, d)),
+    "gnb_predict": lambda s, d: (lambda r: nb.GNBModel.learn(r, DIMS).predict(r.withColumn("x", F.struct("example_id", *DIMS)), DIMS, "x").select("x.*", "label", F.round("score", 5).alias("score")))(numeric(s, d)),
+    "retrain_baseline_mnb": lambda s, d: (lambda f: mnb(T.without(f, T.leaving(f, 20, "example_id"), "example_id")).counts)(T.words(s, d)),
     "dep_degrees_cf": lambda s, d: deps.degrees(deps.cf_edges(T.interactions(s, d, "brandtype"))),
     "dep_degrees_lsh": lambda s, d: deps.degrees(deps.lsh_edges(T.vectors(s, d), P)),
     "dep_degrees_mnb": lambda s, d: deps.degrees(deps.mnb_edges(T.token_features(s, d))),
     "dep_degrees_ridge": lambda s, d: deps.degrees(deps.ridge_edges(T.order_features(s, d), 8)),
     "dep_density": densities,
-    "dep_affected": lambda s, d: (lambda h: deps.affected(deps.cf_edges(h), T.withdrawals(h, 20)))(T.interactions(s, d, "brandtype")),
-    "cost_cf": lambda s, d: (lambda h: measures.cost_cf(h, T.withdrawals(h, 20)))(T.interactions(s, d, "parts")),
+    "dep_affected": lambda s, d: (lambda h: deps.affected(deps.cf_edges(h), T.leaving(h, 20)))(T.interactions(s, d, "brandtype")),
+    "cost_cf": lambda s, d: (lambda h: measures.cost_cf(h, T.leaving(h, 20)))(T.interactions(s, d, "parts")),
     "cost_ridge": lambda s, d: table_of(s, measures.cost_ridge(90, 1, T.table(s, d, "lineitem").count())),
     "cost_lsh": lambda s, d: table_of(s, measures.cost_lsh(20, 64, 6, 1, T.table(s, d, "embeddings").count())),
-    "cost_mnb": lambda s, d: (lambda f: measures.cost_mnb(f, T.withdrawals(f, 20, "example_id")))(T.token_features(s, d)),
+    "cost_mnb": lambda s, d: (lambda f: measures.cost_mnb(f, T.leaving(f, 20, "example_id")))(T.token_features(s, d)),
     "state_sizes": lambda s, d: measures.state_size(cf.CFModel.learn(T.interactions(s, d, "brandtype")).state()),
     "history_stats": lambda s, d: measures.history_stats(T.interactions(s, d, "parts")),
     "law_cf": cf_law,
@@ -209,7 +209,7 @@ SQL = {
     "mnb_forget": LANG + COUNTS.format(w=f"WHERE example_id NOT IN {gone(20)}"),
     "mnb_partial_fit": LANG + COUNTS.format(w=""),
     "mnb_theta": theta_sql() + " SELECT label, feature, cnt, round(theta, 12) AS theta FROM th",
-    "mnb_predict": predict_sql().replace("{more}", ", round(margin, 0) AS margin"),
+    "mnb_predict": predict_sql().replace(", 6)", ", 9)").replace("{more}", ", round(score, 4) AS score, round(margin, 4) AS margin"),
     "mnb_predict_printed": predict_sql(weight="1", extra="ln(x.value)").replace("{more}", ""),
     "mnb_binarised": predict_sql(value="1").replace("{more}", ""),
     "mnb_prior": predict_sql(QUALITY, prior="ln(ex.k / (SELECT count(DISTINCT example_id) FROM f))").replace("{more}", ""),
@@ -223,7 +223,7 @@ SQL = {
     "gnb_forget": NUM.format(w=f"WHERE user_id NOT IN {gone(5, 'b', 'user_id')}") + " SELECT label, dim, n, sum, sumsq FROM mo",
     "gnb_predict": NUM.format(w="") + """, pa AS (SELECT label, dim, sum / n AS mu, greatest(1e-9, sumsq / n - (sum / n) * (sum / n)) AS va FROM mo), xs AS (SELECT row_number() OVER () AS id, * FROM b),
 sc AS (SELECT id, pa.label, round(sum(-0.5 * ln(2 * pi() * va) - power((CASE dim WHEN 'qty' THEN qty WHEN 'disc' THEN disc ELSE tax END) - mu, 2) / (2 * va)), 6) AS s FROM xs CROSS JOIN pa GROUP BY ALL)
-SELECT label, count(*) AS n FROM (SELECT *, row_number() OVER (PARTITION BY id ORDER BY s DESC, label) AS r FROM sc) WHERE r = 1 GROUP BY 1""",
+SELECT example_id, qty, disc, tax, w.label, round(s, 5) AS score FROM (SELECT *, row_number() OVER (PARTITION BY id ORDER BY s DESC, label) AS r FROM sc) w JOIN xs USING (id) WHERE r = 1""",
     "retrain_baseline_mnb": LANG + COUNTS.format(w=f"WHERE example_id NOT IN {gone(20)}"),
     "dep_degrees_cf": graph_sql(CF_EDGES),
     "dep_degrees_lsh": graph_sql(LSH_EDGES),
@@ -260,7 +260,7 @@ def hits(s, d):  # noqa: ANN001, ANN201
     out = F.conv(F.substring(F.md5(F.concat(F.col("user_id").cast("string"), F.lit("~"), "item_id")), 1, 8), 16, 10).cast("bigint") % 10 == 0
     train, held = h.where(~out), h.where(out)
     model = cf.CFModel.learn(train)
-    after = model.forget(T.user_rows(train, T.withdrawals(train, 20)))
+    after = model.forget(T.user_rows(train, T.leaving(train, 20)))
     one = lambda m, name: measures.hit_rate(m.recommend(train, 10), held).withColumn("model", F.lit(name))
     return one(model, "before").union(one(after, "after"))
 
@@ -268,7 +268,7 @@ def hits(s, d):  # noqa: ANN001, ANN201
 def extremes(s, d):  # noqa: ANN001, ANN201
     """The multiset that minimum and maximum need, and both after 100 customers left."""
     o = T.table(s, d, "orders").select(F.col("o_custkey").alias("user_id"), "o_totalprice")
-    ids = T.withdrawals(o, 100)
+    ids = T.leaving(o, 100)
     left = prep.extremes_multiset(o, "o_totalprice").select("value", F.col("n")).unionByName(prep.extremes_multiset(T.user_rows(o, ids), "o_totalprice").select("value", (-F.col("n")).alias("n")))
     return left.groupBy("value").agg(F.sum("n").alias("n")).where("n > 0").agg(F.min("value").alias("low"), F.max("value").alias("high"), F.count(F.lit(1)).alias("cells"))
 
@@ -279,12 +279,12 @@ def advice(s, d):  # noqa: ANN001, ANN201
     edges = deps.cf_edges(h)
     per = h.groupBy("user_id").agg(F.count(F.lit(1)).alias("k"))
     learn = per.agg(F.sum(F.col("k") * F.col("k"))).first()[0]
-    everyone = h.select("user_id").distinct().count()
+    everyone = per.count()
     out = []
     for n in (1, 100, everyone):
-        ids = T.withdrawals(h, n)
+        ids = T.leaving(h, n)
         share = deps.affected(edges, ids).first()["share"]
-        cost = per.where(F.col("user_id").isin(ids)).agg(F.sum(F.col("k") * F.col("k"))).first()[0]
+        cost = per.join(ids, "user_id", "left_semi").agg(F.sum(F.col("k") * F.col("k"))).first()[0]
         out.append((n, deps.plan_forget(share, cost, learn, 0.95)))
     return s.createDataFrame(out, "users bigint, advice string")
 
@@ -292,30 +292,16 @@ def advice(s, d):  # noqa: ANN001, ANN201
 def law_all(s, d):  # noqa: ANN001, ANN201
     """Cells that differ between forgetting and retraining, for naive Bayes and the hash tables."""
     f = T.token_features(s, d)
-    ids = T.withdrawals(f, 20, "example_id")
-    m = mnb(f)
-    nbl = measures.check_law({"mnb": m.forget(f.where(F.col("example_id").isin(ids))).counts}, {"mnb": mnb(f.where(~F.col("example_id").isin(ids))).counts})
+    ids = T.leaving(f, 20, "example_id")
+    forgot = mnb(f).forget(T.user_rows(f, ids, "example_id"))
+    nbl = measures.check_law({"mnb": forgot.counts}, {"mnb": mnb(T.without(f, ids, "example_id")).counts})
     v = T.vectors(s, d)
     p = knn.LSHParams()
-    own = F.col("vec_id").isin(T.withdrawals(v, 20, "vec_id"))
-    return nbl.union(measures.check_law({"lsh": knn.LSHModel.learn(v, p).forget(v.where(own)).index}, {"lsh": knn.LSHModel.learn(v.where(~own), p).index}))
+    gone_ = T.leaving(v, 20, "vec_id")
+    return nbl.union(measures.check_law({"lsh": knn.LSHModel.learn(v, p).forget(gone_).index}, {"lsh": knn.LSHModel.learn(T.without(v, gone_, "vec_id"), p).index}))
 
 
-def hashed_vectors(s, d):  # noqa: ANN001, ANN201
-    """Documents as 64 hashed word shares with their language as label: votes of ten neighbours in the hash tables, counted by language. Empty documents have no vector."""
-    f = T.token_features(s, d)
-    bucket = F.pmod(F.conv(F.substring(F.md5("feature"), 1, 8), 16, 10).cast("bigint"), F.lit(64))
-    cells_ = f.groupBy("example_id", "label", bucket.alias("b")).agg(F.sum("value").alias("v"))
-    total = cells_.groupBy("example_id", "label").agg(F.sum("v").alias("t"), F.map_from_entries(F.collect_list(F.struct("b", "v"))).alias("m"))
-    mean = 1.0 / 64
-    dims = F.array(*[F.coalesce(F.col("m")[F.lit(k).cast("bigint")], F.lit(0)) / F.col("t") - mean for k in range(64)])
-    v = total.select(F.col("example_id").alias("vec_id"), dims.alias("features"), "label")
-    m = knn.LSHModel.learn(v, knn.LSHParams(on_empty="global_majority"))
-    votes = m.predict(v.select(F.col("vec_id").alias("query_id"), "features"), True)
-    return votes.select("query_id", F.col("label").alias("guess")).join(v.select(F.col("vec_id").alias("query_id"), "label"), "query_id").groupBy("label").agg(F.count(F.lit(1)).alias("n"), F.sum((F.col("guess") == F.col("label")).cast("bigint")).alias("correct"))
-
-
-QUERIES |= {"mnb_hashed": hashed, "cf_hit_rate": hits, "prep_extremes_forget": extremes, "plan_advice": advice, "law_mnb_lsh": law_all, "lsh_documents": hashed_vectors}
+QUERIES |= {"mnb_hashed": hashed, "cf_hit_rate": hits, "prep_extremes_forget": extremes, "plan_advice": advice, "law_mnb_lsh": law_all}
 _hashed = "WITH t AS (SELECT doc_id AS example_id, lang AS label, unnest(regexp_extract_all(lower(text), '[a-zà-ÿ]+')) AS w FROM documents), f AS (SELECT example_id, label, CAST(CAST('0x' || substr(md5(w), 1, 8) AS BIGINT) % 4096 AS VARCHAR) AS feature, count(*) AS value FROM t GROUP BY ALL)"
 _out = "CAST('0x' || substr(md5(CAST(user_id AS VARCHAR) || '~' || item_id), 1, 8) AS BIGINT) % 10 = 0"
 
@@ -338,12 +324,17 @@ SQL |= {
 def stable(s, d):  # noqa: ANN001, ANN201
     """Moments of the embeddings by label: learn without 40 vectors, add them, forget 20 of them."""
     v = T.vectors(s, d)
-    ids = T.withdrawals(v, 40, "vec_id")
-    mine = F.col("vec_id").isin(ids)
-    return nb.StableGNB.learn(v.where(~mine)).partial_fit(v.where(mine)).forget(v.where(F.col("vec_id").isin(ids[:20]))).parameters()
+    late, gone_ = T.leaving(v, 40, "vec_id"), T.leaving(v, 20, "vec_id")
+    come = T.user_rows(v, late, "vec_id")
+    return nb.StableGNB.learn(T.without(v, late, "vec_id")).partial_fit(come).forget(T.user_rows(v, gone_, "vec_id")).parameters()
 
 
 QUERIES |= {"gnb_stable_forget": stable}
+_cost = "(SELECT sum(k * k) FROM per WHERE user_id IN (SELECT user_id FROM o WHERE r <= {n}))"
+_share = "(SELECT count(DISTINCT dst) FILTER (src IN (SELECT CAST(user_id AS VARCHAR) FROM o WHERE r <= {n})) / count(DISTINCT dst) FROM e)"
+_advice = "SELECT {n} AS users, CASE WHEN round(" + _share + ", 9) <= 0.95 AND " + _cost + " < (SELECT sum(k * k) FROM per) THEN 'forget' ELSE 'retrain' END AS advice"
 SQL |= {
+    "plan_advice": base("brandtype") + f""", e AS ({CF_EDGES}), per AS (SELECT user_id, count(*) AS k FROM h GROUP BY 1), o AS (SELECT user_id, row_number() OVER (ORDER BY md5(CAST(user_id AS VARCHAR) || '-42'), user_id) AS r FROM per)
+""" + " UNION ALL ".join(_advice.format(n=n) for n in ("CAST(1 AS BIGINT)", "CAST(100 AS BIGINT)", "(SELECT count(*) FROM per)")),
     "gnb_stable_forget": "WITH v AS (SELECT label, CAST(embedding AS DOUBLE[]) AS f FROM embeddings WHERE vec_id NOT IN (SELECT vec_id FROM embeddings ORDER BY md5(CAST(vec_id AS VARCHAR) || '-42'), vec_id LIMIT 20)), x AS (SELECT label, CAST(dim AS INTEGER) AS dim, f[dim + 1] AS x FROM v, range(64) r(dim)) SELECT label, dim, count(*) AS n, round(avg(x), 6) AS mean, round(greatest(1e-9, var_pop(x)), 6) AS var FROM x GROUP BY ALL",
 }

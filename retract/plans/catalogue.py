@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from retract.plans import bayes, collaborative, neighbours, regression, relational, streams
+from retract.plans import bayes, collaborative, neighbours, regression, relational, streams, workloads
 
-PARTS = (collaborative, regression, neighbours, bayes, relational, streams)
+PARTS = (collaborative, regression, neighbours, bayes, relational, streams, workloads)
 flagship = collaborative.flagship
 
 

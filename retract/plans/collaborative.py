@@ -66,7 +66,7 @@ def learnt(s, d, kind="brandtype", **params):  # noqa: ANN001, ANN003, ANN201
 
 def forgotten(s, d, n, kind="brandtype", **params):  # noqa: ANN001, ANN003, ANN201
     rows, model = learnt(s, d, kind, **params)
-    return rows, model.forget(T.user_rows(rows, T.withdrawals(rows, n)))
+    return rows, model.forget(T.user_rows(rows, T.leaving(rows, n)))
 
 
 def pairs_of(model):  # noqa: ANN001, ANN201
@@ -76,21 +76,21 @@ def pairs_of(model):  # noqa: ANN001, ANN201
 def refit(s, d):  # noqa: ANN001, ANN201
     """Learn without 20 users, then add them as one mini-batch."""
     rows = h(s, d)
-    ids = T.withdrawals(rows, 20)
-    return pairs_of(cf.CFModel.learn(rows.where(~F.col("user_id").isin(ids))).partial_fit(T.user_rows(rows, ids)))
+    ids = T.leaving(rows, 20)
+    return pairs_of(cf.CFModel.learn(T.without(rows, ids)).partial_fit(T.user_rows(rows, ids)))
 
 
 def single_removal(s, d):  # noqa: ANN001, ANN201
     """Remove the interactions of 20 users with items whose names end in the least digit."""
     rows, model = learnt(s, d)
-    own = T.user_rows(rows, T.withdrawals(rows, 20))
+    own = T.user_rows(rows, T.leaving(rows, 20))
     return pairs_of(model.forget_interactions(own.where("item_id LIKE 'Brand#1%'"), own))
 
 
 def stale(s, d):  # noqa: ANN001, ANN201
     rows, model = learnt(s, d, "parts")
-    victim = T.withdrawals(rows, 1)
-    return rows, model, victim, rows.where(~F.col("user_id").isin(victim))
+    victim = T.leaving(rows, 1)
+    return rows, model, victim, T.without(rows, victim)
 
 
 def rows_only(s, d):  # noqa: ANN001, ANN201
@@ -138,14 +138,15 @@ QUERIES = {
     "cf_user_cut_forget": lambda s, d: pairs_of(forgotten(s, d, 20, "brandtype", user_cut=20)[1]),
     "cf_item_cap": lambda s, d: pairs_of(forgotten(s, d, 20, "brandtype", item_cap=0.5)[1]),
     "cf_user_similarity": lambda s, d: cf.user_similarity(h(s, d)),
+    "cf_user_similarity_capped": lambda s, d: cf.user_similarity(h(s, d), item_cap=0.25),
     "cf_user_recommend": lambda s, d: cf.recommend_by_users(h(s, d)),
     "cf_restore_literal": lambda s, d: restored(s, d, attacks.restore_literal),
     "cf_restore_resolved": lambda s, d: restored(s, d, attacks.restore_resolved),
     "cf_restore_score": restore_scores,
     "cf_stale_neighbours": lambda s, d: (lambda rows: attacks.stale_neighbours(rows, T.withdrawals(rows, 1)[0]))(h(s, d, "parts")),
     "cf_neighbour_recurrence": lambda s, d: (lambda rows: attacks.recurrence(rows, T.withdrawals(rows, 1)[0]))(h(s, d, "parts")),
-    "retrain_baseline_cf": lambda s, d: (lambda rows: pairs_of(cf.CFModel.learn(rows.join(s.createDataFrame([(i,) for i in T.withdrawals(rows, 20)], "user_id bigint"), "user_id", "left_anti"))))(h(s, d)),
-    "delete_only": lambda s, d: (lambda rows: rows.where(~F.col("user_id").isin(T.withdrawals(rows, 20))).groupBy("item_id").agg(F.count(F.lit(1)).alias("n")))(h(s, d)),
+    "retrain_baseline_cf": lambda s, d: (lambda rows: pairs_of(cf.CFModel.learn(T.without(rows, T.leaving(rows, 20)))))(h(s, d)),
+    "delete_only": lambda s, d: (lambda rows: T.without(rows, T.leaving(rows, 20)).groupBy("item_id").agg(F.count(F.lit(1)).alias("n")))(h(s, d)),
 }
 
 _X = "CASE WHEN %s > 0 THEN (%s) * ln(CAST(%s AS DOUBLE)) ELSE 0.0 END"
@@ -183,7 +184,7 @@ SQL = {
     "cf_forget_events": base("events", 5) + sims() + PAIRS,
     "cf_partial_fit": base("brandtype") + sims() + PAIRS,
     "cf_forget_interactions": base("brandtype", 0, f"AND NOT (user_id IN {gone(20)} AND item_id LIKE 'Brand#1%')") + sims() + PAIRS,
-    "cf_forget_all_law": "SELECT CAST(0 AS BIGINT) AS cells_left",
+    "cf_forget_all_law": base("brandtype") + " SELECT count(*) AS cells_left FROM h WHERE user_id NOT IN (SELECT user_id FROM h0)",
     "cf_rows_only_stale_cells": STALE + " SELECT count(*) AS stale_cells FROM (SELECT item_a AS i FROM ch UNION ALL SELECT item_b FROM ch) WHERE i NOT IN (SELECT item_id FROM mine)",
     "cf_topk_items": base("brandtype", 1) + sims() + TOP,
     "cf_recommend_users": base("brandtype") + sims() + recommend("sum(s)"),
@@ -193,6 +194,7 @@ SQL = {
     "cf_user_cut_forget": base("brandtype", 20).replace(", h AS", ", h1 AS") + (CUT % 20).replace("hc AS", "h AS") + sims() + PAIRS,
     "cf_item_cap": base("brandtype", 20, f"AND CAST('0x' || substr({mark()}, 1, 8) AS BIGINT) < {1 << 31}") + sims() + PAIRS,
     "cf_user_similarity": _turned + sims() + " SELECT item_a AS user_a, item_b AS user_b, c, n_a, n_b, s FROM sim",
+    "cf_user_similarity_capped": _turned.replace("FROM h0)", f"FROM h0 WHERE CAST('0x' || substr({mark()}, 1, 8) AS BIGINT) < {1 << 30})") + sims() + " SELECT item_a AS user_a, item_b AS user_b, c, n_a, n_b, s FROM sim",
     "cf_user_recommend": _turned + sims() + """, near AS (SELECT item_id AS user_id, other_id AS near, s FROM (SELECT *, row_number() OVER (PARTITION BY item_id ORDER BY s DESC, other_id) AS r FROM ways) WHERE r <= 10),
 sc AS (SELECT near.user_id, h0.item_id, round(sum(s), 6) AS score FROM near JOIN h0 ON h0.user_id = near.near GROUP BY ALL), un AS (SELECT * FROM sc WHERE (user_id, item_id) NOT IN (SELECT user_id, item_id FROM h0))
 SELECT user_id, rank, item_id, score FROM (SELECT *, CAST(row_number() OVER (PARTITION BY user_id ORDER BY score DESC, item_id) AS INTEGER) AS rank FROM un) WHERE rank <= 10""",

@@ -42,10 +42,20 @@ def user_rows(rows: DataFrame, ids: list | DataFrame, col: str = "user_id") -> D
     return rows.where(F.col(col).isin(ids))
 
 
+def leaving(rows: DataFrame, n: int, col: str = "user_id", seed: str = SEED) -> DataFrame:
+    """The n users with the least md5 of id and seed, as a table of one column."""
+    order = F.md5(F.concat(F.col(col).cast("string"), F.lit(f"-{seed}")))
+    return rows.select(col).distinct().orderBy(order, col).limit(n)
+
+
 def withdrawals(rows: DataFrame, n: int, col: str = "user_id", seed: str = SEED) -> list:
-    """The n users with the least md5 of id and seed."""
-    ids = rows.select(F.col(col).alias("u")).distinct().orderBy(F.md5(F.concat(F.col("u").cast("string"), F.lit(f"-{seed}"))), "u").limit(n)
-    return [r["u"] for r in ids.collect()]
+    """The same as a list on the driver: for a few requests that are timed or followed one by one."""
+    return [r[0] for r in leaving(rows, n, col, seed).collect()]
+
+
+def without(rows: DataFrame, ids: DataFrame, col: str = "user_id") -> DataFrame:
+    """The rows of all other users."""
+    return rows.join(ids.select(F.col(ids.columns[0]).alias("_id")), rows[col] == F.col("_id"), "left_anti")
 
 
 def order_features(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -102,6 +112,89 @@ def turn_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     return words.groupBy("example_id", "user_id", "label", "feature").agg(F.count(F.lit(1)).alias("value"))
 
 
+#: Attributes of a line: as a column, in SQL, and their values.
+ATTRIBUTES = {
+    "flag": (F.col, "l_returnflag", "l_returnflag", ["A", "N", "R"]),
+    "status": (F.col, "l_linestatus", "l_linestatus", ["F", "O"]),
+    "qty": (lambda c: F.floor((F.col(c) - 1) / 5), "l_quantity", "CAST(floor((l_quantity - 1) / 5) AS BIGINT)", range(10)),
+    "disc": (lambda c: F.round(F.col(c) * 100), "l_discount", "CAST(round(l_discount * 100) AS BIGINT)", range(11)),
+    "tax": (lambda c: F.round(F.col(c) * 100), "l_tax", "CAST(round(l_tax * 100) AS BIGINT)", range(9)),
+    "month": (F.month, "l_shipdate", "month(l_shipdate)", range(1, 13)),
+    "line": (F.col, "l_linenumber", "l_linenumber", range(1, 8)),
+    "year": (F.year, "l_shipdate", "year(l_shipdate)", range(1995, 2002)),
+    "wday": (F.dayofweek, "l_shipdate", "dayofweek(l_shipdate) + 1", range(1, 8)),
+    "day": (F.dayofmonth, "l_shipdate", "day(l_shipdate)", range(1, 32)),
+    "supp": (lambda c: F.col(c) % 16, "l_suppkey", "l_suppkey % 16", range(16)),
+}
+#: Sets of attributes by their number of columns, and numbers that stand before them.
+WIDE_112 = ["status", "qty", "disc", "tax", "month", "line", "year", "wday", "day", "supp"]
+WIDE_54 = ["flag", "qty", "disc", "tax", "line", "year", "wday"]
+MIXED_54 = ["status", "disc", "tax", "month", "year", "wday"]
+NUMBERS = {"l_quantity": 50.0, "l_discount": 0.1, "l_tax": 0.08, "l_extendedprice": 105000.0, "l_linenumber": 7.0, "l_suppkey": 100.0}
+
+
+def attribute(name: str):  # noqa: ANN201
+    """The attribute of a line as text."""
+    make, col, _, values = ATTRIBUTES[name]
+    return make(col).cast("string") if isinstance(values, list) else make(col).cast("bigint").cast("string")
+
+
+def line_onehots(spark: SparkSession, sf_dir: str, names: list[str], label: str) -> DataFrame:
+    """example_id (order), label, feature, value: in how many lines of the order and label the attribute has the value."""
+    bits = F.array(*[F.concat(F.lit(f"{n}="), attribute(n)) for n in names])
+    rows = table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("example_id"), F.col(label).alias("label"), F.explode(bits).alias("feature"))
+    return rows.groupBy("example_id", "label", "feature").agg(F.count(F.lit(1)).alias("value"))
+
+
+def line_onehots_sql(names: list[str], label: str) -> str:
+    """The same as CTE f."""
+    bits = ", ".join(f"'{n}=' || {ATTRIBUTES[n][2]}" for n in names)
+    return f"WITH t AS (SELECT l_orderkey AS example_id, {label} AS label, unnest([{bits}]) AS feature FROM lineitem), f AS (SELECT example_id, label, feature, count(*) AS value FROM t GROUP BY ALL)"
+
+
+def line_vectors(spark: SparkSession, sf_dir: str, names: list[str], numbers: bool = False) -> DataFrame:
+    """vec_id (order: its lines leave together), features and label (return flag) of every line: numbers over their largest value less a half, and one-hots less their mean."""
+    cells = [F.col(c) / F.lit(top) - F.lit(0.5) for c, top in NUMBERS.items()] if numbers else []
+    for n in names:
+        values = ATTRIBUTES[n][3]
+        cells += [F.when(attribute(n) == str(v), 1.0 - 1.0 / len(values)).otherwise(-1.0 / len(values)) for v in values]
+    return table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("vec_id"), F.array(*[c.cast("double") for c in cells]).alias("features"), F.col("l_returnflag").alias("label"))
+
+
+def line_vectors_sql(names: list[str], numbers: bool = False) -> str:
+    """The same as CTE v (vec_id, f, label)."""
+    cells = [f"{c} / {top}::DOUBLE - 0.5::DOUBLE" for c, top in NUMBERS.items()] if numbers else []
+    for n in names:
+        _, _, sql, values = ATTRIBUTES[n]
+        quoted = lambda v: f"'{v}'" if isinstance(v, str) else str(v)
+        cells += [f"CASE WHEN {sql} = {quoted(v)} THEN {1.0 - 1.0 / len(values)!r}::DOUBLE ELSE {-1.0 / len(values)!r}::DOUBLE END" for v in values]
+    return f"v AS (SELECT l_orderkey AS vec_id, [{', '.join(cells)}] AS f, l_returnflag AS label FROM lineitem)"
+
+
+def words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """example_id, label (language), feature, value 1 of each word of each document, one row a word: counts by label and word need no counts by document."""
+    word = F.explode(F.regexp_extract_all(F.lower("text"), F.lit(TOKEN), F.lit(1))).alias("feature")
+    return table(spark, sf_dir, "documents").select(F.col("doc_id").alias("example_id"), F.col("lang").alias("label"), word, F.lit(1).cast("bigint").alias("value"))
+
+
+def document_shares(spark: SparkSession, sf_dir: str, dims: int = 68) -> DataFrame:
+    """vec_id, features, label: the shares of a document's words that fall to each of so many hash buckets, less their mean, and its language. A document without a word has none."""
+    bucket = F.pmod(F.conv(F.substring(F.md5("feature"), 1, 8), 16, 10).cast("bigint"), F.lit(dims))
+    cells = words(spark, sf_dir).groupBy("example_id", "label", bucket.alias("b")).agg(F.count(F.lit(1)).alias("v"))
+    total = cells.groupBy("example_id", "label").agg(F.sum("v").alias("t"), F.map_from_entries(F.collect_list(F.struct("b", "v"))).alias("m"))
+    shares = F.transform(F.sequence(F.lit(0), F.lit(dims - 1)), lambda k: F.coalesce(F.col("m")[k.cast("bigint")], F.lit(0)) / F.col("t") - F.lit(1.0 / dims))
+    return total.select(F.col("example_id").alias("vec_id"), shares.alias("features"), "label")
+
+
+def document_shares_sql(dims: int = 68) -> str:
+    """The same as CTEs up to v (vec_id, f, label)."""
+    word = "CAST('0x' || substr(md5(w), 1, 8) AS BIGINT)"
+    return f"""t AS (SELECT doc_id AS vec_id, lang AS label, unnest(regexp_extract_all(lower(text), '[a-zà-ÿ]+')) AS w FROM documents),
+bk AS (SELECT vec_id, label, {word} % {dims} AS d, count(*) AS n FROM t GROUP BY ALL), tot AS (SELECT vec_id, label, sum(n) AS t FROM bk GROUP BY ALL),
+al0 AS (SELECT vec_id, label, t, d FROM tot, range({dims}) r(d)),
+v AS (SELECT vec_id, label, list(coalesce(n, 0) / t - {1.0 / dims!r}::DOUBLE ORDER BY d) AS f FROM al0 LEFT JOIN bk USING (vec_id, label, d) GROUP BY vec_id, label)"""
+
+
 def onehot_features(spark: SparkSession, sf_dir: str, label: str = "l_returnflag") -> DataFrame:
     """example_id (order), label, feature, value: attribute-value pairs of every line, one each."""
     lines = table(spark, sf_dir, "lineitem")

@@ -306,10 +306,10 @@ def test_gradient_descent_is_dense(spark):
 def test_graph_and_costs(h):
     degree = {r.src: r["count"] for r in deps.cf_edges(h).groupBy("src").count().collect()}
     assert degree == {"a": 3, "b": 1, "c": 3}
-    touched = deps.affected(deps.cf_edges(h), ["b"]).first()
+    touched = deps.affected(deps.cf_edges(h), spark.createDataFrame([("b",)], "user_id string")).first()
     assert (touched.affected, touched.parts) == (1, 5)
     assert deps.plan_forget(0.2, 10, 100) == "forget" and deps.plan_forget(0.9, 10, 100) == "retrain" and deps.plan_forget(0.1, 100, 10) == "retrain"
-    cost = measures.cost_cf(h, ["a"]).first()
+    cost = measures.cost_cf(h, spark.createDataFrame([("a",)], "user_id string")).first()
     assert (cost.count_changes, cost.stored_changes, cost.cells_worst) == (9, 3, 15)
     c = measures.cost_ridge(90, 1, 1000)
     assert c["forget"] == 180 + 8100 * 29 and c["retrain"] == 8_100_000
