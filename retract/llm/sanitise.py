@@ -1,21 +1,27 @@
 """Information-theoretic sanitisation.
 
-Protected entities (addresses, numbers, secrets; see PATTERNS) are replaced by their class. A term near an entity can give
-its class away all the same. How far is estimated from the corpus: with n(t) documents that have the term, n(c) that have an entity of
-the class, n(c, t) in which the term stands at most `reach` tokens from one, and N in all,
+Protected entities are found by pattern (addresses, numbers, secrets, and names behind a title or an introduction; see PATTERNS) and replaced by their class. A term can give
+an entity away all the same. How far is estimated from the corpus: with n(t) documents that have the term, n(c) that have the entity, n(c, t) in which the term stands at most
+`reach` tokens from it, and N in all,
   PMI(c; t) = log(N n(c, t) / (n(c) n(t))),   IC(c) = log(N / n(c)),
-and PMI / IC is the share of the class's information that the term discloses. Near an entity of the class, terms with a share of `generalise` or more
-become [TERM], with `remove` or more they go. Every pair is judged, over all documents and by no fixed number of them: n(c, t) / n(t) is a proportion, and the
+and PMI / IC is the share of the entity's information that the term discloses. This is asked at two levels. For classes (any address, any secret): near an entity of the class, terms with a share of
+`generalise` or more become [TERM], with `remove` or more they go; elsewhere such a term tells nothing. For single entities (this address), which a name or place known only with
+it gives away wherever it stands: those terms are edited in all documents. A single entity counts, as n(c) and n(c, t), in how many different contexts (the tokens that near terms are taken from) it stands, so that copies of a text
+are one piece of evidence, and at least two are needed, since what was seen once is no estimate.
+
+Every pair is judged, over all documents and by no fixed number of them: n(c, t) / n(t) is a proportion, and the
 share that follows from the lower end of its Wilson interval (Z_LOWER) has to reach `generalise`, so what counts is evidence, not the size of the table. A number as `support` asks
 for n(c, t) >= support instead.
 
 Defined cases: a null text stays null, an empty one empty; rows with a null id are treated like any other; repeated rows count each; an empty
-table gives an empty result; texts without an entity are returned unchanged, byte for byte. All columns of the input are kept; the counts are added
+table gives an empty result; texts without an entity and without a term that names one are returned unchanged, byte for byte; of overlapping patterns the first in PATTERNS that begins first counts; a term with the shares of
+several entities is treated by the largest; a text of any length is read whole. All columns of the input are kept; the counts are added
 only by report(), which returns nothing else of the input but the id.
 """
 
 from __future__ import annotations
 
+import hashlib
 import re
 import sys
 from collections.abc import Iterator
@@ -30,6 +36,8 @@ from pyspark.sql import functions as F
 from retract.functions.lineage import cut
 from retract.llm import arrays as A
 
+TITLES = "Mr|Mrs|Ms|Dr|Prof|Herr|Frau|Monsieur|Madame|Mme|Señora?|Doña"
+CAPITAL = r"[A-ZÀ-ÖØ-Þ][^\W\d_]*(?:[-'’][^\W\d_]+)*"
 PATTERNS = {
     "EMAIL": r"[\w.%+\-]+@[\w\-]+(?:\.[\w\-]+)+",
     "SECRET": r"(?<![0-9A-Za-z])(?:[0-9a-fA-F]{32,128}|AKIA[0-9A-Z]{16}|gh[pousr]_[0-9A-Za-z]{30,}|sk-[0-9A-Za-z_\-]{20,}|eyJ[\w\-]{10,}\.[\w\-]{10,}\.[\w\-]{5,})(?![0-9A-Za-z])",
@@ -37,6 +45,7 @@ PATTERNS = {
     "PHONE": r"(?:\+\d{1,3}[ .\-]?)?\(\d{3}\)[ .\-]?\d{3}[ .\-]\d{4}(?!\d)|(?<![\d.\-])(?:\+\d{1,3}[ .\-])?\d{3}[.\-]\d{3}[.\-]\d{4}(?![\d\-])|\+\d{1,3}(?:[ .\-]?\d{2,4}){2,5}(?!\d)",
     "SSN": r"(?<![\d\-])\d{3}-\d{2}-\d{4}(?![\d\-])",
     "CARD": r"(?<![\d.])(?:\d{4}[ \-]){3}\d{1,7}(?!\d)|(?<!\d)\d{13,19}(?!\d)",
+    "NAME": rf"\b(?:(?:{TITLES})\.? |(?:[Mm]y name is|[Ii]ch hei(?:ß|ss)e|[Jj]e m['’]appelle|[Mm]e llamo) )(?:{CAPITAL})(?: {CAPITAL}){{0,2}}",
     "IP": r"(?<![\d.])(?:(?:25[0-5]|2[0-4]\d|1?\d?\d)\.){3}(?:25[0-5]|2[0-4]\d|1?\d?\d)(?!\.?\d)",
 }
 ENTITY = re.compile("|".join(f"(?P<{k}>{p})" for k, p in PATTERNS.items()))
@@ -45,7 +54,7 @@ TOKEN = re.compile(r"[a-z0-9_\u0080-\U0010ffff]+")
 
 
 def hint() -> str:
-    r"""An RE2 pattern that every text with an entity matches: each alternative of PATTERNS needs an @, a decimal digit of any script (as \d has them here, not as RE2 has), 32 hexadecimal letters, or the literal start of a key."""
+    r"""An RE2 pattern that every text with an entity matches: each alternative of PATTERNS needs an @, a decimal digit of any script (as \d has them here, not as RE2 has), 32 hexadecimal letters, the literal start of a key, or a title or introduction."""
     digits: list[list[int]] = []
     for c in range(sys.maxunicode + 1):
         if chr(c).isdecimal():
@@ -53,7 +62,7 @@ def hint() -> str:
                 digits[-1][1] = c
             else:
                 digits.append([c, c])
-    return "[@" + "".join(rf"\x{{{a:x}}}-\x{{{b:x}}}" for a, b in digits) + "]|AKIA|gh[pousr]_|sk-|eyJ|[a-fA-F]{32}"
+    return "[@" + "".join(rf"\x{{{a:x}}}-\x{{{b:x}}}" for a, b in digits) + f"]|AKIA|gh[pousr]_|sk-|eyJ|[a-fA-F]{{32}}|(?:{TITLES})\\.? [A-ZÀ-ÖØ-Þ]|y name is |ch hei(?:ß|ss)e |e m['’]appelle |e llamo "
 
 
 HINT = hint()
@@ -68,10 +77,22 @@ def entities(text: str) -> list[tuple[int, int, str]]:
     return [(m.start(), m.end(), m.lastgroup) for m in ENTITY.finditer(text)]
 
 
-def near_terms(text: str, found: list[tuple[int, int, str]], reach: int) -> Iterator[tuple[str, str, int, int]]:
-    """Class, term, start, end of the tokens outside entities that stand at most `reach` tokens from one."""
-    low = text.lower() if len(text.lower()) == len(text) else "".join(c.lower() if len(c.lower()) == 1 else c for c in text)
-    for k, (start, end, kind) in enumerate(found):
+def lowered(text: str) -> str:
+    """Lower case, letter by letter where that would change the length."""
+    low = text.lower()
+    return low if len(low) == len(text) else "".join(c.lower() if len(c.lower()) == 1 else c for c in text)
+
+
+def value_of(text: str, entity: tuple[int, int, str]) -> str:
+    """A single entity's name as a kind: its class and its letters and digits."""
+    start, end, kind = entity
+    return f"={kind}:" + "".join(c for c in text[start:end].lower() if c.isalnum() or c in "@.")
+
+
+def near_terms(text: str, found: list[tuple[int, int, str]], reach: int) -> Iterator[tuple[int, str, int, int, str]]:
+    """Number of the entity, term, start, end, and the entity's context as a hash, of the tokens outside entities that stand at most `reach` tokens from one."""
+    low = lowered(text)
+    for k, (start, end, _) in enumerate(found):
         left = found[k - 1][1] if k else 0
         right = found[k + 1][0] if k + 1 < len(found) else len(text)
         span = 40
@@ -86,28 +107,34 @@ def near_terms(text: str, found: list[tuple[int, int, str]], reach: int) -> Iter
             after.append((m.group(), m.start(), m.end()))
             if len(after) == reach:
                 break
-        for word, a, b in before[-reach:] + after:
-            yield kind, word, a, b
+        line = [*before[-reach:], ("", start, end), *after]
+        place = hashlib.blake2b(" ".join(w for w, _, _ in line).encode(), digest_size=8).hexdigest()
+        for word, a, b in line:
+            yield k, word, a, b, place  # the entity itself has the term ''
 
 
 def contexts(batches: Iterator[pa.RecordBatch], reach: int) -> Iterator[pa.RecordBatch]:
-    """kind, term, n: documents with the class (term ''), with the term near the class, and all (kind '')."""
+    """kind, term, n, place: documents with the class (term ''), with the term near the class, and all (kind ''); and for single entities, one row for each context of the entity, alone (term '') and with a term."""
     for b in batches:
-        counts: dict[tuple[str, str], int] = {("", ""): b.num_rows}
+        counts: dict[tuple[str, str, str | None], int] = {("", "", None): b.num_rows}
         texts = b.column("text")
         for i in hinted(texts).tolist():
             text = texts[i].as_py()
             if found := entities(text):
-                for pair in {(k, "") for _, _, k in found} | {(k, w) for k, w, _, _ in near_terms(text, found, reach)}:
-                    counts[pair] = counts.get(pair, 0) + 1
-        yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in counts]), pa.array([w for _, w in counts]), pa.array(list(counts.values()), pa.int64())], ["kind", "term", "n"])
+                mine = set()
+                for k, w, _, _, place in near_terms(text, found, reach):
+                    mine |= {(found[k][2], w, None), (value_of(text, found[k]), w, place)}
+                for key in mine:
+                    counts[key] = counts.get(key, 0) + 1
+        columns = [pa.array(x, pa.string()) for x in zip(*counts)]
+        yield pa.RecordBatch.from_arrays([*columns[:2], pa.array(list(counts.values()), pa.int64()), columns[2]], ["kind", "term", "n", "place"])
 
 
 def with_hash(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """kind, term, n and the hash that the term has as a token."""
+    """kind, term, n, n_kind and the hash that the term has as a token."""
     for b in batches:
         hashes = A.signed(A.tokens(*A.text_bytes(b.column("term")))[0])
-        yield pa.RecordBatch.from_arrays([b.column("kind"), b.column("term"), b.column("n"), pa.array(hashes)], ["kind", "term", "both", "term_hash"])
+        yield pa.RecordBatch.from_arrays([b.column("kind"), b.column("term"), b.column("n"), b.column("n_kind"), pa.array(hashes)], ["kind", "term", "both", "n_kind", "term_hash"])
 
 
 def document_counts(texts: DataFrame, known: np.ndarray) -> DataFrame:
@@ -143,17 +170,17 @@ def disclosing(docs: DataFrame, reach: int = 10, support: int | None = None, gen
     """Share of the class's information for each (class, term) that surely has at least the share `generalise`, or with a number as support, that has it
     and the support. Pairs stay in Spark; the driver gets the hashes of the terms that can reach it whatever n(t) is, terms_a_pass (8 MB) for one pass over the texts, and the result."""
     texts = A.bounded(docs).select(F.col(text_col).cast("string").alias("text"))
-    rows = cut(texts.mapInArrow(lambda it: contexts(it, reach), "kind string, term string, n bigint").groupBy("kind", "term").agg(F.sum("n").alias("n")))
-    whole = {r["kind"]: r["n"] for r in rows.where("term = ''").collect()}
-    total = whole.pop("", 0)
-    of_kind = {k: n for k, n in whole.items() if n < total}
-    if not of_kind:
-        return {}
-    n_kind = F.create_map(*[F.lit(x) for kn in of_kind.items() for x in kn])[F.col("kind")]
-    ic = F.log(F.lit(total) / n_kind)
-    both, n = F.col("both"), F.col("n")
-    may = 1 + F.log(wilson_lower(F.col("n"), F.col("n"))) / ic >= generalise if support is None else F.col("n") >= support
-    pairs = rows.where(F.col("term") != "").where(n_kind.isNotNull() & may).mapInArrow(with_hash, "kind string, term string, both bigint, term_hash bigint")
+    seen = texts.mapInArrow(lambda it: contexts(it, reach), "kind string, term string, n bigint, place string")
+    places = F.when(F.col("kind").startswith("="), F.countDistinct("place")).otherwise(F.sum("n"))
+    rows = cut(seen.groupBy("kind", "term").agg(places.alias("n")))
+    total = rows.where("kind = ''").agg(F.coalesce(F.max("n"), F.lit(0))).first()[0]
+    whole = rows.where((F.col("term") == "") & (F.col("kind") != "") & (F.col("n") < total)).select(F.col("kind").alias("_kind"), F.col("n").alias("n_kind"))
+    whole = whole.where(~F.col("_kind").startswith("=") | (F.col("n_kind") >= 2))
+    met = rows.where("term != ''").join(whole, F.col("kind") == F.col("_kind"))
+    ic, both, n, n_kind = F.log(F.lit(total) / F.col("n_kind")), F.col("both"), F.col("n"), F.col("n_kind")
+    may = 1 + F.log(wilson_lower(n, n)) / ic >= generalise if support is None else n >= support
+    may = may & (~F.col("kind").startswith("=") | (n >= 2))
+    pairs = cut(met.where(may).select("kind", "term", "n", "n_kind").mapInArrow(with_hash, "kind string, term string, both bigint, n_kind bigint, term_hash bigint"))
     known = np.unique(pairs.select("term_hash").distinct().toArrow()["term_hash"].to_numpy().view(np.uint64))
     if not len(known):
         return {}
@@ -164,17 +191,47 @@ def disclosing(docs: DataFrame, reach: int = 10, support: int | None = None, gen
     return {(r["kind"], r["term"]): r["share"] for r in pairs.where(sure >= generalise).select("kind", "term", share.alias("share")).collect()}
 
 
-def sanitised_text(text: str, shares: dict[tuple[str, str], float], reach: int, remove: float) -> tuple[str, int, int]:
+def named_terms(shares: dict[tuple[str, str], float]) -> dict[str, float]:
+    """The terms that give a single entity away, with their largest share."""
+    out: dict[str, float] = {}
+    for (kind, term), share in shares.items():
+        if kind.startswith("="):
+            out[term] = max(share, out.get(term, 0.0))
+    return out
+
+
+def holders(column: pa.Array, terms: np.ndarray) -> np.ndarray:
+    """Rows whose lower-cased text has one of the terms, given as sorted hashes."""
+    if not len(terms):
+        return np.zeros(0, np.int64)
+    data, offsets = A.text_bytes(pc.utf8_lower(column.cast(pa.large_string())))
+    found = []
+    for i, j in A.slices(offsets):
+        h, text, _, _ = A.tokens(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
+        place = np.minimum(np.searchsorted(terms, h), len(terms) - 1)
+        found.append(np.unique(text[terms[place] == h]) + i)
+    return np.concatenate(found) if found else np.zeros(0, np.int64)
+
+
+def sanitised_text(text: str, shares: dict[tuple[str, str], float], reach: int, remove: float, named: dict[str, float] | None = None) -> tuple[str, int, int]:
     """The text without what it must not disclose, and how many entities and terms it had."""
     found = entities(text)
-    if not found:
+    named = named_terms(shares) if named is None else named
+    if not found and not named:
         return text, 0, 0
     edits = {(a, b): f"[{k}]" for a, b, k in found}
-    if shares:
-        for kind, term, a, b in near_terms(text, found, reach):
-            share = shares.get((kind, term))
-            if share is not None:
+    if shares and found:
+        for k, term, a, b, _ in near_terms(text, found, reach):
+            share = shares.get((found[k][2], term))
+            if share is not None and term:
                 edits[a, b] = "" if share >= remove or edits.get((a, b)) == "" else "[TERM]"
+    if named:
+        for m in TOKEN.finditer(lowered(text)):
+            share = named.get(m.group())
+            if share is not None and not any(a < m.end() and m.start() < b for a, b, _ in found):
+                edits[m.span()] = "" if share >= remove or edits.get(m.span()) == "" else "[TERM]"
+    if not edits:
+        return text, 0, 0
     out, at = [], 0
     for (a, b), new in sorted(edits.items()):
         if a >= at:
@@ -190,14 +247,30 @@ def replaced(column: pa.Array, rows: list[int], values: list) -> pa.Array:
     return pc.replace_with_mask(column, pa.array(mask), pa.array(values, column.type))
 
 
+class Rewriter:
+    """What a worker needs to sanitise texts, made once a worker from what disclosing() found."""
+
+    def __init__(self, shares: dict[tuple[str, str], float], reach: int, remove: float):
+        self.shares, self.reach, self.remove, self.named = shares, reach, remove, named_terms(shares)
+        words = pa.array(sorted(self.named), pa.string())
+        self.hashes = np.unique(A.tokens(*A.text_bytes(words))[0]) if len(words) else np.zeros(0, np.uint64)
+
+    def changed(self, texts: pa.Array) -> dict[int, tuple[str, int, int]]:
+        """New text, entities and terms of the rows that have any, by ascending row."""
+        rows = np.union1d(hinted(texts), holders(texts, self.hashes))
+        new = {i: sanitised_text(texts[i].as_py(), self.shares, self.reach, self.remove, self.named) for i in rows.tolist()}
+        return {i: x for i, x in new.items() if x[1] or x[2]}
+
+
 def sanitised(docs: DataFrame, reach: int = 10, support: int | None = None, generalise: float = 0.8, remove: float = 0.95, text_col: str = "text", chars_col: str | None = None) -> DataFrame:
     """docs with sanitised texts; chars_col, if given, gets the new length of each changed text."""
     shared = docs.sparkSession.sparkContext.broadcast(disclosing(docs, reach, support, generalise, text_col))
 
     def rewrite(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rewriter = Rewriter(shared.value, reach, remove)
         for b in batches:
             at, texts = b.schema.get_field_index(text_col), b.column(b.schema.get_field_index(text_col))
-            new = {i: x[0] for i in hinted(texts).tolist() if (x := sanitised_text(texts[i].as_py(), shared.value, reach, remove))[1]}
+            new = {i: x[0] for i, x in rewriter.changed(texts).items()}
             if new:
                 columns = list(b.columns)
                 columns[at] = replaced(texts, list(new), list(new.values()))
@@ -215,13 +288,14 @@ def report(docs: DataFrame, reach: int = 10, support: int | None = None, general
     shared = docs.sparkSession.sparkContext.broadcast(disclosing(docs, reach, support, generalise, text_col))
 
     def rewrite(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rewriter = Rewriter(shared.value, reach, remove)
         for b in batches:
             texts, n, m = b.column("text"), np.zeros(b.num_rows, np.int32), np.zeros(b.num_rows, np.int32)
-            new = {}
-            for i in hinted(texts).tolist():
-                new[i], n[i], m[i] = sanitised_text(texts[i].as_py(), shared.value, reach, remove)
+            new = rewriter.changed(texts)
+            for i, (_, n[i], m[i]) in new.items():
+                pass
             if new:
-                texts = replaced(texts, list(new), list(new.values()))
+                texts = replaced(texts, list(new), [x[0] for x in new.values()])
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), texts, pa.array(n), pa.array(m)], ["doc_id", "text", "n_entities", "n_terms"])
 
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(rewrite, f"doc_id {dict(docs.dtypes)[id_col]}, text string, n_entities int, n_terms int")
