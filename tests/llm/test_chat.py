@@ -18,6 +18,7 @@ def model(spark):
 
 
 def test_viterbi_is_the_best_of_all_paths(model):
+    model = model[0]
     start, step, sees = model
     r = np.random.default_rng(3)
     for n in (1, 2, 4):
@@ -56,3 +57,36 @@ def test_untrained_model_uses_explicit_markers(spark):
     assert C.turns_of(["User: a\nAssistant: b\nc"], model)[0] == [("user", "a"), ("assistant", "b\nc")]
     odd = spark.createDataFrame([(1, 0, None, None), (1, 0, "robot", "x"), (1, None, "user", "y")], SCHEMA)
     assert C.transcripts(odd).count() == 1
+
+
+@pytest.mark.parametrize("left_out", C.MARKED_STYLES)
+def test_styles_and_conversations_held_out(spark, small, left_out):
+    """Trained on given conversations in the other styles, read on conversations of other roles' order and length in the style that was left out."""
+    model = C.train(spark.read.parquet(f"{small}/conversations.parquet"), [s for s in C.MARKED_STYLES if s != left_out])
+    talks = [[{"role": r, "text": x} for r, x in t] for t in (
+        [("user", "What is new?"), ("assistant", "Not much.\n\nOr is there?\nI see."), ("user", "Fine\nthen"), ("assistant", "ok")],
+        [("user", "a"), ("assistant", "b"), ("user", "c"), ("assistant", "d"), ("user", "e?")],
+        [("system", "You help."), ("user", "long " * 50), ("assistant", "short")],
+    )]
+    got = C.turns_of([C.styled(t, left_out)[0] for t in talks], model)
+    assert got == [[(x["role"], x["text"].strip()) for x in t] for t in talks]
+
+
+def test_unmarked_and_other_transcripts(spark, small):
+    model = C.train(spark.read.parquet(f"{small}/conversations.parquet"))
+    turns = lambda text: C.turns_of([text], model)[0]
+    assert turns("USER - hello\nBOT - hi there") == [("user", "hello"), ("assistant", "hi there")]
+    assert turns("> hi\nSure\n> printer\nTurn it off\nand on") == [("user", "hi"), ("assistant", "Sure"), ("user", "printer"), ("assistant", "Turn it off\nand on")]
+    assert turns("Agent: good day\nCaller: my line is dead\nAgent: I see") == [("assistant", "good day"), ("user", "my line is dead"), ("assistant", "I see")]
+    long = "Anna Maria von Au: one\nBernd: two\nAnna Maria von Au: three"
+    assert [r for r, _ in turns(long)] == ["user", "assistant", "user"]
+    paragraphs = turns("Hello, are you there?\n\nYes.\n\nWhat now?\n\nNothing.")
+    assert [x for _, x in paragraphs] == ["Hello, are you there?", "Yes.", "What now?", "Nothing."] and [r for r, _ in paragraphs] == ["user", "assistant"] * 2
+
+
+def test_ids_of_other_types_and_clashing_columns(spark, model):
+    rows = [(f"c{c}", t, r, x, 1, "k") for c, t, r, x in many()]
+    df = spark.createDataFrame(rows, "conv_id string, turn bigint, role string, text string, turns int, rendered string")
+    got = C.parsed(C.transcripts(df), model)
+    assert sorted((r.conv_id, r.turn, r.role, r.text) for r in got.collect()) == sorted((c, t, r, x.strip()) for c, t, r, x, *_ in rows)
+    assert got.columns == ["conv_id", "turn", "role", "text", "rendered"]
