@@ -7,8 +7,8 @@ length class, whether it ends as a question, and whether a blank line stands bef
 later one. Transition and emission probabilities are counts over labelled conversations, smoothed by `SMOOTH` and pooled over the roles for later lines, gathered in one aggregation whose
 result has a few hundred rows whatever the data. Viterbi's algorithm runs for all transcripts of a batch line by line.
 
-There are two such models, of one form: one learnt from the conversations in styles with speaker marks, one in styles without (quoted lines and answers; paragraphs). A transcript is read by the second if no
-line of it has a speaker mark.
+There are three such models, of one form, learnt from the conversations in styles with speaker marks, as quoted lines and answers, and as bare paragraphs. A transcript is read by the first if a line of it has a
+speaker mark, else by the second if one is quoted, else by the third.
 
 A turn begins where the best path enters a first-line state; the marker is cut off, the text stripped of outer white space, and the turn
 rendered as <|role|>, text, <|end|> on lines of their own.
@@ -44,20 +44,20 @@ MARKER = re.compile(
 USUAL_NAME = re.compile(r"[^ ]{1,25}( [^ ]{1,25})?")
 QUOTE = re.compile(r">[ \t]+")
 MARKS = ("none", "blank", "system", "user", "assistant", "speaker1", "speaker2", "speaker3", "quote", "reply")
-MARKED_STYLES, UNMARKED_STYLES = range(7), range(7, 9)
+MARKED_STYLES, QUOTED_STYLES, BARE_STYLES = range(7), range(7, 8), range(8, 9)
 SHAPES = 12
 STATES = 2 * len(ROLES)  # 2 r: first line of a turn of role r; 2 r + 1: a later line
 SYMBOLS = len(MARKS) * SHAPES
-SMOOTH = 0.05
+SMOOTH, BACK_OFF = 0.05, 2.0
 
 
-def observed(text: str) -> tuple[list[str], np.ndarray, list[int], bool]:
-    """Lines, their symbols, where the text begins behind the marker, and whether any line has a speaker mark."""
+def observed(text: str) -> tuple[list[str], np.ndarray, list[int], int]:
+    """Lines, their symbols, where the text begins behind the marker, and which model is to read them."""
     lines, names, after_blank = text.split("\n"), {}, False
     symbols, cuts = np.empty(len(lines), np.int16), [0] * len(lines)
     found = [MARKER.match(line) for line in lines]
     times = Counter(m.group("name").lower() for m in found if m and m.group("name"))
-    marked, quoted = False, False
+    family, quoted = 2, False
     for n, (line, m) in enumerate(zip(lines, found)):
         bare = line.strip()
         mark = 0 if bare else 1
@@ -66,9 +66,9 @@ def observed(text: str) -> tuple[list[str], np.ndarray, list[int], bool]:
             word = name is None and next(w for w in m.groups() if w).lower()
             if word or times[name.lower()] > 1 or USUAL_NAME.fullmatch(name):
                 mark = MARKS.index(ROLE_OF[word]) if word else 5 + min(2, names.setdefault(name.lower(), len(names)))
-                cuts[n], marked = m.end(), True
+                cuts[n], family = m.end(), 0
         elif bare and (m := QUOTE.match(line)):
-            mark, cuts[n] = 8, m.end()
+            mark, cuts[n], family = 8, m.end(), min(family, 1)
         elif bare and quoted:
             mark = 9
         quoted = mark == 8
@@ -76,7 +76,7 @@ def observed(text: str) -> tuple[list[str], np.ndarray, list[int], bool]:
         shape = (0 if size < 40 else 1 if size < 160 else 2) + 3 * bare.endswith(("?", "؟", "？")) + 6 * after_blank
         symbols[n] = mark * SHAPES + shape
         after_blank = not bare
-    return lines, symbols, cuts, marked
+    return lines, symbols, cuts, family
 
 
 def styled(turns: list[dict], style: int) -> tuple[str, list[int]]:
@@ -128,10 +128,10 @@ def transcripts(conversations: DataFrame) -> DataFrame:
 Model = tuple[np.ndarray, np.ndarray, np.ndarray]
 
 
-def train(conversations: DataFrame, marked: Iterable[int] = MARKED_STYLES, unmarked: Iterable[int] = UNMARKED_STYLES) -> tuple[Model, Model]:
-    """The models for transcripts with and without speaker marks: logarithms of start, transition and emission probabilities, from the counts of all labelled conversations, each in
+def train(conversations: DataFrame, marked: Iterable[int] = MARKED_STYLES) -> tuple[Model, Model, Model]:
+    """The models for transcripts with speaker marks, with quoted lines, and with neither: logarithms of start, transition and emission probabilities, from the counts of all labelled conversations, each in
     all given styles."""
-    families = tuple(marked), tuple(unmarked)
+    families = tuple(marked), tuple(QUOTED_STYLES), tuple(BARE_STYLES)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total: Counter = Counter()
@@ -151,7 +151,7 @@ def train(conversations: DataFrame, marked: Iterable[int] = MARKED_STYLES, unmar
     counts: dict = {}
     for r in assembled(conversations).mapInArrow(count, "what string, x int, y int, n bigint").groupBy("what", "x", "y").agg(F.sum("n").alias("n")).collect():
         counts[r["what"], r["x"], r["y"]] = r["n"]
-    return tuple(estimated({(w[:-1], x, y): n for (w, x, y), n in counts.items() if w[-1] == str(k)}) for k in (0, 1))
+    return tuple(estimated({(w[:-1], x, y): n for (w, x, y), n in counts.items() if w[-1] == str(k)}) for k in range(3))
 
 
 def estimated(counts: dict[tuple[str, int, int], int]) -> Model:
@@ -161,6 +161,8 @@ def estimated(counts: dict[tuple[str, int, int], int]) -> Model:
             start[y] += n
         else:
             (step if what == "step" else sees)[x, y] += n
+    cells = sees.reshape(STATES, len(MARKS) * 2, SHAPES // 2)  # BACK_OFF lines more a state, of its marks and blanks before, but of any length and ending: what was never seen in one shape may have been in others
+    sees = (cells + BACK_OFF * cells.sum(2, keepdims=True) / cells.sum((1, 2), keepdims=True) / (SHAPES // 2)).reshape(STATES, SYMBOLS)
     inside = np.arange(1, STATES, 2)  # later lines are pooled over the roles, or a long turn would drift to the role with the longest ones
     sees[inside] = sees[inside].mean(0)
     for k in (0, 1):  # from a first line, from a later line
@@ -223,12 +225,12 @@ def viterbi(symbols: list[np.ndarray], model: Model) -> list[np.ndarray]:
     return out
 
 
-def turns_of(texts: list[str | None], models: tuple[Model, Model]) -> list[list[tuple[str, str]]]:
+def turns_of(texts: list[str | None], models: tuple[Model, Model, Model]) -> list[list[tuple[str, str]]]:
     """Role and text of the turns of each transcript."""
-    seen = [observed(t) if t and t.strip() else ([], np.zeros(0, np.int16), [], True) for t in texts]
+    seen = [observed(t) if t and t.strip() else ([], np.zeros(0, np.int16), [], 0) for t in texts]
     paths: list[np.ndarray] = [np.zeros(0, np.int8)] * len(texts)
-    for marked, model in zip((True, False), models):
-        at = [i for i, x in enumerate(seen) if x[3] == marked]
+    for family, model in enumerate(models):
+        at = [i for i, x in enumerate(seen) if x[3] == family]
         for i, path in zip(at, viterbi([seen[i][1] for i in at], model)):
             paths[i] = path
     out = []
@@ -247,7 +249,7 @@ def rendered(role: str, text: str) -> str:
     return f"<|{role}|>\n{text}\n<|end|>"
 
 
-def parsed(raw: DataFrame, model: tuple[Model, Model], id_col: str = "conv_id", text_col: str = "text") -> DataFrame:
+def parsed(raw: DataFrame, model: tuple[Model, Model, Model], id_col: str = "conv_id", text_col: str = "text") -> DataFrame:
     """conv_id, turn, role, text, rendered: the turns of each transcript."""
     shared = raw.sparkSession.sparkContext.broadcast(model)
 
