@@ -1,14 +1,14 @@
 """Forgetting against retraining, and one batch of 100 withdrawals on growing numbers of workers.
 
 python bench/withdrawals.py [SF_DIR] prints a table of median, p10 and p90 seconds over 20 users for each model and workload: kernel (one thread, model in
-memory), retraining the kernel's model from data in memory, and the speed-up. python bench/withdrawals.py SF_DIR workers 1 2 4 8 times the Spark batch
-removal of 100 users from a model kept as files in separate sessions.
+memory), retraining the kernel's model from data in memory, and the speed-up. python bench/withdrawals.py SF_DIR stored times the same withdrawals from models stored as files, with check and publication, against learning and
+storing anew, in Spark. python bench/withdrawals.py SF_DIR workers 1 2 4 8 times the batch
+removal of 100 users from each of the three stored CF models in separate sessions, with check and publication.
 """
 
 from __future__ import annotations
 
 import json
-import subprocess
 import sys
 import time
 from pathlib import Path
@@ -59,7 +59,7 @@ def kernels(sf: str) -> None:
         ids = users_of(np.array(list(per)))
         line(name, timed(lambda u: model.forget(per[u]), ids), [again] * 3)
         del model
-    lines = T.line_features(s, sf).select("features", "y").limit(600_000).toPandas()
+    lines = T.line_features(s, sf).select("features", "y").toPandas()
     x90, y90 = np.stack(lines["features"]), lines["y"].to_numpy()
     orders = T.order_features(s, sf).toPandas()
     x8, y8 = orders[[f"f{k}" for k in range(8)]].to_numpy(float), orders["y"].to_numpy(float)
@@ -87,36 +87,32 @@ def kernels(sf: str) -> None:
     line("multinomial NB, lines binarised", timed(lambda i: model.forget(at[i], one[: len(at[i])], label[i]), users_of(np.arange(len(b)))), retrain)
 
 
-def one(sf: str, workers: int) -> None:
-    """Seconds to apply 100 withdrawals to counts kept as files: delta, check, publish."""
-    import tempfile
-
-    from retract.operators import cf, zset
-    from retract.operators.state import StateStore
+def kept(sf: str, people: int = 20) -> None:
+    """Stored models in Spark: one withdrawal after another against learning and storing anew, by the reported protocol."""
+    from retract.operators import measures
+    from retract.plans import workloads
     from retract.sources import tables as T
 
-    s = session(workers)
+    s = session()
     s.sparkContext.setLogLevel("ERROR")
-    h = T.interactions(s, sf, "brandtype").persist()
-    ids = T.withdrawals(h, 100)
-    store = StateStore(s, tempfile.mkdtemp(), ["item_a", "item_b"], "c", 8)
-    store.write_base(cf.cooccurrences(h))
-    own = s.createDataFrame(T.user_rows(h, ids).toPandas()).persist()
-    own.count()
-    took = []
-    for _ in range(20):
-        t = time.perf_counter()
-        store._read(store.manifest()).unionByName(zset.delta(cf.pairs(own).select("item_a", "item_b"), -1).withColumnRenamed("diff", "c")).groupBy("item_a", "item_b").agg({"c": "sum"}).count()
-        took.append(time.perf_counter() - t)
-    print(json.dumps({"workers": workers} | {k: round(v, 3) for k, v in quantiles(took).items() if k in ("p10", "median", "p90")}), flush=True)
+    print("| stored model | forget median, s | p10 | p90 | below 1 s | learn and store anew median, s | times faster |\n|-|-|-|-|-|-|-|")
+    for name, (model, df, key) in workloads.stored_models(s, sf).items():
+        model.learn(df)
+        ids = T.withdrawals(df, people, key)
+        f = measures.measure_forget(model, df, ids, key)
+        fresh = workloads.stored_models(s, sf)[name][0]
+        r = measures.measure_retrain(fresh.learn, df, ids[:3], key)
+        print(f"| {name} | {f['median']:.2f} | {f['p10']:.2f} | {f['p90']:.2f} | {f['under_second']:.2f} | {r['median']:.2f} | {measures.speedup(f, r)['times']:.1f} |", flush=True)
 
 
 if __name__ == "__main__":
     where = sys.argv[1] if len(sys.argv) > 1 else "/root/testdata/sf0.1"
     if len(sys.argv) > 3 and sys.argv[2] == "workers":
-        for n in sys.argv[3:]:
-            subprocess.run([sys.executable, __file__, where, "one", n], check=True)
-    elif len(sys.argv) > 3:
-        one(where, int(sys.argv[3]))
+        from retract.operators.measures import measure_scaling
+
+        for row in measure_scaling(where, ("brandtype", "tokens", "parts"), [int(n) for n in sys.argv[3:]]):
+            print(json.dumps(row), flush=True)
+    elif len(sys.argv) > 2 and sys.argv[2] == "stored":
+        kept(where)
     else:
         kernels(where)

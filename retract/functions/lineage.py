@@ -7,10 +7,16 @@ import tempfile
 from pyspark.sql import DataFrame
 
 
+class NoSharedFolderError(RuntimeError):
+    """A cluster without a folder that all its machines see."""
+
+
 def shared_folder(spark) -> str:  # noqa: ANN001
-    """The folder in spark.checkpoint.dir. Only where it is unset, as in tests, a temporary one is made and set."""
+    """The folder in spark.checkpoint.dir. Where it is unset, one machine (local[...]), as in tests, gets a temporary one; on a cluster that would lose what is cut, so it is an error."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise NoSharedFolderError("set spark.checkpoint.dir to a folder that all machines of the cluster share")
         folder = tempfile.mkdtemp(prefix="shared-")
         spark.sparkContext.setCheckpointDir(folder)
     return folder

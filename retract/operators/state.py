@@ -122,8 +122,10 @@ class StateStore(Manifests):
             return None
         name, buckets = self._write(zset.consolidate(change, self.keys), "delta")
         segment = {"segment": name, "buckets": buckets}
+        m = self.manifest()
+        segment["checked"] = m["version"]
         try:
-            self._check(self.manifest(), request, segment)
+            self._check(m, request, segment)
         except zset.NegativeCountError:
             self.discard(segment)
             raise
@@ -132,12 +134,10 @@ class StateStore(Manifests):
     def publish(self, request: str, segment: dict | None) -> dict:
         if segment is None:
             return self.manifest()
-        first = self.manifest()["version"]
-
         def step(m: dict) -> dict:
             if request in m["requests"]:
                 return m
-            if m["version"] != first:
+            if m["version"] != segment["checked"]:
                 self._check(m, request, segment)
             return {**m, "deltas": [*m["deltas"], segment], "requests": [*m["requests"], request]}
 

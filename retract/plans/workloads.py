@@ -172,9 +172,9 @@ def stored_ridge(s, d):  # noqa: ANN001, ANN201
 # Measures
 
 
-def withdrawals_measured(s, d, people=5, repeats=2):  # noqa: ANN001, ANN201
+def withdrawals_measured(s, d, people=3, repeats=1):  # noqa: ANN001, ANN201
     """model, what (forget or retrain), p10, median, p90 seconds, shares below a second and a millisecond, times faster and whole orders: each stored model forgets people one
-    after another and is learnt and stored again without them. The reported protocol has 20 people; bench.py measures that."""
+    after another and is learnt and stored again without them. The reported protocol has 20 people; bench/withdrawals.py measures that."""
     rows = []
     for name, (model, df, key) in stored_models(s, d).items():
         model.learn(df)

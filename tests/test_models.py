@@ -306,10 +306,10 @@ def test_gradient_descent_is_dense(spark):
 def test_graph_and_costs(h):
     degree = {r.src: r["count"] for r in deps.cf_edges(h).groupBy("src").count().collect()}
     assert degree == {"a": 3, "b": 1, "c": 3}
-    touched = deps.affected(deps.cf_edges(h), spark.createDataFrame([("b",)], "user_id string")).first()
+    touched = deps.affected(deps.cf_edges(h), h.sparkSession.createDataFrame([("b",)], "user_id string")).first()
     assert (touched.affected, touched.parts) == (1, 5)
     assert deps.plan_forget(0.2, 10, 100) == "forget" and deps.plan_forget(0.9, 10, 100) == "retrain" and deps.plan_forget(0.1, 100, 10) == "retrain"
-    cost = measures.cost_cf(h, spark.createDataFrame([("a",)], "user_id string")).first()
+    cost = measures.cost_cf(h, h.sparkSession.createDataFrame([("a",)], "user_id string")).first()
     assert (cost.count_changes, cost.stored_changes, cost.cells_worst) == (9, 3, 15)
     c = measures.cost_ridge(90, 1, 1000)
     assert c["forget"] == 180 + 8100 * 29 and c["retrain"] == 8_100_000
@@ -350,3 +350,126 @@ def test_stable_moments_keep_their_digits(spark):
         n, mean, var = got[label, k]
         assert n == len(left) and abs(mean - left.mean()) < 1e-6 and abs(var - left.var()) < 1e-5
     assert nb.StableGNB.learn(rows).forget(rows).parameters().count() == 0
+
+
+def ridge_rows(spark, n=60, d=3, extra=()):
+    r = np.random.default_rng(5)
+    x = r.normal(size=(n, d))
+    data = [(i, i % 7, x[i].tolist(), float(x[i] @ np.arange(1, d + 1) + r.normal())) for i in range(n)]
+    return spark.createDataFrame([*data, *extra], "row_key bigint, user_id bigint, features array<double>, y double")
+
+
+def test_ridge_strategies_are_followed_whatever_the_rows(spark):
+    df = ridge_rows(spark)
+    model = ridge.RidgeModel.learn(df)
+    own, rest = df.where("user_id = 2"), df.where("user_id != 2")
+    n, want = own.count(), ridge.RidgeModel.learn(rest).w
+    assert n > len(want)
+    one, whole, auto = (model.forget(own, strategy=s) for s in ("rank1", "refactor", "auto"))
+    assert (one.rank1_updates, one.refactors) == (n, 0) and (whole.rank1_updates, whole.refactors) == (0, 1) == (auto.rank1_updates, auto.refactors)
+    assert all(np.allclose(m.w, want, atol=1e-9) for m in (one, whole, auto))
+    assert model.forget(df.where("row_key = 4")).rank1_updates == 1
+    assert np.allclose(one.partial_fit(own, strategy="rank1").w, model.w) and one.partial_fit(own, strategy="rank1").rank1_updates == 2 * n
+    assert model.forget(df.limit(0), strategy="rank1") is model and model.forget(df.limit(0)) is model and model.forget(df.limit(0), strategy="refactor") is model
+    many = ridge.RidgeModel.learn(df).forget(df.where("row_key < 59"), strategy="rank1")
+    assert many.rank1_updates == 59 and many.health()["orthogonality"] < 1e-9
+    with pytest.raises(ridge.TooManyRemovedError):
+        many.forget(df)
+
+
+def test_ridge_nulls_and_empty_tables(spark):
+    odd = [(900, 1, None, 1.0), (901, 1, [1.0, None, 2.0], 1.0), (902, 1, [1.0, 2.0, 3.0], None)]
+    plain, df = ridge.RidgeModel.learn(ridge_rows(spark)), ridge_rows(spark, extra=odd)
+    model = ridge.RidgeModel.learn(df)
+    assert model.m == plain.m == 60 and np.allclose(model.w, plain.w)
+    assert model.forget(df.where("row_key >= 900"), strategy="rank1") is model
+    with pytest.raises(ridge.EmptyTrainingError):
+        ridge.RidgeModel.learn(df.limit(0))
+    empty = ridge.RidgeModel.learn(df.limit(0), dims=3)
+    assert empty.m == 0 and np.allclose(empty.w, 0) and np.allclose(empty.partial_fit(df).w, plain.w)
+
+
+def test_ridge_state_round_trip(spark, tmp_path):
+    model = ridge.RidgeModel.learn(ridge_rows(spark)).forget(ridge_rows(spark).where("row_key < 5"), strategy="rank1")
+    model.state(spark).write.parquet(str(tmp_path / "s"))
+    back = ridge.RidgeModel.from_state(spark.read.parquet(str(tmp_path / "s")))
+    assert np.array_equal(back.w, model.w) and np.array_equal(back.q, model.q) and back.rank1_updates == 5
+
+
+def vectors_of(spark, n=200, d=64):
+    r = np.random.default_rng(11)
+    return spark.createDataFrame([(i, r.normal(size=d).tolist(), i % 3) for i in range(n)], "vec_id bigint, features array<double>, label int")
+
+
+def test_lsh_forgets_by_stored_vectors(spark):
+    v = vectors_of(spark)
+    m = knn.LSHModel.learn(v)
+    wrong = v.where("vec_id IN (1, 5)").withColumn("features", F.transform("features", lambda x: -x))
+    f = m.forget(wrong)
+    assert f.index.where("vec_id IN (1, 5)").count() == 0 == f.vectors.where("vec_id IN (1, 5)").count()
+    assert f.index.count() == 198 * 20
+    asked = spark.createDataFrame([(1,), (777,), (None,)], "vec_id bigint")
+    with pytest.raises(zset.NegativeCountError):
+        m.forget(asked)
+    assert m.forget(asked, unknown="ignore").index.where("vec_id = 1").count() == 0
+    assert {r.vec_id for r in m.unknown_ids(asked.where("vec_id IS NOT NULL")).collect()} == {777}
+
+
+@pytest.mark.parametrize("block", [7, 4096])
+def test_neighbours_against_brute_force_over_candidates(spark, monkeypatch, block):
+    """Blocks of a bucket, repeated vectors and ties change nothing."""
+    monkeypatch.setattr(knn, "BLOCK", block)
+    v = vectors_of(spark, 120)
+    v = v.union(v.where("vec_id < 6").withColumn("vec_id", F.col("vec_id") + 500))
+    m = knn.LSHModel.learn(v, knn.LSHParams(bits=3, tables=4, k=5))
+    q = v.select(F.col("vec_id").alias("query_id"), "features")
+    got = {(r.query_id, r["rank"]): r.vec_id for r in m.neighbours(q, True).collect()}
+    x = {r.vec_id: np.array(r.features) for r in v.collect()}
+    cand = {}
+    for r in m.candidates(q, True).collect():
+        cand.setdefault(r.query_id, []).append(r.vec_id)
+    for i, others in cand.items():
+        best = sorted(others, key=lambda j: (np.sqrt(((x[i] - x[j]) ** 2).sum()), j))[:5]
+        assert [got[i, k + 1] for k in range(len(best))] == best
+    assert len(got) == sum(min(5, len(c)) for c in cand.values())
+
+
+def test_alpha_by_feature_against_plain(spark):
+    feats = spark.createDataFrame([(1, "a", "x", 2), (1, "a", "y", 1), (2, "b", "y", 3), (3, "b", "z", 1)], "example_id bigint, label string, feature string, value bigint")
+    alphas = spark.createDataFrame([("x", 0.5), ("z", 2.0)], "feature string, alpha double")
+    m = nb.MNBModel.learn(feats, nb.MNBParams(alpha=1.5), alphas)
+    a = {"x": 0.5, "y": 1.5, "z": 2.0}
+    total, cnt = {"a": 3, "b": 4}, {("a", "x"): 2, ("a", "y"): 1, ("b", "y"): 3, ("b", "z"): 1}
+    theta = lambda c, f: (cnt.get((c, f), 0) + a[f]) / (total[c] + sum(a.values()))
+    assert {(r.label, r.feature): round(r.theta, 9) for r in m.theta().collect()} == {k: round(theta(*k), 9) for k in cnt}
+    scores = {(r.example_id, r.label): r.score for r in m.scores(feats).collect()}
+    rows = feats.collect()
+    for (e, c), s in scores.items():
+        assert s == pytest.approx(sum(r.value * np.log(theta(c, r.feature)) for r in rows if r.example_id == e), abs=1e-6)
+    after = m.forget(feats.where("example_id = 3"))
+    assert after.smoothing() == m.smoothing() and {r.feature for r in after.counts.where("label = 'b'").collect()} == {"y"}
+
+
+def test_refresh_of_affected_cells(spark):
+    r = np.random.default_rng(2)
+    h = spark.createDataFrame([(u, int(i)) for u in range(30) for i in r.choice(12, r.integers(1, 7), False)], "user_id bigint, item_id bigint")
+    model = cf.CFModel.learn(h)
+    own = h.where("user_id = 4")
+    after = model.forget(own)
+    ways = lambda m: {(x.item_id, x.other_id): x.s for x in cf.both_ways(m.similarity()).collect()}
+    stored, fresh, mine = ways(model), ways(after), {x.item_id for x in own.collect()}
+    get = lambda how: {(x.item_id, x.other_id): x.s for x in cf.refreshed(cf.both_ways(model.similarity()), after, own, how).collect()}
+    assert get("symmetric") == fresh
+    assert get("rows_only") == {k: s for k, s in fresh.items() if k[0] in mine} | {k: s for k, s in stored.items() if k[0] not in mine} != fresh
+    changed = {tuple(sorted(k)) for k in stored if stored[k] != fresh.get(k)}
+    assert changed <= {(x.item_a, x.item_b) for x in model.affected(own).collect()}
+
+
+def test_stable_gaussian_predictions(spark):
+    r = np.random.default_rng(8)
+    x = np.r_[r.normal(0, 1, (40, 3)), r.normal(3, 2, (40, 3))]
+    rows = spark.createDataFrame([(i, v.tolist(), int(i >= 40)) for i, v in enumerate(x)], "vec_id bigint, features array<double>, label int")
+    got = {p.vec_id: (p.label, p.score) for p in nb.StableGNB.learn(rows).predict(rows).collect()}
+    for i, v in enumerate(x):
+        s = [-(0.5 * np.log(2 * np.pi * part.var(0)) + (v - part.mean(0)) ** 2 / (2 * part.var(0))).sum() for part in (x[:40], x[40:])]
+        assert got[i] == (int(np.argmax(s)), pytest.approx(max(s), abs=1e-5))

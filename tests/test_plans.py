@@ -1,6 +1,7 @@
 """What the plans must look like."""
 
 import io
+import re
 from contextlib import redirect_stdout
 
 import pytest
@@ -26,7 +27,26 @@ def test_scans_are_pruned_and_filters_pushed(spark, small):
 def test_pairs_take_one_exchange_and_no_join(spark):
     h = spark.createDataFrame([(1, 2)], "user_id bigint, item_id bigint")
     text = plan(cf.pairs(h))
-    assert text.count("Exchange\n") <= text.count("Exchange") and "Join" not in text and "Cartesian" not in text
+    assert len(re.findall(r"^\(\d+\) Exchange", text, re.M)) == 1 and "Join" not in text and "Cartesian" not in text
+
+
+def test_a_model_still_to_be_computed_is_computed_once(spark):
+    """Learning inside a plan isn't run twice for the check of unknown keys."""
+    h = spark.createDataFrame([(u, i) for u in range(9) for i in range(u)], "user_id bigint, item_id bigint")
+    after = cf.CFModel.learn(h).forget(h.where("user_id = 3"))
+    assert len(re.findall(r"^\(\d+\) .*posexplode|^\(\d+\) Generate", plan(after.cooc), re.M)) == 2  # one list of pairs: of items, and of their partners
+
+
+def test_counts_are_broadcast_to_the_cells(spark, small):
+    h = T.interactions(spark, small, "brandtype")
+    text = plan(cf.similarity(cf.cooccurrences(h), cf.item_counts(h)))
+    assert text.count("BroadcastHashJoin") >= 2 and "SortMergeJoin" not in text.split("BroadcastHashJoin")[0]
+
+
+def test_neighbours_never_write_pairs(spark, small):
+    v = T.vectors(spark, small)
+    text = plan(knn.LSHModel.learn(v).neighbours(v.select(F.col("vec_id").alias("query_id"), "features")))
+    assert "MapInArrow" in text and "CartesianProduct" not in text and "BroadcastNestedLoopJoin" not in text
 
 
 def test_small_removals_leave_the_model_where_it_is(spark, tmp_path):
