@@ -182,7 +182,7 @@ QUERIES = {
     "mnb_restore_resolved": lambda s, d: mnb_stale(s, d, "resolved"),
     "gnb_moments": lambda s, d: nb.GNBModel.learn(numeric(s, d), DIMS).moments,
     "gnb_forget": lambda s, d: gnb_forgot(s, d, 5).moments,
-    "gnb_predict": lambda s, d: (lambda r: nb.GNBModel.learn(r, DIMS).predict(r.withColumn("x", F.struct("example_id", *DIMS)), DIMS, "x").select("x.*", "label", F.round("score", 5).alias("score")))(numeric(s, d)),
+    "gnb_predict": lambda s, d: (lambda r: nb.GNBModel.learn(r, DIMS).predict(r.withColumn("x", F.struct("example_id", *DIMS)), DIMS, "x", 9).select("x.*", "label", F.round("score", 5).alias("score")))(numeric(s, d)),
     "retrain_baseline_mnb": lambda s, d: (lambda f: mnb(T.without(f, T.leaving(f, 20, "example_id"), "example_id")).counts)(T.words(s, d)),
     "dep_degrees_cf": lambda s, d: deps.degrees(deps.cf_edges(T.interactions(s, d, "brandtype"))),
     "dep_degrees_lsh": lambda s, d: deps.degrees(deps.lsh_edges(T.vectors(s, d), P)),
@@ -222,7 +222,7 @@ SQL = {
     "gnb_moments": NUM.format(w="") + " SELECT label, dim, n, sum, sumsq FROM mo",
     "gnb_forget": NUM.format(w=f"WHERE user_id NOT IN {gone(5, 'b', 'user_id')}") + " SELECT label, dim, n, sum, sumsq FROM mo",
     "gnb_predict": NUM.format(w="") + """, pa AS (SELECT label, dim, sum / n AS mu, greatest(1e-9, sumsq / n - (sum / n) * (sum / n)) AS va FROM mo), xs AS (SELECT row_number() OVER () AS id, * FROM b),
-sc AS (SELECT id, pa.label, round(sum(-0.5 * ln(2 * pi() * va) - power((CASE dim WHEN 'qty' THEN qty WHEN 'disc' THEN disc ELSE tax END) - mu, 2) / (2 * va)), 6) AS s FROM xs CROSS JOIN pa GROUP BY ALL)
+sc AS (SELECT id, pa.label, round(sum(-0.5 * ln(2 * pi() * va) - power((CASE dim WHEN 'qty' THEN qty WHEN 'disc' THEN disc ELSE tax END) - mu, 2) / (2 * va)), 9) AS s FROM xs CROSS JOIN pa GROUP BY ALL)
 SELECT example_id, qty, disc, tax, w.label, round(s, 5) AS score FROM (SELECT *, row_number() OVER (PARTITION BY id ORDER BY s DESC, label) AS r FROM sc) w JOIN xs USING (id) WHERE r = 1""",
     "retrain_baseline_mnb": LANG + COUNTS.format(w=f"WHERE example_id NOT IN {gone(20)}"),
     "dep_degrees_cf": graph_sql(CF_EDGES),

@@ -239,7 +239,7 @@ QUERIES = {
     "mnb_54_predict": lambda s, d: (lambda m, f: m.predict(per_order(f), 9).select("example_id", "label", F.round("score", 4).alias("score")))(*mnb_wide(s, d, T.WIDE_54, "l_linestatus")),
     "mnb_alpha_theta": lambda s, d: by_alpha(s, d)[1].theta().withColumn("theta", F.round("theta", 12)),
     "mnb_alpha_predict": lambda s, d: (lambda f, m: m.predict(f, 9).select("example_id", "label", F.round("score", 4).alias("score")))(*by_alpha(s, d)),
-    "gnb_stable_predict": lambda s, d: (lambda v: nb.StableGNB.learn(v).predict(v).select("vec_id", "label", F.round("score", 5).alias("score")))(T.vectors(s, d)),
+    "gnb_stable_predict": lambda s, d: (lambda v: nb.StableGNB.learn(v).predict(v, digits=9).select("vec_id", "label", F.round("score", 5).alias("score")))(T.vectors(s, d)),
     "stored_cf_forget": stored_cf,
     "stored_mnb_forget": stored_mnb,
     "stored_lsh_forget": stored_lsh,
@@ -268,7 +268,7 @@ SQL = {
     "mnb_alpha_predict": ALPHA + """, sc AS (SELECT f.example_id, tt.label, round(sum(value * ln((coalesce(n.cnt, 0) + a) / (total + s))), 9) AS score FROM f CROSS JOIN tt CROSS JOIN sa JOIN al USING (feature) LEFT JOIN n ON n.label = tt.label AND n.feature = f.feature GROUP BY ALL)
 SELECT example_id, label, round(score, 4) AS score FROM sc QUALIFY row_number() OVER (PARTITION BY example_id ORDER BY score DESC, label) = 1""",
     "gnb_stable_predict": """WITH v AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS f FROM embeddings), x AS (SELECT vec_id, label, dim, f[dim + 1] AS x FROM v, range(64) r(dim)), p AS (SELECT label, dim, avg(x) AS mu, greatest(1e-9, var_pop(x)) AS va FROM x GROUP BY ALL),
-sc AS (SELECT x.vec_id, p.label, round(sum(-0.5 * ln(2 * pi() * va) - power(x - mu, 2) / (2 * va)), 6) AS s FROM x JOIN p USING (dim) GROUP BY ALL)
+sc AS (SELECT x.vec_id, p.label, round(sum(-0.5 * ln(2 * pi() * va) - power(x - mu, 2) / (2 * va)), 9) AS s FROM x JOIN p USING (dim) GROUP BY ALL)
 SELECT vec_id, label, round(s, 5) AS score FROM sc QUALIFY row_number() OVER (PARTITION BY vec_id ORDER BY s DESC, label) = 1""",
     "stored_cf_forget": base("brandtype", 100) + sims() + " SELECT item_a, item_b, c, n_a, n_b, s FROM sim",
     "stored_mnb_forget": bayes.theta_sql(f"WHERE example_id NOT IN {bayes.gone(20)}") + " SELECT label, feature, cnt, round(theta, 12) AS theta FROM th",
