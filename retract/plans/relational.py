@@ -37,11 +37,11 @@ def round_trip(kind):  # noqa: ANN001, ANN201
 
 
 def bucketed(s, d):  # noqa: ANN001, ANN201
-    """Counts written in partitions by a hash of the item; one partition's filter prunes the others' files."""
+    """Counts written in partitions by a remainder of the item, and all of them read back; a filter on one partition prunes the others' files (tests/test_plans.py)."""
     path = f"{shared_folder(s).rstrip('/')}/parted-{uuid.uuid4().hex}"
     n = cf.item_counts(T.interactions(s, d, "parts")).withColumn("bucket", F.col("item_id") % 16)
     n.repartition("bucket").write.partitionBy("bucket").parquet(path)
-    return s.read.parquet(path).where("bucket = 3").select("item_id", "n")
+    return s.read.parquet(path).select("item_id", "n", F.col("bucket").cast("int").alias("bucket"))
 
 
 def within(s, d):  # noqa: ANN001, ANN201
@@ -172,7 +172,7 @@ SQL = {
     "scan_pruned": "SELECT l_orderkey, l_partkey FROM lineitem WHERE l_returnflag = 'R' AND l_quantity > 45",
     **{f"source_{k}": f"WITH h0 AS ({H['brandtype']}) {_counts}" for k in ("json", "csv", "orc", "text", "parquet")},
     "source_range": "SELECT range AS id, range * range AS sq FROM range(0, 1000, 7)",
-    "sink_partitioned": f"WITH h0 AS ({H['parts']}) SELECT * FROM ({_counts}) WHERE item_id % 16 = 3",
+    "sink_partitioned": f"WITH h0 AS ({H['parts']}) SELECT *, CAST(item_id % 16 AS INTEGER) AS bucket FROM ({_counts})",
     "join_history": H["parts"],
     "join_outer": "SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT JOIN orders ON c_custkey = o_custkey GROUP BY 1",
     "join_full": "SELECT coalesce(o_custkey, -1) AS o_custkey, coalesce(user_id, -1) AS user_id FROM (SELECT DISTINCT o_custkey FROM orders) FULL JOIN (SELECT DISTINCT user_id FROM events) ON o_custkey = user_id",

@@ -43,6 +43,15 @@ def test_counts_are_broadcast_to_the_cells(spark, small):
     assert text.count("BroadcastHashJoin") >= 2 and "SortMergeJoin" not in text.split("BroadcastHashJoin")[0]
 
 
+def test_partitions_that_a_filter_excludes_are_not_read(spark, small):
+    from retract.plans import relational
+
+    parted = relational.bucketed(spark, small)
+    text = plan(parted.where("bucket = 3"))
+    assert "PartitionFilters: [" in text and "bucket" in text.split("PartitionFilters: [")[1].split("]")[0]
+    assert {r.bucket for r in parted.where("bucket = 3").collect()} == {3} and parted.select("bucket").distinct().count() == 16
+
+
 def test_neighbours_never_write_pairs(spark, small):
     v = T.vectors(spark, small)
     text = plan(knn.LSHModel.learn(v).neighbours(v.select(F.col("vec_id").alias("query_id"), "features")))
