@@ -116,3 +116,59 @@ def test_codes_cut_runs_to_three():
     code, length = P.coded(pa.array(["AAAAAB", "", "AB", "AAAA"]))
     assert length.tolist() == [4, 0, 2, 3] and code[0, :4].tolist() == [0, 0, 0, 1]
     assert A.signed(np.array([1], np.uint64))[0] == 1
+
+
+@pytest.mark.parametrize("block", [512, 3])
+def test_one_row_a_document_counts_every_link(spark, block):
+    r = random.Random(7)
+    rows = corpus(5)
+    base = [str(r.randrange(10_000)) for _ in range(400)]
+    for n in range(40):  # a chain: each is near the one before, the ends are far apart; every third one has copies
+        base[n * 10 : n * 10 + 8] = [str(r.randrange(10_000)) for _ in range(8)]
+        rows += [(len(rows) + k, " ".join(base)) for k in range(3 if n % 3 == 0 else 1)]
+    r.shuffle(rows)
+    docs = spark.createDataFrame([*rows, (-1, None), (-2, "")], "doc_id bigint, text string")
+    known = {x.id: x for x in P.documents(docs).collect()}
+    reps = [x for x in known.values() if x.id == x.rep and x.k is not None]
+    links = {x.id: {} for x in known.values() if x.id == x.rep}
+    for i, a in enumerate(reps):
+        for b in reps[i + 1 :]:
+            s = plain_score((a.k, a.s1, a.s2), (b.k, b.s1, b.s2))
+            if s >= 60:
+                links[a.id][b.id] = links[b.id][a.id] = s
+    least = {}
+    for start in sorted(links):  # in this order the first that reaches a node is the least of its class
+        todo = [start] if start not in least else []
+        while todo:
+            x = todo.pop()
+            if x not in least:
+                least[x] = start
+                todo += links[x]
+    copies = {x: sum(y.rep == x for y in known.values()) for x in links}
+    got = P.fingerprinted(docs, block=block).collect()
+    assert len(got) == len({x.doc_id for x in got}) == len(rows) + 2
+    for x in got:
+        of = links[x.same_as]
+        assert (x.same_as, x.copies, x.class_id) == (known[x.doc_id].rep, copies[x.same_as], least[x.same_as])
+        assert (x.links, x.linked_docs) == (len(of), sum(copies[y] for y in of))
+        assert x.match_id == min(of, key=lambda y: (-of[y], y), default=None)
+        assert x.score is None if not of else abs(x.score - max(of.values())) < 1e-9
+    chain = [x for x in got if x.links > 2]
+    assert max(x.links for x in got) < len(chain) and len({x.class_id for x in chain}) == 1 and any(x.copies == 3 for x in chain)
+
+
+@pytest.mark.parametrize("pairs", [1, 7, 1000])
+def test_sums_of_some_pairs_at_a_time_add_up(pairs):
+    r = random.Random(8)
+    copies = {i: r.randrange(1, 9) for i in range(-20, 40)}
+    found = {p: float(r.choice([60, 70, 80])) for p in ((r.randrange(-20, 20), r.randrange(20, 40)) for _ in range(90))}
+    rows = [(a, b, s, copies[a], copies[b]) for (a, b), s in found.items()]
+    batches = [pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*rows[i : i + 4])], ["a", "b", "score", "copies_a", "copies_b"]) for i in range(0, len(rows), 4)]
+    got = [x for b in P.summed(iter([batches[0].slice(0, 0), *batches]), pairs) for x in b.to_pylist()]
+    for node in copies:
+        of = {b if a == node else a: s for (a, b), s in found.items() if node in (a, b)}
+        mine = [x for x in got if x["id"] == node]
+        assert (sum(x["links"] for x in mine), sum(x["linked_docs"] for x in mine)) == (len(of), sum(copies[y] for y in of))
+        assert not of or min((-x["score"], x["match_id"]) for x in mine) == min((-s, y) for y, s in of.items())
+        assert all(x["root"] <= node for x in mine)
+    assert list(P.summed(iter([]))) == [] and (pairs < 1000 or len(got) == len({x["id"] for x in got}))
