@@ -23,10 +23,12 @@ def rows(s, d, cols=ALL):  # noqa: ANN001, ANN201
     return df.withColumn("features", F.array(*[F.col(c).cast("double") for c in cols]))
 
 
-def cells(s, g, z, m):  # noqa: ANN001, ANN201
-    """i, j, value of the upper triangle of G (j < d) and of z (j = d); d * d numbers."""
+def cells(s, total):  # noqa: ANN001, ANN201
+    """i, j, value of the upper triangle of G (j < d) and of z (j = d); d * d numbers. Of whole numbers, both parts of a sum are whole."""
+    (g, z), (g_rest, z_rest) = map(R.unflat, total)
     d = len(z)
-    return s.createDataFrame([(i, j, int(round(g[i, j]))) for i in range(d) for j in range(i, d)] + [(i, d, int(round(z[i]))) for i in range(d)], "i int, j int, value bigint")
+    whole = lambda a, b: int(round(a)) + int(round(b))
+    return s.createDataFrame([(i, j, whole(g[i, j], g_rest[i, j])) for i in range(d) for j in range(i, d)] + [(i, d, whole(z[i], z_rest[i])) for i in range(d)], "i int, j int, value bigint")
 
 
 def gram_exact(df, cols, target="y"):  # noqa: ANN001, ANN201
@@ -220,10 +222,10 @@ def gd_sql(last):  # noqa: ANN001, ANN201
 
 
 QUERIES = {
-    "ridge_gram": lambda s, d: (lambda x: cells(s, x[1], x[2], x[0]))(R.grams(rows(s, d))[""]),
+    "ridge_gram": lambda s, d: cells(s, R.sums(rows(s, d))[""][1]),
     "ridge_gram_exact": lambda s, d: gram_exact(rows(s, d), ALL),
     "ridge_moment": lambda s, d: gram_exact(rows(s, d), ALL).where("j = 8").select("i", "value"),
-    "ridge_forget_gram": lambda s, d: (lambda df: (lambda m: cells(s, m.g, m.z, m.m))(R.RidgeModel.learn(df).forget(T.user_rows(df, T.leaving(df, 100)))))(rows(s, d)),
+    "ridge_forget_gram": lambda s, d: (lambda df: (lambda t: cells(s, (t[0], 0 * t[1])))(R.RidgeModel.learn(df).forget(T.user_rows(df, T.leaving(df, 100))).sum()))(rows(s, d)),
     "ridge_weights_small": lambda s, d: weights(s, small(s, d)[1].w),
     "ridge_forget_weights": lambda s, d: forgotten(s, d, 1, "rank1"),
     "ridge_forget_multirow": lambda s, d: forgotten(s, d, 20, "rank1"),
