@@ -225,7 +225,7 @@ QUERIES = {
     "ridge_gram": lambda s, d: cells(s, R.sums(rows(s, d))[""][1]),
     "ridge_gram_exact": lambda s, d: gram_exact(rows(s, d), ALL),
     "ridge_moment": lambda s, d: gram_exact(rows(s, d), ALL).where("j = 8").select("i", "value"),
-    "ridge_forget_gram": lambda s, d: (lambda df: (lambda t: cells(s, (t[0], 0 * t[1])))(R.RidgeModel.learn(df).forget(T.user_rows(df, T.leaving(df, 100))).sum()))(rows(s, d)),
+    "ridge_forget_gram": lambda s, d: (lambda df: cells(s, R.RidgeModel.learn(df).forget(T.user_rows(df, T.leaving(df, 100))).sum()))(rows(s, d)),
     "ridge_weights_small": lambda s, d: weights(s, small(s, d)[1].w),
     "ridge_forget_weights": lambda s, d: forgotten(s, d, 1, "rank1"),
     "ridge_forget_multirow": lambda s, d: forgotten(s, d, 20, "rank1"),
